@@ -221,21 +221,27 @@ def decode(df: DataFrame, path: str, ids: str = "ids", text: str = "decoded") ->
     return _with(df, text, T.StringType(), make)
 
 
-def round_trip(docs: DataFrame, path: str, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+def round_trip(docs: DataFrame, path: str, keep: tuple[str, ...] = ("doc_id",), with_ids: bool = False) -> DataFrame:
     """Encodes and decodes every whole text in one pass; per row the number of ids and the digests of ids and decoded text."""
-    out = ("n_tokens", "ids_sha256", "decoded_sha256")
-    keep = tuple(c for c in keep if c not in out)
-    schema = T.StructType([docs.schema[c] for c in keep] + [T.StructField(c, k) for c, k in zip(out, (T.LongType(), T.StringType(), T.StringType()), strict=True)])
+    kinds = {"n_tokens": (T.LongType(), pa.int64()), "ids_sha256": (T.StringType(), pa.string()), "decoded_sha256": (T.StringType(), pa.string())}
+    if with_ids:
+        kinds["ids"] = T.ArrayType(T.IntegerType()), pa.list_(pa.int32())
+    keep = tuple(c for c in keep if c not in kinds)
+    schema = T.StructType([docs.schema[c] for c in keep] + [T.StructField(c, k) for c, (k, _) in kinds.items()])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(path)
         for batch in batches:
-            n, first, second = [], [], []
-            for x in batch.column(batch.num_columns - 1):
-                packed = own.encode_packed(x.as_py())
-                n.append(len(packed) // 4)
-                first.append(hashlib.sha256(packed).hexdigest())
-                second.append(hashlib.sha256(own.decode(np.frombuffer(packed, "<u4")).encode()).hexdigest())
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(n, pa.int64()), pa.array(first, pa.string()), pa.array(second, pa.string())], names=[*keep, *out])
+            for k in range(0, batch.num_rows, 512):
+                part, found = batch.slice(k, 512), {c: [] for c in kinds}
+                for x in part.column(part.num_columns - 1):
+                    packed = own.encode_packed(x.as_py())
+                    ids = np.frombuffer(packed, "<u4")
+                    found["n_tokens"].append(len(ids))
+                    found["ids_sha256"].append(hashlib.sha256(packed).hexdigest())
+                    found["decoded_sha256"].append(hashlib.sha256(own.decode(ids).encode()).hexdigest())
+                    if with_ids:
+                        found["ids"].append(ids.astype(np.int32))
+                yield pa.RecordBatch.from_arrays([*part.columns[:-1], *(pa.array(v, kinds[c][1]) for c, v in found.items())], names=[*keep, *kinds])
 
     return docs.select(*keep, F.col("text").alias("__text")).mapInArrow(run, schema)

@@ -66,12 +66,20 @@ def crc_mod(doc_id: Column, k: int) -> Column:
     return F.pmod(F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")), F.lit(k))
 
 
-def generations(limit: int):
-    """A memo of bounded size: a mapping of at most two generations of ``limit`` entries, the older of which is forgotten whole."""
-    return Memo(limit)
+_HELD: dict = {}
+
+
+def held(key, make):
+    """What ``make`` returns, made once in a worker process as long as the key stays the same."""
+    if key not in _HELD:
+        _HELD.clear()
+        _HELD[key] = make()
+    return _HELD[key]
 
 
 class Memo:
+    """A mapping of bounded size: two generations of at most ``limit`` entries, the older of which is forgotten whole."""
+
     def __init__(self, limit: int):
         self.limit, self.new, self.old = limit, {}, {}
 

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, exactdedup, linededup, mixing, sharding
+from . import bpe, chat, exactdedup, langid, linededup, media, mixing, neardup, sharding, toxicity
 from .common import table
 
 
@@ -24,6 +24,14 @@ def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.select(table(spark, sf_dir, "documents"))
 
 
+def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.held_out_report(table(spark, sf_dir, "documents"), vocabulary("piece_bpe_32k.model"))
+
+
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.held_out_report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linededup.report(table(spark, sf_dir, "documents"))
 
@@ -32,9 +40,21 @@ def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exactdedup.find_copies(table(spark, sf_dir, "documents"))
 
 
+def op7_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.store_and_describe(table(spark, sf_dir, "documents"))
+
+
+def op8_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.report(table(spark, sf_dir, "conversations"), vocabulary("byte_bpe_50k.json"))
+
+
 def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.place(table(spark, sf_dir, "documents").select("doc_id"), "doc_id").select("doc_id", "slot", "shard")
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_bpe, op2_mixing, op5_line_dedup, op6_exact_dedup, op9_sharding)}
-ORACLE_SQL: dict[str, str] = {"op2_mixing": mixing.oracle(), "op5_line_dedup": linededup.oracle(), "op6_exact_dedup": exactdedup.ORACLE, "op9_sharding": sharding.oracle()}
+def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.find_groups(table(spark, sf_dir, "documents"), words=4)
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_bpe, op2_mixing, op3_language, op4_toxicity, op5_line_dedup, op6_exact_dedup, op7_media, op8_chat, op9_sharding, op10_near_dedup)}
+ORACLE_SQL: dict[str, str] = {"op2_mixing": mixing.oracle(), "op5_line_dedup": linededup.oracle(), "op6_exact_dedup": exactdedup.ORACLE, "op8_chat": chat.oracle(), "op9_sharding": sharding.oracle(), "op10_near_dedup": neardup.ORACLE}
