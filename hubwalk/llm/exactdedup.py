@@ -35,14 +35,15 @@ def entries(docs: DataFrame) -> DataFrame:
 
 
 def directory(found: DataFrame, capacity: int = CAPACITY) -> DataFrame:
-    """Per occupied cell of the fullest directory: the depth at which its bucket stopped splitting, and the bucket's first cell."""
+    """Per cell of the fullest directory: the depth at which its bucket stopped splitting, and the bucket's first cell."""
     cells = found.groupBy(_prefix(F.col("key"), F.lit(MAX_DEPTH)).alias("cell")).agg(F.count(F.lit(1)).alias("n"))
-    at = cells.withColumn("depth", F.explode(F.sequence(F.lit(0), F.lit(MAX_DEPTH)))).withColumn("head", F.floor(F.col("cell") / F.pow(F.lit(2), F.lit(MAX_DEPTH) - F.col("depth"))).cast("long"))
-    load = at.withColumn("load", F.sum("n").over(Window.partitionBy("depth", "head")))
-    fits = (F.col("load") <= capacity) | (F.col("depth") == MAX_DEPTH)
-    depth = load.filter(fits).groupBy("cell").agg(F.min("depth").alias("depth"))
-    first = F.floor(F.col("cell") / F.pow(F.lit(2), F.lit(MAX_DEPTH) - F.col("depth"))) * F.pow(F.lit(2), F.lit(MAX_DEPTH) - F.col("depth"))
-    return depth.select("cell", "depth", first.cast("long").alias("bucket"))
+    at = cells.withColumn("depth", F.explode(F.sequence(F.lit(0), F.lit(MAX_DEPTH)))).withColumn("head", F.expr(f"shiftright(cell, {MAX_DEPTH} - depth)"))
+    load = at.groupBy("depth", "head").agg(F.sum("n").alias("load"))
+    # a bucket: it fits or cannot split, and what it was split from did not fit
+    over = load.filter(F.col("load") > capacity).select((F.col("depth") + 1).alias("depth"), F.col("head").alias("above"))
+    fits = load.filter((F.col("load") <= capacity) | (F.col("depth") == MAX_DEPTH)).withColumn("above", F.expr("shiftright(head, 1)"))
+    buckets = fits.join(over, ["depth", "above"], "left_semi").unionByName(fits.filter("depth = 0")).select("depth", F.expr(f"shiftleft(head, {MAX_DEPTH} - depth)").alias("bucket"))
+    return buckets.withColumn("cell", F.explode(F.expr(f"sequence(bucket, bucket + shiftleft(1L, {MAX_DEPTH} - depth) - 1)")))
 
 
 def build_index(docs: DataFrame, capacity: int = CAPACITY) -> DataFrame:
