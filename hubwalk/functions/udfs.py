@@ -1,7 +1,5 @@
 """The few functions that built-in expressions do not give: bit tests on blocks, Gini of degrees, expansion of blocks."""
 
-from __future__ import annotations
-
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
@@ -33,7 +31,7 @@ def gini_of(d: pd.Series) -> float:
     return float(2 * (np.arange(1, n + 1) * x).sum() / (n * x.sum()) - (n + 1) / n) if n and x.sum() else 0.0
 
 
-gini_udaf = F.pandas_udf(gini_of, T.DoubleType(), F.PandasUDFType.GROUPED_AGG)
+gini_udaf = F.pandas_udf(gini_of, T.DoubleType())
 
 
 def gini_exact(deg: DataFrame) -> DataFrame:

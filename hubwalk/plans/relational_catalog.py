@@ -97,10 +97,10 @@ add("range_degree_bucket", "label string, n bigint", lambda s, d: _deg(s, d).joi
 def _asof(s: SparkSession, d: str) -> DataFrame:
     e = read_table(s, d, "events").select("user_id", "ts", "event_type", "value", "event_id")
     asks = e.filter("event_id % 7 = 0").select("user_id", "ts")
-    return R.asof(asks, e.filter("event_id % 3 = 1").select("user_id", "ts", "value"), "ts", ["user_id"], "value").select("user_id", F.unix_micros("ts").alias("at"), "value")
+    return R.asof(asks, e.filter("event_id % 3 = 1").select("user_id", "ts", "value"), "ts", ["user_id"], "value").select("user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("micros"), "value")
 
 
-add("asof_event", "user_id bigint, at bigint, value double", _asof, "SELECT a.user_id, epoch_us(a.ts) AS at, b.value FROM (SELECT * FROM events WHERE event_id % 7 = 0) a ASOF LEFT JOIN (SELECT * FROM events WHERE event_id % 3 = 1) b ON a.user_id = b.user_id AND a.ts >= b.ts")
+add("asof_event", "user_id bigint, micros bigint, value double", _asof, "SELECT a.user_id, epoch_us(a.ts) AS micros, b.value FROM (SELECT * FROM events WHERE event_id % 7 = 0) a ASOF LEFT JOIN (SELECT * FROM events WHERE event_id % 3 = 1) b ON a.user_id = b.user_id AND a.ts >= b.ts")
 
 
 def _interval(s: SparkSession, d: str) -> DataFrame:
@@ -110,7 +110,7 @@ def _interval(s: SparkSession, d: str) -> DataFrame:
     return R.interval_edges(e, periods, 3600).groupBy("label", "src").agg(F.count(F.lit(1)).alias("m"))
 
 
-add("interval_edges", "label string, src bigint, m bigint", _interval, f"WITH e AS (SELECT {6 * K} + user_id AS src, epoch(date_trunc('second', ts))::BIGINT AS at FROM events), b AS (SELECT min(at) AS b FROM e) SELECT label, src, count(*) AS m FROM e JOIN (SELECT 'p0' AS label, b AS low, b + 5000 AS high FROM b UNION ALL SELECT 'p1', b + 3000, b + 90000 FROM b) p ON at >= low AND at < high GROUP BY ALL")
+add("interval_edges", "label string, src bigint, m bigint", _interval, f"WITH e AS (SELECT {6 * K} + user_id AS src, epoch(date_trunc('second', ts))::BIGINT AS moment FROM events), b AS (SELECT min(moment) AS b FROM e) SELECT label, src, count(*) AS m FROM e JOIN (SELECT 'p0' AS label, b AS low, b + 5000 AS high FROM b UNION ALL SELECT 'p1', b + 3000, b + 90000 FROM b) p ON moment >= low AND moment < high GROUP BY ALL")
 add("two_hop", "v bigint, n bigint", lambda s, d: R.two_hop(edges_of(s, d, "usage")).groupBy("v").agg(F.count(F.lit(1)).alias("n")), f"WITH {S.graph('usage')} SELECT a.src AS v, count(DISTINCT b.tgt) AS n FROM (SELECT DISTINCT src, tgt FROM e) a JOIN (SELECT DISTINCT src, tgt FROM e) b ON a.tgt = b.src WHERE a.src <> b.tgt GROUP BY 1")
 
 # --- aggregation and windows -------------------------------------------------------------------

@@ -9,6 +9,7 @@ from collections.abc import Callable, Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..model import vid
@@ -23,7 +24,7 @@ def event_stream(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
 
 def edge_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(ts, src, tgt): user - hour of each arriving event."""
-    return event_stream(spark, sf_dir).select("ts", vid("user", F.col("user_id")).alias("src"), vid("hour", F.floor(F.unix_timestamp("ts") / 3600)).alias("tgt"))
+    return event_stream(spark, sf_dir).select(F.col("ts").cast("timestamp").alias("ts"), vid("user", F.col("user_id")).alias("src"), vid("hour", F.floor(F.unix_timestamp("ts") / 3600)).alias("tgt"))
 
 
 def drained(stream: DataFrame, mode: str, schema_of: DataFrame | None = None) -> DataFrame:
@@ -35,7 +36,7 @@ def drained(stream: DataFrame, mode: str, schema_of: DataFrame | None = None) ->
 
     query = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{path}/state").foreachBatch(put).trigger(availableNow=True).start()
     query.awaitTermination()
-    out = spark.read.schema(stream.schema.add("batch", "int")).parquet(f"{path}/out")
+    out = spark.read.schema(T.StructType([*stream.schema.fields, T.StructField("batch", T.IntegerType())])).parquet(f"{path}/out")
     if mode == "complete":
         last = out.agg(F.max("batch").alias("last"))  # one row
         out = out.join(F.broadcast(last), F.col("batch") == F.col("last")).drop("last")
