@@ -269,8 +269,8 @@ _TUNE = "sigma bigint, messages bigint, work bigint, score double, tried boolean
 
 def _tune_sql(g: str, n: int, extra: str = "") -> str:
     return f"""SELECT sigma, messages, work, score, tried, sigma = first_value(sigma) OVER (ORDER BY NOT tried, score, sigma) AS chosen{extra} FROM (
-      SELECT *, coalesce(max(CASE WHEN step - at >= {tune.PATIENCE} THEN 1 ELSE 0 END) OVER (ORDER BY sigma ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) = 0 AS tried FROM (
-        SELECT *, max(CASE WHEN score = best THEN step END) OVER (ORDER BY sigma) AS at FROM (
+      SELECT *, coalesce(max(CASE WHEN step - best_at >= {tune.PATIENCE} THEN 1 ELSE 0 END) OVER (ORDER BY sigma ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) = 0 AS tried FROM (
+        SELECT *, max(CASE WHEN score = best THEN step END) OVER (ORDER BY sigma) AS best_at FROM (
           SELECT *, row_number() OVER (ORDER BY sigma) AS step, min(score) OVER (ORDER BY sigma) AS best FROM (
             SELECT sigma, fwd_dedup + bc AS messages, work, round(fwd_dedup + bc + {tune.LAMBDA} * work, 4) AS score FROM ({_sweep_sql(g, n, tune.candidates(n))})))))"""
 
