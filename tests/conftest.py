@@ -34,7 +34,7 @@ def duck():
     return con
 
 
-def same(df, con, sql):
+def _same(df, con, sql):
     """Rows of both sides as sorted lists, columns by name, floats rounded."""
     cur = con.execute(sql)
     names = sorted(c[0] for c in cur.description)
@@ -43,3 +43,8 @@ def same(df, con, sql):
     flat = lambda v: round(v, 6) if isinstance(v, float) else v
     key = lambda rows: sorted((tuple(flat(r[n]) for n in names) for r in rows), key=lambda t: [(x is None, str(x)) for x in t])
     return key([r.asDict() for r in df.collect()]), key(theirs)
+
+
+@pytest.fixture(scope="session")
+def same():
+    return _same
