@@ -2,27 +2,10 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-LOCAL_SHARED = "/tmp/checkpoints/hubwalk"
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``; one of our own only where it is unset."""
-    said = spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
-    if not said:
-        said = spark.sparkContext.getCheckpointDir()
-    if not said:
-        spark.sparkContext.setCheckpointDir(LOCAL_SHARED)
-        said = LOCAL_SHARED
-    return said.rstrip("/")
-
-
-def fresh_path(spark: SparkSession, tag: str) -> str:
-    return f"{shared_dir(spark)}/hubwalk-{tag}-{uuid.uuid4().hex}"
+from ..store import fresh_path
 
 
 def saved(df: DataFrame, tag: str) -> DataFrame:
