@@ -225,6 +225,18 @@ for _g in ("supply", "commerce", "kron12"):
     add(f"scaling_nodes_{_g}", _TOTAL, lambda s, d, g=_g: _per_method(s, d, g, (4, 8, 16, 32)), _method_sql(_g, (4, 8, 16, 32)))
 for _x in (8, 16, 32, 64, 128):
     add(f"density_kron9_ef{_x}", _TOTAL, lambda s, d, x=_x: _per_method(s, d, f"kron9x{x}", (16,)), _method_sql(f"kron9x{_x}", (16,)))
+
+
+def _speedup(s: SparkSession, d: str, g: str) -> DataFrame:
+    """How many times the messages of the hybrid the baselines send, per node count."""
+    rows = _per_method(s, d, g, (4, 8, 16, 32))
+    wide = rows.groupBy("n").pivot("method", ["src", "tgt", "hybrid"]).agg(F.first("messages"))
+    return wide.select("n", F.round(F.col("src") / F.col("hybrid"), 4).alias("over_src"), F.round(F.col("tgt") / F.col("hybrid"), 4).alias("over_tgt"))
+
+
+for _g in ("supply", "commerce", "kron10"):
+    add(f"speedup_messages_{_g}", "n int, over_src double, over_tgt double", lambda s, d, g=_g: _speedup(s, d, g),
+        f"SELECT n, round(max(messages) FILTER (method = 'src') / max(messages) FILTER (method = 'hybrid'), 4) AS over_src, round(max(messages) FILTER (method = 'tgt') / max(messages) FILTER (method = 'hybrid'), 4) AS over_tgt FROM ({_method_sql(_g, (4, 8, 16, 32))}) GROUP BY n")
 add("scaling_size", "scale int, e bigint, m bigint, reached bigint", lambda s, d: _sizes(s, d), " UNION ALL ".join(f"SELECT {k} AS scale, (SELECT count(*) FROM ({S.kron(k)})) AS e, m, reached FROM ({W} {S.tree(f'kron{k}')} SELECT sum(d) // 2 AS m, count(*) AS reached FROM t JOIN d USING (v))" for k in (8, 9, 10, 11)))
 
 

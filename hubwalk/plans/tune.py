@@ -49,6 +49,11 @@ def tune_trace(edges: DataFrame, n: int, root: int | None = None, weight: float
     return rows.select("sigma", "messages", "work", "score", "tried", (F.col("sigma") == least["sigma"]).alias("chosen"))
 
 
+def sigma_comm(n: int) -> int:
+    """The threshold of least messages if nothing but messages counts."""
+    return n
+
+
 def sigma_rule(n: int, factor: float = RULE) -> int:
     return round(factor * n)
 
