@@ -1,8 +1,9 @@
 """Line de-duplication by a tree of line templates.
 
 A line is split at blanks.  Fields with a digit are variable.  The tree has fixed depth: a line goes to the leaf of its
-number of fields and its first three fields.  Within a leaf, a field that is not shared by at least ``min_docs`` lines
-at its place is variable too, as long as ``literal`` of the line's fields stay; else the line is its own template.
+number of fields and its first three fields.  Within a leaf, a field of a line of eight or more that is not shared by at least
+``min_docs`` lines at its place is variable too.  At least ``literal`` of the fields must stay: else only fields with a digit
+are variable, and if those are too many (rows of numbers), the line itself is its template.
 A template that occurs in at least ``min_docs`` different texts is recurring: its lines are dropped from all documents but
 the one with the smallest doc_id.  Only leaves that hold enough lines are looked into, which loses nothing, since a template
 occurs no more often than its leaf.
@@ -22,7 +23,8 @@ from pyspark.sql import functions as F
 
 from .common import n_fields, saved
 
-MIN_DOCS, MIN_FIELDS, LITERAL, MAX_LOSS, LEADING = 5, 4, 0.6, 0.8, 3
+MIN_DOCS, MIN_FIELDS, LITERAL, MAX_LOSS, LEADING, GENERAL = 3, 4, 0.75, 0.8, 3, 8
+VARIABLE = "<*>"
 LAST_ID = 9223372036854775807
 
 
@@ -42,25 +44,26 @@ def lines_of(docs: DataFrame) -> DataFrame:
 
 
 def templates(docs: DataFrame, min_docs: int = MIN_DOCS, literal: float = LITERAL) -> DataFrame:
-    """Per masked line of a leaf that is large enough: its template's key."""
+    """Per masked line of a leaf that is large enough: its template's key, null if nothing of it may vary."""
     lines = lines_of(docs).select("mask").withColumn("leaf", _leaf(F.col("mask")))
     large = lines_of(docs).select(_leaf(F.col("mask")).alias("leaf")).groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_docs).select("leaf")
     kinds = saved(lines.join(large, "leaf", "left_semi").groupBy("leaf", "mask").agg(F.count(F.lit(1)).alias("n")), "linekinds")
-    fields = kinds.select("leaf", "n", F.xxhash64("mask").alias("mask_key"), F.posexplode(F.split("mask", " ")).alias("at", "field")).filter(F.col("at") >= LEADING)
+    fields = kinds.select("leaf", "n", F.xxhash64("mask").alias("mask_key"), F.posexplode(F.split("mask", " ")).alias("at", "field")).filter((F.col("at") >= LEADING) & (F.col("field") != VARIABLE))
     shared = fields.groupBy("leaf", "at", "field").agg(F.sum("n").alias("m")).filter(F.col("m") >= min_docs).drop("m")
     left = fields.join(shared, ["leaf", "at", "field"]).groupBy("mask_key").agg(F.array_sort(F.collect_list(F.struct("at", "field"))).alias("kept"))
     whole = kinds.select("leaf", "mask", F.xxhash64("mask").alias("mask_key")).join(left, "mask_key", "left")
-    total, lead = n_fields(F.col("mask")), F.lit(LEADING)
-    stays = F.coalesce(F.size("kept"), F.lit(0)) + F.least(lead, total)
-    key = F.when(stays >= F.ceil(total * F.lit(literal)), F.xxhash64("leaf", F.coalesce(F.to_json("kept"), F.lit("[]")))).otherwise(F.xxhash64(F.lit("line"), "mask"))
+    total, fields = n_fields(F.col("mask")), F.split("mask", " ")
+    fixed = lambda a: F.size(F.filter(a, lambda x: x != VARIABLE))
+    enough, stays = F.ceil(total * F.lit(literal)), F.coalesce(F.size("kept"), F.lit(0)) + fixed(F.slice(fields, 1, LEADING))
+    key = F.when((total >= GENERAL) & (stays >= enough), F.xxhash64("leaf", F.coalesce(F.to_json("kept"), F.lit("[]")))).when(fixed(fields) >= enough, F.xxhash64(F.lit("mask"), "mask"))
     return whole.select("mask_key", key.alias("template"))
 
 
 def recurring(docs: DataFrame, min_docs: int = MIN_DOCS, literal: float = LITERAL) -> DataFrame:
     """Lines to drop: doc_id, text_key and the line's key."""
-    known = templates(docs, min_docs, literal)
+    known = saved(templates(docs, min_docs, literal), "templates")  # read again, both sides of the join are dealt out anew and hot keys split
     lines = lines_of(docs).select("doc_id", "text_key", F.xxhash64("line").alias("line_key"), F.xxhash64("mask").alias("mask_key"))
-    found = saved(lines.join(known, "mask_key").select("template", "doc_id", "text_key", "line_key"), "lines")
+    found = saved(lines.join(known, "mask_key").select(F.coalesce("template", F.xxhash64(F.lit("line"), "line_key")).alias("template"), "doc_id", "text_key", "line_key"), "lines")
     often = found.groupBy("template").agg(F.count_distinct("text_key").alias("n"), F.min("doc_id").alias("first")).filter(F.col("n") >= min_docs)
     return found.join(often, "template").filter(F.col("doc_id") != F.col("first")).select("doc_id", "text_key", "line_key")
 
@@ -89,15 +92,16 @@ def oracle() -> str:
     return f"""
     WITH d AS (SELECT row_number() OVER () AS r, coalesce(doc_id, {LAST_ID}) AS id, doc_id, text FROM documents),
     l AS (SELECT r, id, text, line, regexp_replace(line, '[^ ]*[0-9][^ ]*', '<*>', 'g') AS mask FROM (SELECT DISTINCT r, id, text, unnest(string_split(text, chr(10))) AS line FROM d) WHERE {f('line')} >= {MIN_FIELDS}),
-    k AS (SELECT mask, {f('mask')} AS total, list_slice(string_split(mask, ' '), 1, {LEADING}) AS lead, count(*) AS n FROM l GROUP BY mask),
+    k AS (SELECT mask, {f('mask')} AS total, list_slice(string_split(mask, ' '), 1, {LEADING}) AS lead, len(list_filter(string_split(mask, ' '), lambda x: x <> '<*>')) AS fixed, len(list_filter(list_slice(string_split(mask, ' '), 1, {LEADING}), lambda x: x <> '<*>')) AS lead_fixed, count(*) AS n FROM l GROUP BY mask),
     big AS (SELECT total, lead FROM k GROUP BY ALL HAVING sum(n) >= {MIN_DOCS}),
     kb AS (SELECT k.* FROM k SEMI JOIN big USING (total, lead)),
     w AS (SELECT mask, total, lead, n, unnest(string_split(mask, ' ')) AS field, generate_subscripts(string_split(mask, ' '), 1) AS pos FROM kb),
-    s AS (SELECT total, lead, pos, field FROM w WHERE pos > {LEADING} GROUP BY ALL HAVING sum(n) >= {MIN_DOCS}),
+    s AS (SELECT total, lead, pos, field FROM w WHERE pos > {LEADING} AND field <> '<*>' GROUP BY ALL HAVING sum(n) >= {MIN_DOCS}),
     g AS (SELECT mask, list(struct_pack(a := pos, b := field) ORDER BY pos) AS kept FROM w SEMI JOIN s USING (total, lead, pos, field) WHERE pos > {LEADING} GROUP BY mask),
-    t AS (SELECT kb.mask, CASE WHEN coalesce(len(kept), 0) + least({LEADING}, total) >= ceil(total * {LITERAL}) THEN 'T' || total || lead::VARCHAR || coalesce(kept, [])::VARCHAR ELSE 'L' || kb.mask END AS template FROM kb LEFT JOIN g USING (mask)),
-    o AS (SELECT template, count(DISTINCT text) AS n, min(id) AS first FROM l JOIN t USING (mask) GROUP BY template HAVING count(DISTINCT text) >= {MIN_DOCS}),
-    x AS (SELECT DISTINCT r, line FROM l JOIN t USING (mask) JOIN o USING (template) WHERE id <> first),
+    t AS (SELECT kb.mask, CASE WHEN total >= {GENERAL} AND coalesce(len(kept), 0) + lead_fixed >= ceil(total * {LITERAL}) THEN 'T' || total || lead::VARCHAR || coalesce(kept, [])::VARCHAR WHEN fixed >= ceil(total * {LITERAL}) THEN 'M' || kb.mask END AS template FROM kb LEFT JOIN g USING (mask)),
+    lt AS (SELECT r, id, text, line, coalesce(template, 'L' || line) AS template FROM l JOIN t USING (mask)),
+    o AS (SELECT template, count(DISTINCT text) AS n, min(id) AS first FROM lt GROUP BY template HAVING count(DISTINCT text) >= {MIN_DOCS}),
+    x AS (SELECT DISTINCT r, line FROM lt JOIN o USING (template) WHERE id <> first),
     p AS (SELECT d.r, generate_subscripts(string_split(text, chr(10)), 1) AS i, unnest(string_split(text, chr(10))) AS line FROM d WHERE text IS NOT NULL),
     q AS (SELECT p.r, count(*) AS n, count(*) FILTER (x.line IS NOT NULL) AS cut, sum({f('p.line')}) AS f_all, coalesce(sum({f('p.line')}) FILTER (x.line IS NULL), 0) AS f_new, string_agg(p.line, chr(10) ORDER BY i) FILTER (x.line IS NULL) AS new
           FROM p LEFT JOIN x ON p.r = x.r AND p.line = x.line GROUP BY p.r)
