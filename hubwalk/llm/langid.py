@@ -25,9 +25,9 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Memo, crc_mod, held, saved
+from .common import crc_mod, held, saved
 
-PER_LANG, ROUNDS, SMOOTH, MEMO_LIMIT, WORD_CHARS = 1200, 2, 0.1, 400_000, 64
+PER_LANG, ROUNDS, SMOOTH, MEMO_LIMIT, WORD_CHARS = 1200, 2, 0.1, 800_000, 64
 WORDS = regex.compile(r"[^\W\d_]+")
 LETTER = regex.compile(r"\p{L}")
 START = "▁"  # the vocabulary's mark of a word's beginning
@@ -105,7 +105,8 @@ class Model:
     def ready(self) -> Model:
         self.own = pieces(self.path)
         self.rows = [tuple(r) for r in self.probs.tolist()] + [(UNKNOWN,) * len(self.langs)]
-        self.memo = Memo(MEMO_LIMIT)
+        self.row_of: dict[str, int] = {}  # of the words met so far, in the table
+        self.table = np.zeros((MEMO_LIMIT, len(self.langs)))
         return self
 
     def word(self, word: str) -> tuple[float, ...]:
@@ -124,16 +125,21 @@ class Model:
     def predict(self, text: str | None) -> tuple[str, float]:
         if not text or not self.langs or not LETTER.search(text):
             return "und", 0.0
-        memo, found = self.memo, []
-        for w, n in Counter(words_of(text)).items():
-            x = memo.new.get(w)
-            if x is None:
-                x = memo.old.get(w)
-                memo.put(w, x := self.word(w) if x is None else x)
-            found.append((n, x))
-        score = [self.prior[j] + sum(n * x[j] for n, x in found) for j in range(len(self.langs))]
-        best = max(range(len(score)), key=lambda j: (score[j], -j))
-        return self.langs[best], float(1 / sum(math.exp(max(x - score[best], -700)) for x in score))
+        score, words = self.prior.copy(), list(Counter(WORDS.findall(text.lower())).items())
+        for k in range(0, len(words), MEMO_LIMIT // 4):
+            part = words[k : k + MEMO_LIMIT // 4]
+            if len(self.row_of) + len(part) > MEMO_LIMIT:
+                self.row_of.clear()
+            row_of = self.row_of
+            at = [row_of[w] if w in row_of else self._add(w) for w, _ in part]
+            score += np.array([n for _, n in part], float) @ self.table[at]
+        best = int(np.argmax(score))
+        return self.langs[best], float(1 / np.exp(np.maximum(score - score[best], -700)).sum())
+
+    def _add(self, word: str) -> int:
+        k = self.row_of[word] = len(self.row_of)
+        self.table[k] = sum(np.array(self.word(word[i : i + WORD_CHARS])) for i in range(0, len(word), WORD_CHARS))
+        return k
 
 
 def learn(docs: DataFrame, path: str, per_lang: int = PER_LANG, rounds: int = ROUNDS, text: str = "text", lang: str = "lang") -> Model:
