@@ -9,8 +9,8 @@ small collections of ``bands`` bands are computed; a table's key is the pair of
    id goes on.
 2. Bands that only one class has are left out before pairs of bands are formed, which loses no pair of documents.
 3. In every table row each class is compared with two members of it, the smallest and the largest by a hash (stars).  Links
-   are confirmed on whole sets.  After components are known, classes that share a table but not a component are compared
-   each with each, so that a link the stars missed is found; copies of a large group are in one component by then.
+   are confirmed on whole sets.  After components are known, what shares a table but not a component is joined again on
+   the rarest shingles of its whole sets, so that every link the stars missed is found without pairing all with all.
    Pairs whose sizes rule out the similarity are never compared, nor those whose minhashes agree in fewer places than a
    pair at the threshold does but once in 10^6 (``EST_MIN``).
 4. Components over all links; the smallest id of a component stays.
@@ -28,7 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import drop_saved, saved
@@ -199,16 +199,51 @@ def promising(pairs: DataFrame, signs: DataFrame, least: float = EST_MIN) -> Dat
     return rows.mapInArrow(run, "a long, b long")
 
 
+def across(sets: DataFrame, own: DataFrame, threshold: int) -> DataFrame:
+    """Pairs (a, b) of different components that could be similar, for the ids of ``own`` (doc_id, component).
+
+    Shingles are ordered by how many of these sets have them.  Two sets as similar as the threshold share one of their first
+    n - ceil(n * threshold) + 1 shingles, so that only those are joined; this leaves out no pair.  A set with many shingles of its
+    own is compared with nothing, and within a shingle's list only members outside its largest component are paired."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for doc_id, component, packed in zip(*batch.columns, strict=True):
+                one = np.frombuffer(packed.as_py(), np.int64)
+                same = lambda v: pa.array(np.full(len(one), v), pa.int64())
+                key = int.from_bytes(hashlib.blake2b(one.tobytes(), digest_size=8).digest(), "little", signed=True)
+                yield pa.RecordBatch.from_arrays([same(doc_id.as_py()), same(component.as_py()), same(key), same(len(one)), pa.array(one)], names=["doc_id", "component", "whole", "n", "s"])
+
+    every = own.join(sets, "doc_id").select("doc_id", "component", "packed").mapInArrow(run, "doc_id long, component long, whole long, n long, s long")
+    every = saved(every, "shingles")
+    shared = every.join(every.groupBy("s").agg(F.count(F.lit(1)).alias("m")).filter("m > 1"), "s")
+    whole = Window.partitionBy("doc_id", "whole")
+    place = F.col("n") - F.count(F.lit(1)).over(whole) + F.row_number().over(whole.orderBy("m", "s"))
+    first = shared.withColumn("place", place).filter(f"place <= n - (n * {threshold} + 99) div 100 + 1").select("s", "doc_id", "component", "n", "place")
+    first = saved(first, "prefix")
+    lists = first.groupBy("s", "component").agg(F.count(F.lit(1)).alias("m")).groupBy("s").agg(F.max_by("component", F.struct("m", "component")).alias("main"), F.count(F.lit(1)).alias("k")).filter("k > 1").select("s", "main")
+    x = first.join(lists, "s").filter("component <> main").select("s", F.col("doc_id").alias("x"), F.col("n").alias("nx"), F.col("component").alias("cx"), F.col("place").alias("px"))
+    y = first.select("s", F.col("doc_id").alias("y"), F.col("n").alias("ny"), F.col("component").alias("cy"), F.col("place").alias("py"))
+    # the common shingles that a pair of these sizes needs; the first of them stands no later than this leaves room for
+    need = f"((nx + ny) * {threshold} + {99 + threshold}) div {100 + threshold}"
+    near = f"px + {need} <= nx + 1 AND py + {need} <= ny + 1 AND least(px, py) + least(nx - px, ny - py) >= {need}"
+    pairs = x.join(y, "s").filter(f"cx <> cy AND {near}").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    out = saved(pairs, "across")
+    for t in (every, first):
+        drop_saved(t)
+    return out
+
+
 def link(docs: DataFrame, words: int = 5, threshold: int = THRESHOLD, bands: int = BANDS, rows: int = ROWS) -> tuple[DataFrame, DataFrame]:
     """(sketch table, links between class representatives and from a class's members to it as (node, component))."""
     base = saved(sketches(docs, words, bands, rows), "sketch")
     full = base.filter("n > 0")
-    classes = saved(full.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min_by("n", "doc_id").alias("n"), F.min_by("bands", "doc_id").alias("bands"), F.min_by("sign", "doc_id").alias("sign")).select(F.col("rep").alias("doc_id"), "n", "bands", "sign"), "classes")
+    classes = saved(full.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min_by("n", "doc_id").alias("n"), F.min_by("bands", "doc_id").alias("bands"), F.min_by("sign", "doc_id").alias("sign")).select(F.col("rep").alias("doc_id"), "digest", "n", "bands", "sign"), "classes")
     single = classes.select("doc_id", "n", F.posexplode("bands").alias("at", "band"))
     common = single.groupBy("at", "band").agg(F.count(F.lit(1)).alias("m")).filter("m > 1").select("at", "band")
     met = single.join(common, ["at", "band"]).groupBy("doc_id", "n").agg(F.collect_list(F.when(F.col("at") < bands, F.col("band"))).alias("left"), F.collect_list(F.when(F.col("at") >= bands, F.col("band"))).alias("right"))
     keyed = met.filter("size(left) > 0 AND size(right) > 0").select("doc_id", "n", F.explode("left").alias("l"), "right").select("doc_id", "n", "l", F.explode("right").alias("r")).select(F.xxhash64("l", "r").alias("key"), "doc_id", "n")
-    heads = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("doc_id").alias("first"), F.max_by("doc_id", F.xxhash64("doc_id", "key")).alias("other"), F.min_by("n", "doc_id").alias("first_n"), F.max_by("n", F.xxhash64("doc_id", "key")).alias("other_n")).filter("m > 1").drop("m")
+    heads = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("doc_id").alias("first"), F.max_by("doc_id", F.xxhash64("doc_id")).alias("other"), F.min_by("n", "doc_id").alias("first_n"), F.max_by("n", F.xxhash64("doc_id")).alias("other_n")).filter("m > 1").drop("m")
     tables = saved(keyed.join(heads, "key"), "tables")
     star = tables.filter(f"doc_id <> first AND {possible('n', 'first_n', threshold)}").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
     star = star.union(tables.filter(f"doc_id <> other AND {possible('n', 'other_n', threshold)}").select(F.least("other", "doc_id").alias("a"), F.greatest("other", "doc_id").alias("b")))
@@ -216,18 +251,15 @@ def link(docs: DataFrame, words: int = 5, threshold: int = THRESHOLD, bands: int
     tried = saved(promising(star.distinct(), signs), "tried")
     sets = saved(whole_sets(docs, tables.select("doc_id").distinct(), words), "sets")
     links = saved(confirmed(tried, sets, threshold), "links")
-    known = components(links)
+    known = saved(components(links), "known")
     # tables whose members are not all in one component yet
-    own = tables.select("key", "doc_id", "n").join(known.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+    own = tables.select("key", "doc_id").join(known.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     torn = own.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).filter("x <> y").select("key")
-    own = saved(own.join(torn, "key", "left_semi"), "torn")
-    x = own.select("key", F.col("doc_id").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
-    y = own.select("key", F.col("doc_id").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"))
-    across = x.join(y, "key").filter(f"a < b AND ca <> cb AND {possible('na', 'nb', threshold)}").select("a", "b").distinct()
-    more = saved(confirmed(promising(across.join(tried, ["a", "b"], "left_anti"), signs), sets, threshold), "links")
-    members = full.join(full.groupBy("digest").agg(F.min("doc_id").alias("rep")), "digest").filter("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
-    done = saved(components(links.union(more).union(members)), "members")
-    for t in (classes, tables, tried, sets, links, own, more):
+    own = saved(own.join(torn, "key", "left_semi").select("doc_id", "component").distinct(), "torn")
+    more = saved(confirmed(promising(across(sets, own, threshold).join(tried, ["a", "b"], "left_anti"), signs), sets, threshold), "links")
+    members = full.select("digest", F.col("doc_id").alias("b")).join(classes.select("digest", F.col("doc_id").alias("a")), "digest").filter("a <> b").select("a", "b")
+    done = saved(components(known.select(F.col("component").alias("a"), F.col("node").alias("b")).union(more).union(members)), "members")
+    for t in (classes, tables, tried, sets, links, known, own, more):
         drop_saved(t)
     return base.select("doc_id", "n"), done
 
