@@ -9,8 +9,8 @@ Learning uses a bounded sample of labelled rows (``per_class`` of either label,
 skeleton or its beginning, enters the lexicon if rows of label 1 prevail among the rows that have it in both halves of the
 sample; its weight is the smoothed log ratio of its frequencies.  The last step is a logistic curve over the normalised sum.
 
-Defined results: null and empty texts score like a text without any term; without both labels in the sample nothing is
-learned and every score is 0; rows are neither dropped nor merged; several labels of one id are used as they are; other
+Defined results: null and empty texts score like a text without any term, which is always under 0.5; without both labels in
+the sample, or without a term that qualifies, nothing is learned and every score is 0; rows are neither dropped nor merged; several labels of one id are used as they are; other
 columns are not looked at.
 """
 
@@ -157,6 +157,8 @@ def learn(labelled: DataFrame, text: str = "text", label: str = "toxic") -> Lexi
         ratio = ((r["all1"] + 0.5) / (n1 + 1)) / ((r["n00"] + r["n01"] + 0.5) / (n0 + 1))
         if ratio >= MIN_RATIO:
             terms[r["term"]] = math.log(ratio)
+    if not terms:
+        return Lexicon({})
     own = Lexicon(terms)
     given, key = spark.sparkContext.broadcast(own.parts()), uuid.uuid4().hex  # MAX_TERMS terms at most
 
@@ -166,7 +168,8 @@ def learn(labelled: DataFrame, text: str = "text", label: str = "toxic") -> Lexi
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([round(use.measure(t.as_py()), 2) for t in batch.column(1)], pa.float64())], names=["label", "x"])
 
     points = sample.select("label", "text").mapInArrow(measured, "label int, x double").groupBy("label", "x").agg(F.count(F.lit(1)).alias("n")).toPandas()
-    own.slope, own.shift = logistic(points["x"].to_numpy(float), points["label"].to_numpy(float), points["n"].to_numpy(float))
+    slope, shift = logistic(points["x"].to_numpy(float), points["label"].to_numpy(float), points["n"].to_numpy(float))
+    own.slope, own.shift = slope, min(shift, -0.1)
     return own
 
 
