@@ -14,12 +14,12 @@ def join_edges(edges: DataFrame, frontier: DataFrame, strategy: str = "merge") -
     return edges.join(front, "src")
 
 
-def asof(left: DataFrame, right: DataFrame, on: str, by: list[str], value: str) -> DataFrame:
-    """For each left row the latest ``value`` of the right at or before it, by one shuffle on ``by`` and no inequality join."""
+def asof(left: DataFrame, right: DataFrame, on: str, by: list[str], value: str, strict: bool = False) -> DataFrame:
+    """For each left row the latest ``value`` of the right at or before it (``strict``: before it), by one shuffle on ``by`` and no inequality join."""
     keys = [*by, on]
     a = left.select(*keys, F.lit(1).alias("__side"), F.lit(None).cast(right.schema[value].dataType).alias(value))
     b = right.select(*keys, F.lit(0).alias("__side"), value)
-    upto = Window.partitionBy(*by).orderBy(on, "__side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    upto = Window.partitionBy(*by).orderBy(on, F.desc("__side") if strict else "__side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     both = a.unionByName(b).withColumn(value, F.last(value, ignorenulls=True).over(upto))
     return both.filter("__side = 1").drop("__side")
 

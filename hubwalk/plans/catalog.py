@@ -197,6 +197,9 @@ add("shortest_path", "pos int, v bigint", _path, f"""{W} {S.tree('trade')}, w(v,
 add("path_lengths", "target bigint, length int, path string", lambda s, d: (lambda r: paths.paths_to(r.tree, r.tree.filter("level >= 4").select("v")).withColumn("path", F.array_join("path", " ")))(Run(s, d, "commerce")),
     f"""{W} {S.tree('commerce')}, w(target, v, level, path) AS (SELECT v, v, level, v::VARCHAR FROM t WHERE level >= 4 UNION ALL SELECT w.target, t.parent, w.level - 1, t.parent || ' ' || w.path FROM w JOIN t USING (v) WHERE w.level > 0)
     SELECT w.target, t.level AS length, w.path FROM w JOIN t ON t.v = w.target WHERE w.level = 0""")
+add("path_lengths_all", "target bigint, length int, path string", lambda s, d: (lambda r: paths.paths_to(r.tree, r.tree.select("v")).withColumn("path", F.array_join("path", " ")))(Run(s, d, "commerce")),
+    f"""{W} {S.tree('commerce')}, w(target, v, level, path) AS (SELECT v, v, level, v::VARCHAR FROM t UNION ALL SELECT w.target, t.parent, w.level - 1, t.parent || ' ' || w.path FROM w JOIN t USING (v) WHERE w.level > 0)
+    SELECT w.target, t.level AS length, w.path FROM w JOIN t ON t.v = w.target WHERE w.level = 0""")
 for _k in (1, 2, 3):
     add(f"k_hop_{_k}", "v bigint, level int", lambda s, d, k=_k: (lambda e: search.k_hop(e, degrees.hub_root(degrees.degrees(e)), k))(edges_of(s, d, "trade")), f"{W} {S.tree('trade', most=_k)} SELECT v, level FROM t")
 add("sql_bfs_small", "v bigint, level int", lambda s, d: (lambda e: search.sql_small(e, degrees.hub_root(degrees.degrees(e)), 2))(edges_of(s, d, "trade")), f"{W} {S.tree('trade', most=2)} SELECT v, level FROM t")

@@ -103,6 +103,14 @@ def _asof(s: SparkSession, d: str) -> DataFrame:
 add("asof_event", "user_id bigint, micros bigint, value double", _asof, "SELECT a.user_id, epoch_us(a.ts) AS micros, b.value FROM (SELECT * FROM events WHERE event_id % 7 = 0) a ASOF LEFT JOIN (SELECT * FROM events WHERE event_id % 3 = 1) b ON a.user_id = b.user_id AND a.ts >= b.ts")
 
 
+def _asof_all(s: SparkSession, d: str) -> DataFrame:
+    e = read_table(s, d, "events").select("user_id", "ts", "value")
+    return R.asof(e.select("user_id", "ts"), e, "ts", ["user_id"], "value", strict=True).select("user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("micros"), "value")
+
+
+add("asof_event_all", "user_id bigint, micros bigint, value double", _asof_all, "SELECT a.user_id, epoch_us(a.ts) AS micros, b.value FROM events a ASOF LEFT JOIN events b ON a.user_id = b.user_id AND a.ts > b.ts")
+
+
 def _interval(s: SparkSession, d: str) -> DataFrame:
     e = read_table(s, d, "events").select(vid("user", F.col("user_id")).alias("src"), F.col("event_id").alias("tgt"), F.unix_timestamp("ts").alias("at"))
     low = e.agg(F.min("at").alias("b"))  # one row
