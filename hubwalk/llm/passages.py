@@ -1,0 +1,108 @@
+"""Line de-duplication over all lines, whatever their length: ``op5_line_dedup_whole`` and the stage of the pipeline.
+
+``linededup`` gives what its SQL says.  Here every line that is not blank goes through the tree.  Fields are parted by any
+white space; a line is compared with its white space made single blanks.
+
+A line may belong to several templates: itself, its form with digits variable, and the one its leaf gives.  A template is
+recurring from ``min_docs`` different texts on.  With under ``FEW`` fixed fields it needs ``STRICT`` times as many, which
+protects short clean lines.  A line of a recurring template is dropped from all documents but the one with the smallest
+doc_id, which keeps it unless another recurring template has it in a document of still smaller id.
+
+A document that would lose more than ``max_loss`` of its text is left whole for document-level de-duplication.
+
+Defined results: null text stays null, blank lines always stay, the order of lines is kept, a line that stands twice in a
+document counts once; repeated rows are treated alike; null ids are never the first.  An empty table gives an empty result.
+Other columns pass through; names that start with ``__`` are reserved.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+
+from .common import n_fields, saved
+from .linededup import GENERAL, LAST_ID, LEADING, LITERAL, MAX_LOSS, MIN_DOCS, VARIABLE, masked
+
+FEW, STRICT = 4, 3
+_OTHER = r"\t\x0B\f\r\x1C-\x1F\x85\u00A0\u1680\u2000-\u200A\u2028\u2029\u202F\u205F\u3000"
+
+
+def spaced(line: Column) -> Column:
+    """The line with each run of white space made one blank, none at its ends."""
+    return F.trim(F.regexp_replace(line, f"[ {_OTHER}]+", " "))
+
+
+def _odd(text: Column) -> Column:
+    """Whether any line of the text can differ from its spaced form."""
+    return F.concat(F.lit("\n"), text, F.lit("\n")).rlike(f"[{_OTHER}]| [ \\n]|\\n ")
+
+
+def _fixed(fields: Column) -> Column:
+    return F.size(F.filter(fields, lambda x: x != VARIABLE))
+
+
+def _need(fixed: Column, min_docs: int) -> Column:
+    """Different texts from which a template with so many fixed fields is recurring."""
+    return F.when(fixed >= FEW, F.lit(min_docs)).otherwise(F.lit(STRICT * min_docs))
+
+
+def lines_of(docs: DataFrame) -> DataFrame:
+    """Each different line of each document that is not blank: the row's key, the size of its text, the line and its masked form."""
+    each = F.array_distinct(F.split("text", "\n"))
+    lines = F.when(_odd(F.col("text")), F.transform(each, spaced)).otherwise(each)
+    pairs = F.transform(F.filter(lines, lambda x: x != ""), lambda x: F.struct(x.alias("line"), masked(x).alias("mask")))
+    row = docs.select(F.coalesce(F.col("doc_id"), F.lit(LAST_ID)).alias("doc_id"), F.xxhash64("text").alias("text_key"), F.length(F.array_join(each, "\n")).alias("size"), F.explode(pairs).alias("x"))
+    return row.select("doc_id", "text_key", "size", "x.line", "x.mask")
+
+
+def _leaf(mask: Column) -> Column:
+    return F.xxhash64(n_fields(mask), F.substring_index(mask, " ", LEADING))
+
+
+def general(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
+    """Per masked line whose leaf makes fields variable: its template's key and fixed fields."""
+    lines = lines_of(docs).select("mask").withColumn("leaf", _leaf(F.col("mask"))).filter(n_fields(F.col("mask")) >= GENERAL)
+    large = lines.groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_docs).select("leaf")
+    kinds = saved(lines.join(large, "leaf", "left_semi").groupBy("leaf", "mask").agg(F.count(F.lit(1)).alias("n")), "linekinds")
+    fields = kinds.select("leaf", "n", F.xxhash64("mask").alias("mask_key"), F.posexplode(F.split("mask", " ")).alias("at", "field")).filter((F.col("at") >= LEADING) & (F.col("field") != VARIABLE))
+    shared = fields.groupBy("leaf", "at", "field").agg(F.sum("n").alias("m")).filter(F.col("m") >= min_docs)
+    left = fields.drop("n").join(shared, ["leaf", "at", "field"]).groupBy("mask_key").agg(F.array_sort(F.collect_list(F.struct("at", "field", "m"))).alias("kept"))
+    whole = kinds.select("leaf", "mask", F.xxhash64("mask").alias("mask_key")).join(left, "mask_key", "left").withColumn("kept", F.coalesce("kept", F.expr("array()")))
+    words = F.split("mask", " ")
+    stays = F.size("kept") + _fixed(F.slice(words, 1, LEADING))
+    key = F.xxhash64("leaf", F.to_json(F.transform("kept", lambda x: F.struct(x["at"], x["field"]))))
+    return whole.filter(stays >= F.ceil(F.size(words) * F.lit(LITERAL))).select("mask_key", key.alias("template"), stays.alias("fixed"))
+
+
+def recurring(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
+    """Lines to drop: doc_id, text_key, size of the text, the line's key and length, and the document that keeps its template."""
+    known = saved(general(docs, min_docs), "templates")  # read again, both sides of the join are dealt out anew and hot keys split
+    line, mask, n = F.col("line"), F.col("mask"), n_fields(F.col("line"))
+    fixed = F.when(mask == line, n).otherwise(_fixed(F.split(mask, " ")))
+    way = lambda key, need: F.struct(key.alias("template"), need.cast("int").alias("need"))
+    own = F.array(way(F.xxhash64(F.lit("line"), line), _need(n, min_docs)), F.when((mask != line) & (fixed >= F.ceil(n * F.lit(LITERAL))), way(F.xxhash64(F.lit("mask"), mask), _need(fixed, min_docs))))
+    lines = lines_of(docs).select("doc_id", "text_key", "size", F.xxhash64("line").alias("line_key"), F.length("line").alias("w"), F.xxhash64("mask").alias("mask_key"), F.array_compact(own).alias("own"))
+    leaf = F.when(F.col("template").isNotNull(), F.array(way(F.col("template"), _need(F.col("fixed"), min_docs)))).otherwise(F.array_compact(F.array(F.lit(None).cast("struct<template:bigint,need:int>"))))
+    found = lines.join(known, "mask_key", "left").select("doc_id", "text_key", "size", "line_key", "w", F.explode(F.concat("own", leaf)).alias("x")).select("doc_id", "text_key", "size", "line_key", "w", "x.template", "x.need")
+    found = saved(found, "lines")
+    often = found.groupBy("template").agg(F.count_distinct("text_key").alias("n"), F.min("doc_id").alias("first"), F.max("need").alias("need")).filter(F.col("n") >= F.col("need"))
+    return found.drop("need").join(often.select("template", "first"), "template").filter(F.col("doc_id") != F.col("first"))
+
+
+def clean(docs: DataFrame, min_docs: int = MIN_DOCS, max_loss: float = MAX_LOSS) -> DataFrame:
+    """``docs`` with recurring lines removed from ``text``, and ``n_lines``, ``n_dropped`` beside it."""
+    gone = recurring(docs, min_docs).groupBy(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key"), "size").agg(F.collect_set(F.struct("line_key", "w")).alias("gone"))
+    lost = F.aggregate("gone", F.lit(0).cast("long"), lambda a, x: a + x["w"])
+    gone = gone.filter(lost <= F.col("size") * F.lit(max_loss)).select("__id", "__key", F.col("gone.line_key").alias("__gone"))
+    rows = docs.drop("n_lines", "n_dropped").withColumn("__row_id", F.coalesce(F.col("doc_id"), F.lit(LAST_ID))).withColumn("__row_key", F.xxhash64("text"))
+    rows = rows.join(gone, (F.col("__row_id") == F.col("__id")) & (F.col("__row_key") == F.col("__key")), "left")
+    lines = F.split("text", "\n")
+    kept = F.when(F.col("__gone").isNotNull(), F.filter(lines, lambda x: ~F.array_contains("__gone", F.xxhash64(spaced(x)))))
+    rows = rows.withColumn("__lines", kept).withColumn("n_lines", F.coalesce(F.size(lines), F.lit(0)).cast("long"))
+    rows = rows.withColumn("n_dropped", F.coalesce(F.col("n_lines") - F.size("__lines"), F.lit(0)).cast("long"))
+    return rows.withColumn("text", F.coalesce(F.array_join("__lines", "\n"), "text")).drop("__row_id", "__row_key", "__id", "__key", "__gone", "__lines")
+
+
+def report(docs: DataFrame) -> DataFrame:
+    """Per row: doc_id, n_lines, n_dropped and the digest of the text that stays."""
+    return clean(docs.select("doc_id", "text")).select("doc_id", "n_lines", "n_dropped", F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, exactdedup, langid, linededup, media, mixing, neardup, sharding, toxicity
+from . import bpe, chat, exactdedup, langid, linededup, media, mixing, neardup, passages, sharding, toxicity
 from .common import table
 
 
@@ -36,6 +36,10 @@ def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linededup.report(table(spark, sf_dir, "documents"))
 
 
+def op5_line_dedup_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return passages.report(table(spark, sf_dir, "documents"))
+
+
 def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exactdedup.find_copies(table(spark, sf_dir, "documents"))
 
@@ -56,5 +60,5 @@ def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.find_groups(table(spark, sf_dir, "documents"), words=4)
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_bpe, op2_mixing, op3_language, op4_toxicity, op5_line_dedup, op6_exact_dedup, op7_media, op8_chat, op9_sharding, op10_near_dedup)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_bpe, op2_mixing, op3_language, op4_toxicity, op5_line_dedup, op5_line_dedup_whole, op6_exact_dedup, op7_media, op8_chat, op9_sharding, op10_near_dedup)}
 ORACLE_SQL: dict[str, str] = {"op2_mixing": mixing.oracle(), "op5_line_dedup": linededup.oracle(), "op6_exact_dedup": exactdedup.ORACLE, "op8_chat": chat.oracle(), "op9_sharding": sharding.oracle(), "op10_near_dedup": neardup.ORACLE}

@@ -1,0 +1,37 @@
+from hubwalk.llm import passages
+
+
+def own(k, n=4):
+    """Lines that stand in text k only."""
+    return "\n".join(" ".join(f"{w}{chr(97 + k // 26)}{chr(97 + k % 26)}" for w in ("ka", "lo", "mi", "nu", "pe")) + " " + "xyzw"[i] for i in range(n))
+
+
+def dropped(spark, texts, **kw):
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    return {r["doc_id"]: (r["n_dropped"], r["text"]) for r in passages.clean(docs, **kw).collect()}
+
+
+def test_short_lines_recur(spark):
+    got = dropped(spark, [f"{own(k)}\nAll rights reserved.\nrare line" if k < 8 else f"{own(k)}\nAll rights reserved." for k in range(12)])
+    assert "reserved" in got[0][1] and all(n == 1 and "reserved" not in t for k, (n, t) in got.items() if k)
+    assert all("rare line" in got[k][1] for k in range(8))
+
+
+def test_fields_by_any_white_space(spark):
+    gaps = [" ", "\t", "\u00a0", "  ", "\u2003"]
+    got = dropped(spark, [f"{own(k)}\n" + gaps[k].join("one notice that stands in all of them".split()) + "\r" * (k % 2) for k in range(5)])
+    assert [got[k][0] for k in range(5)] == [0, 1, 1, 1, 1]
+
+
+def test_rows(odd_rows, no_rows):
+    got = passages.clean(odd_rows).collect()
+    assert len(got) == odd_rows.count() and set(odd_rows.columns) <= set(passages.clean(odd_rows).columns)
+    assert {(r["doc_id"], r["text"]) for r in got} == {(r["doc_id"], r["text"]) for r in odd_rows.collect()}
+    assert passages.clean(no_rows).count() == 0 and passages.report(no_rows).count() == 0
+    plan = passages.clean(odd_rows)._jdf.queryExecution().toString()
+    assert not any(x in plan for x in ("Python", "Pandas", "Arrow"))
+
+
+def test_first_document_keeps_a_line(spark):
+    got = dropped(spark, [f"{own(k)}\nposted by user {k * 7} from some place far away" for k in range(6)])
+    assert [got[k][0] for k in range(6)] == [0, 1, 1, 1, 1, 1]
