@@ -4,7 +4,7 @@
 white space; a line is compared with its white space made single blanks.
 
 A line may belong to several templates: itself, its form with digits variable, and the one its leaf gives.  A template is
-recurring from ``min_docs`` different texts on.  With under ``FEW`` fixed fields it needs ``STRICT`` times as many, which
+recurring from ``min_docs`` different texts on, with ``LONG`` or more fixed fields from two on.  With under ``FEW`` fixed fields it needs ``STRICT`` times as many, which
 protects short clean lines.  A line of a recurring template is dropped from all documents but the one with the smallest
 doc_id, which keeps it unless another recurring template has it in a document of still smaller id.
 
@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from .common import n_fields, saved
 from .linededup import GENERAL, LAST_ID, LEADING, LITERAL, MAX_LOSS, MIN_DOCS, VARIABLE, masked
 
-FEW, STRICT = 4, 3
+FEW, STRICT, LONG, LONG_DOCS = 4, 3, 50, 2
 _OTHER = r"\t\x0B\f\r\x1C-\x1F\x85\u00A0\u1680\u2000-\u200A\u2028\u2029\u202F\u205F\u3000"
 
 
@@ -43,7 +43,7 @@ def _fixed(fields: Column) -> Column:
 
 def _need(fixed: Column, min_docs: int) -> Column:
     """Different texts from which a template with so many fixed fields is recurring."""
-    return F.when(fixed >= FEW, F.lit(min_docs)).otherwise(F.lit(STRICT * min_docs))
+    return F.when(fixed >= LONG, F.lit(min(min_docs, LONG_DOCS))).when(fixed >= FEW, F.lit(min_docs)).otherwise(F.lit(STRICT * min_docs))
 
 
 def lines_of(docs: DataFrame) -> DataFrame:

@@ -3,7 +3,7 @@ from hubwalk.llm import passages
 
 def own(k, n=4):
     """Lines that stand in text k only."""
-    return "\n".join(" ".join(f"{w}{chr(97 + k // 26)}{chr(97 + k % 26)}" for w in ("ka", "lo", "mi", "nu", "pe")) + " " + "xyzw"[i] for i in range(n))
+    return "\n".join(" ".join(f"{w}{chr(97 + k // 26)}{chr(97 + k % 26)}" for w in ("ka", "lo", "mi", "nu", "pe")) + " " + chr(97 + i // 26) + chr(97 + i % 26) for i in range(n))
 
 
 def dropped(spark, texts, **kw):
@@ -35,3 +35,10 @@ def test_rows(odd_rows, no_rows):
 def test_first_document_keeps_a_line(spark):
     got = dropped(spark, [f"{own(k)}\nposted by user {k * 7} from some place far away" for k in range(6)])
     assert [got[k][0] for k in range(6)] == [0, 1, 1, 1, 1, 1]
+
+
+def test_long_lines_recur_at_two_texts(spark):
+    long, short = (" ".join(f"{w}{i}" for i in map(chr, range(97, 97 + n))) for w, n in (("big", 26), ("few", 20)))
+    long = f"{long} {long.upper()}"
+    got = dropped(spark, [f"{own(k, 120)}\n{long}\n{short}" if k < 2 else own(k) for k in range(4)])
+    assert [got[k][0] for k in range(4)] == [0, 1, 0, 0] and long not in got[1][1] and short in got[1][1]
