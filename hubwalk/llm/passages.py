@@ -8,7 +8,8 @@ recurring from ``min_docs`` different texts on, with ``LONG`` or more fixed fiel
 protects short clean lines.  A line of a recurring template is dropped from all documents but the one with the smallest
 doc_id, which keeps it unless another recurring template has it in a document of still smaller id.
 
-A document that would lose more than ``max_loss`` of its text is left whole for document-level de-duplication.
+A document is a copy if the lines it would lose to one other document are more than ``max_loss`` of its own text and of that
+document's.  It is left whole for document-level de-duplication.  Any other loses its recurring lines, whatever their share.
 
 Defined results: null text stays null, blank lines always stay, the order of lines is kept, a line that stands twice in a
 document counts once; repeated rows are treated alike; null ids are never the first.  An empty table gives an empty result.
@@ -75,7 +76,7 @@ def general(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
 
 
 def recurring(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
-    """Lines to drop: doc_id, text_key, size of the text, the line's key and length, and the document that keeps its template."""
+    """Lines to drop: doc_id, text_key, size of the text, the line's key and length, and the document that keeps its template, with its size."""
     known = saved(general(docs, min_docs), "templates")  # read again, both sides of the join are dealt out anew and hot keys split
     line, mask, n = F.col("line"), F.col("mask"), n_fields(F.col("line"))
     fixed = F.when(mask == line, n).otherwise(_fixed(F.split(mask, " ")))
@@ -85,15 +86,16 @@ def recurring(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
     leaf = F.when(F.col("template").isNotNull(), F.array(way(F.col("template"), _need(F.col("fixed"), min_docs)))).otherwise(F.array_compact(F.array(F.lit(None).cast("struct<template:bigint,need:int>"))))
     found = lines.join(known, "mask_key", "left").select("doc_id", "text_key", "size", "line_key", "w", F.explode(F.concat("own", leaf)).alias("x")).select("doc_id", "text_key", "size", "line_key", "w", "x.template", "x.need")
     found = saved(found, "lines")
-    often = found.groupBy("template").agg(F.count_distinct("text_key").alias("n"), F.min("doc_id").alias("first"), F.max("need").alias("need")).filter(F.col("n") >= F.col("need"))
-    return found.drop("need").join(often.select("template", "first"), "template").filter(F.col("doc_id") != F.col("first"))
+    often = found.groupBy("template").agg(F.count_distinct("text_key").alias("n"), F.min("doc_id").alias("first"), F.min_by("size", "doc_id").alias("first_size"), F.max("need").alias("need")).filter(F.col("n") >= F.col("need"))
+    return found.drop("need").join(often.select("template", "first", "first_size"), "template").filter(F.col("doc_id") != F.col("first"))
 
 
 def clean(docs: DataFrame, min_docs: int = MIN_DOCS, max_loss: float = MAX_LOSS) -> DataFrame:
     """``docs`` with recurring lines removed from ``text``, and ``n_lines``, ``n_dropped`` beside it."""
-    gone = recurring(docs, min_docs).groupBy(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key"), "size").agg(F.collect_set(F.struct("line_key", "w")).alias("gone"))
+    gone = recurring(docs, min_docs).groupBy("doc_id", "text_key", "size", "first").agg(F.collect_set(F.struct("line_key", "w")).alias("gone"), F.max("first_size").alias("first_size"))
     lost = F.aggregate("gone", F.lit(0).cast("long"), lambda a, x: a + x["w"])
-    gone = gone.filter(lost <= F.col("size") * F.lit(max_loss)).select("__id", "__key", F.col("gone.line_key").alias("__gone"))
+    gone = gone.withColumn("copy", lost > F.greatest("size", "first_size") * F.lit(max_loss))
+    gone = gone.groupBy(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key")).agg(F.flatten(F.collect_list("gone.line_key")).alias("__gone"), F.max("copy").alias("copy")).filter("NOT copy").drop("copy")
     rows = docs.drop("n_lines", "n_dropped").withColumn("__row_id", F.coalesce(F.col("doc_id"), F.lit(LAST_ID))).withColumn("__row_key", F.xxhash64("text"))
     rows = rows.join(gone, (F.col("__row_id") == F.col("__id")) & (F.col("__row_key") == F.col("__key")), "left")
     lines = F.split("text", "\n")

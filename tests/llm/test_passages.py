@@ -42,3 +42,12 @@ def test_long_lines_recur_at_two_texts(spark):
     long = f"{long} {long.upper()}"
     got = dropped(spark, [f"{own(k, 120)}\n{long}\n{short}" if k < 2 else own(k) for k in range(4)])
     assert [got[k][0] for k in range(4)] == [0, 1, 0, 0] and long not in got[1][1] and short in got[1][1]
+
+
+def test_only_copies_are_spared(spark):
+    parts = [" ".join(f"{w}{x}" for x in ("one", "two", "six", "ten", "few", "odd")) for w in ("pear", "plum", "fig")]
+    hosts = [f"{own(3 * i + k)}\n{part}" for i, part in enumerate(parts) for k in range(3)]
+    text = "\n".join(f"line {w} of a text that is copied often {w}{w}" for w in "abcdefgh")
+    got = dropped(spark, [*hosts, "\n".join(parts) + "\nown end", text, text + "\nb end", text + "\nc end"])
+    assert got[9] == (3, "own end")
+    assert [got[k][0] for k in (10, 11, 12)] == [0, 0, 0]
