@@ -3,6 +3,9 @@
 ``linededup`` gives what its SQL says.  Here every line that is not blank goes through the tree.  Fields are parted by any
 white space; a line is compared with its white space made single blanks.
 
+Within a leaf, a field is fixed if its value stands at its place in ``min_docs`` lines and in over a ``RARE`` share of as many lines
+as the value that ranks in the middle of the line's fields: this does not depend on the size of the leaf or on other templates in it.
+
 A line may belong to several templates: itself, its form with digits variable, and the one its leaf gives.  A template is
 recurring from ``min_docs`` different texts on, with ``LONG`` or more fixed fields from two on.  With under ``FEW`` fixed fields it needs ``STRICT`` times as many, which
 protects short clean lines.  A line of a recurring template is dropped from all documents but the one with the smallest
@@ -24,7 +27,7 @@ from pyspark.sql import functions as F
 from .common import n_fields, saved
 from .linededup import GENERAL, LAST_ID, LEADING, LITERAL, MAX_LOSS, MIN_DOCS, VARIABLE, masked
 
-FEW, STRICT, LONG, LONG_DOCS = 4, 3, 50, 2
+FEW, STRICT, LONG, LONG_DOCS, RARE = 4, 3, 50, 2, 0.1
 _OTHER = r"\t\x0B\f\r\x1C-\x1F\x85\u00A0\u1680\u2000-\u200A\u2028\u2029\u202F\u205F\u3000"
 
 
@@ -70,6 +73,9 @@ def general(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
     left = fields.drop("n").join(shared, ["leaf", "at", "field"]).groupBy("mask_key").agg(F.array_sort(F.collect_list(F.struct("at", "field", "m"))).alias("kept"))
     whole = kinds.select("leaf", "mask", F.xxhash64("mask").alias("mask_key")).join(left, "mask_key", "left").withColumn("kept", F.coalesce("kept", F.expr("array()")))
     words = F.split("mask", " ")
+    rank = F.greatest(F.ceil(_fixed(words) / 2).cast("int") - _fixed(F.slice(words, 1, LEADING)), F.lit(1))
+    middle = F.get(F.sort_array(F.transform("kept", lambda x: x["m"]), False), rank - 1)
+    whole = whole.withColumn("middle", F.coalesce(middle, F.lit(0))).withColumn("kept", F.filter("kept", lambda x: x["m"] > F.col("middle") * F.lit(RARE)))
     stays = F.size("kept") + _fixed(F.slice(words, 1, LEADING))
     key = F.xxhash64("leaf", F.to_json(F.transform("kept", lambda x: F.struct(x["at"], x["field"]))))
     return whole.filter(stays >= F.ceil(F.size(words) * F.lit(LITERAL))).select("mask_key", key.alias("template"), stays.alias("fixed"))

@@ -51,3 +51,10 @@ def test_only_copies_are_spared(spark):
     got = dropped(spark, [*hosts, "\n".join(parts) + "\nown end", text, text + "\nb end", text + "\nc end"])
     assert got[9] == (3, "own end")
     assert [got[k][0] for k in (10, 11, 12)] == [0, 0, 0]
+
+
+def test_variable_at_every_size(spark):
+    name = lambda k: "".join(chr(97 + k // 5**i % 5) for i in range(3))
+    texts = [f"{own(k, 1)}\nthis fine page was sent by u{name(k * 7 % 40)} on a sunny day to v{name(k // 40)} as asked" for k in range(600)]
+    got = dropped(spark, texts)
+    assert sum(n for n, _ in got.values()) == 599
