@@ -6,7 +6,10 @@ white space; a line is compared with its white space made single blanks.
 Within a leaf, a field is fixed if its value stands at its place in ``min_docs`` lines and in over a ``RARE`` share of as many lines
 as the value that ranks in the middle of the line's fields: this does not depend on the size of the leaf or on other templates in it.
 
-A line may belong to several templates: itself, its form with digits variable, and the one its leaf gives.  A template is
+A line may belong to several templates: itself, its form with digits variable, the one its leaf gives, and for a line of
+``GAPS`` fields its form with one of the leading fields variable.  Digits alone leave ``FEW`` fixed fields, or two that are half
+of the line; one leading field leaves three words; the leaf leaves ``FEW``, and ``WORDS`` of those without a digit, since less would
+join unrelated sentences of large leaves.  A template is
 recurring from ``min_docs`` different texts on, with ``LONG`` or more fixed fields from two on.  With under ``FEW`` fixed fields it needs ``STRICT`` times as many, which
 protects short clean lines.  A line of a recurring template is dropped from all documents but the one with the smallest
 doc_id, which keeps it unless another recurring template has it in a document of still smaller id.
@@ -25,9 +28,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import n_fields, saved
-from .linededup import GENERAL, LAST_ID, LEADING, LITERAL, MAX_LOSS, MIN_DOCS, VARIABLE, masked
+from .linededup import LAST_ID, LEADING, MAX_LOSS, MIN_DOCS, VARIABLE, masked
 
-FEW, STRICT, LONG, LONG_DOCS, RARE = 4, 3, 50, 2, 0.1
+FEW, STRICT, LONG, LONG_DOCS, RARE, WORDS = 4, 3, 50, 2, 0.1, 0.6
+GAPS = (4, 7)
 _OTHER = r"\t\x0B\f\r\x1C-\x1F\x85\u00A0\u1680\u2000-\u200A\u2028\u2029\u202F\u205F\u3000"
 
 
@@ -65,7 +69,7 @@ def _leaf(mask: Column) -> Column:
 
 def general(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
     """Per masked line whose leaf makes fields variable: its template's key and fixed fields."""
-    lines = lines_of(docs).select("mask").withColumn("leaf", _leaf(F.col("mask"))).filter(n_fields(F.col("mask")) >= GENERAL)
+    lines = lines_of(docs).select("mask").withColumn("leaf", _leaf(F.col("mask"))).filter(n_fields(F.col("mask")) > FEW)
     large = lines.groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= min_docs).select("leaf")
     kinds = saved(lines.join(large, "leaf", "left_semi").groupBy("leaf", "mask").agg(F.count(F.lit(1)).alias("n")), "linekinds")
     fields = kinds.select("leaf", "n", F.xxhash64("mask").alias("mask_key"), F.posexplode(F.split("mask", " ")).alias("at", "field")).filter((F.col("at") >= LEADING) & (F.col("field") != VARIABLE))
@@ -78,7 +82,7 @@ def general(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
     whole = whole.withColumn("middle", F.coalesce(middle, F.lit(0))).withColumn("kept", F.filter("kept", lambda x: x["m"] > F.col("middle") * F.lit(RARE)))
     stays = F.size("kept") + _fixed(F.slice(words, 1, LEADING))
     key = F.xxhash64("leaf", F.to_json(F.transform("kept", lambda x: F.struct(x["at"], x["field"]))))
-    return whole.filter(stays >= F.ceil(F.size(words) * F.lit(LITERAL))).select("mask_key", key.alias("template"), stays.alias("fixed"))
+    return whole.filter((stays >= FEW) & (stays >= F.ceil(_fixed(words) * F.lit(WORDS)))).select("mask_key", key.alias("template"), stays.alias("fixed"))
 
 
 def recurring(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
@@ -87,7 +91,10 @@ def recurring(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
     line, mask, n = F.col("line"), F.col("mask"), n_fields(F.col("line"))
     fixed = F.when(mask == line, n).otherwise(_fixed(F.split(mask, " ")))
     way = lambda key, need: F.struct(key.alias("template"), need.cast("int").alias("need"))
-    own = F.array(way(F.xxhash64(F.lit("line"), line), _need(n, min_docs)), F.when((mask != line) & (fixed >= F.ceil(n * F.lit(LITERAL))), way(F.xxhash64(F.lit("mask"), mask), _need(fixed, min_docs))))
+    field = F.split(mask, " ")
+    gap = lambda k: F.array_join(F.concat(F.slice(field, 1, k), F.array(F.lit(VARIABLE)), F.slice(field, k + 2, GAPS[1])), " ")
+    gaps = [F.when(n.between(*GAPS) & (F.get(field, F.lit(k)) != VARIABLE) & (fixed > 3), way(F.xxhash64(F.lit("gap"), F.lit(k), gap(k)), _need(fixed - 1, min_docs))) for k in range(LEADING)]
+    own = F.array(way(F.xxhash64(F.lit("line"), line), _need(n, min_docs)), F.when((mask != line) & ((fixed >= FEW) | ((fixed >= 2) & (2 * fixed >= n))), way(F.xxhash64(F.lit("mask"), mask), _need(fixed, min_docs))), *gaps)
     lines = lines_of(docs).select("doc_id", "text_key", "size", F.xxhash64("line").alias("line_key"), F.length("line").alias("w"), F.xxhash64("mask").alias("mask_key"), F.array_compact(own).alias("own"))
     leaf = F.when(F.col("template").isNotNull(), F.array(way(F.col("template"), _need(F.col("fixed"), min_docs)))).otherwise(F.array_compact(F.array(F.lit(None).cast("struct<template:bigint,need:int>"))))
     found = lines.join(known, "mask_key", "left").select("doc_id", "text_key", "size", "line_key", "w", F.explode(F.concat("own", leaf)).alias("x")).select("doc_id", "text_key", "size", "line_key", "w", "x.template", "x.need")

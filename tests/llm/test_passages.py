@@ -58,3 +58,18 @@ def test_variable_at_every_size(spark):
     texts = [f"{own(k, 1)}\nthis fine page was sent by u{name(k * 7 % 40)} on a sunny day to v{name(k // 40)} as asked" for k in range(600)]
     got = dropped(spark, texts)
     assert sum(n for n, _ in got.values()) == 599
+
+
+def test_few_fixed_fields(spark):
+    names = ["alice", "bob", "carol", "dave", "erin"]
+    log = lambda k: f"Error 2026-01-0{k + 1} 10:00:0{k} from 10.0.0.{k} user {k * 3} code 40{k}"
+    for line in (log, lambda k: f"posted by {names[k]} on Monday", lambda k: f"they all saw how {names[k]} left"):
+        got = dropped(spark, [f"{own(k)}\n{line(k)}" for k in range(5)])
+        assert [got[k][0] for k in range(5)] == [0, 1, 1, 1, 1]
+
+
+def test_prose_and_numbers_stay(spark):
+    words = ["pear", "plum", "fig", "kiwi", "lime", "date", "sloe", "okra", "leek", "kale"]
+    prose = lambda k: "it is the " + " ".join(words[(k * j + j) % 10] + chr(97 + (k + j) % 26) for j in range(1, 8))
+    got = dropped(spark, [f"{own(k)}\n{prose(k)}\n{k} {k * 3} x {k + 5} {k * k} {k * 7}" for k in range(12)])
+    assert not any(n for n, _ in got.values())
