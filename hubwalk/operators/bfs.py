@@ -1,12 +1,18 @@
 """Level-synchronous breadth-first search with edges placed by source, by target, or by the degree of their source.
 
-Light edges lie partitioned by source, heavy ones by target.  In a level the frontier meets the light edges, whose targets
-are then shuffled to their owners (forwards), while the heavy part of the frontier is broadcast and meets the heavy edges
-where their targets live.  Both streams are folded to the smallest parent of each new vertex on the map side and settled by
-one anti join.  What a level finds is written to the shared folder; a lost executor repeats one level at most.
+Light edges lie partitioned by source, heavy ones by target.  In a level the light frontier meets the light edges, whose targets
+are then shuffled to their owners (forwards), while the heavy part of the frontier goes to every target partition and meets the
+heavy edges where their targets live: broadcast if its counted size allows that, else as one shuffled copy for each partition.  In
+neither case do edges move.  Both streams are folded to the smallest parent of each new vertex on the map side and settled by
+one anti join.  What a level finds is written to the shared folder with its number of heavy and light vertices, so that
+a level without one kind leaves that kind's edges alone; a lost executor repeats one level at most.
 
 Search by source and by target are the same with one of the two edge sets empty.  The parent of a vertex is its smallest neighbour on
-the level before, so all methods, node counts and partitionings give the same tree; ``parent_rule="any"`` keeps the first."""
+the level before, so all methods, node counts and partitionings give the same tree; ``parent_rule="any"`` keeps the first.
+
+If every edge has its reverse, neighbours lie one level apart at most and only the last two levels can hold a vertex that was found
+before.  Whether that holds is counted unless the caller says so; without it all levels are looked at, so that any list of
+edges ends with the right tree."""
 
 from __future__ import annotations
 
@@ -15,11 +21,12 @@ from collections import deque
 from dataclasses import dataclass
 
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import check_args
-from ..store import BROADCAST_ROWS, saved, small
+from ..sources.files import load_layout, save_layout
+from ..store import BROADCAST_ROWS, saved, saved_counts, small
 from .degrees import degrees, heavy_vertices
 from .placement import flag_heavy
 
@@ -29,13 +36,16 @@ METHODS = ("src", "tgt", "hybrid")
 
 @dataclass
 class Placed:
-    """Edges ready to be searched: ``light`` by source, ``heavy`` by target, and the heavy vertices."""
+    """Edges ready to be searched: ``light`` (src, tgt) by source, ``heavy`` (p, src, tgt) by target, and the heavy vertices.
+
+    Without ``hubs`` all sources are of the one kind that there is."""
 
     light: DataFrame | None
     heavy: DataFrame | None
     hubs: DataFrame | None
     n_hubs: int
-    directed: bool = False
+    symmetric: bool
+    parts: int
 
     def release(self) -> None:
         for x in (self.light, self.heavy):
@@ -43,58 +53,110 @@ class Placed:
                 x.unpersist()
 
 
-def build(edges: DataFrame, method: str = "hybrid", n: int = 8, sigma: float = 64, directed: bool = False, deg: DataFrame | None = None) -> Placed:
-    """Partition and index phase: splits and distributes the edges once."""
+def is_symmetric(edges: DataFrame) -> bool:
+    """Whether every edge has its reverse as often as itself, by order-free sums of hashes: one pass, no shuffle."""
+    there, back = F.xxhash64("src", "tgt"), F.xxhash64("tgt", "src")
+    total = lambda h: F.sum(h.cast("decimal(38,0)"))
+    mixed = lambda h: F.sum(F.xxhash64(h, F.lit(1)).cast("decimal(38,0)"))
+    row = edges.agg((total(there) == total(back)).alias("a"), (mixed(there) == mixed(back)).alias("b")).first()
+    return row["a"] is None or (row["a"] and row["b"])
+
+
+def target_part(tgt: Column, parts: int) -> Column:
+    return F.pmod(F.hash(tgt), F.lit(parts)).cast("int")
+
+
+def build(edges: DataFrame, method: str = "hybrid", n: int = 8, sigma: float = 64, symmetric: bool | None = None, deg: DataFrame | None = None, layout: str | None = None) -> Placed:
+    """Partition and index phase: splits and distributes the edges once.
+
+    They are kept in the executors' memory and disk or, with a ``layout`` name, in bucketed tables, which outlive executors."""
     check_args(n, sigma)
     if method not in METHODS:
         raise ValueError(f"unknown method {method}")
-    edges = edges.select("src", "tgt")
+    spark, edges = edges.sparkSession, edges.select("src", "tgt")
+    symmetric = is_symmetric(edges) if symmetric is None else symmetric
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     sigma = {"src": math.inf, "tgt": 0}.get(method, sigma)
-    laid = lambda x, key: x.repartition(key).sortWithinPartitions("src").persist(StorageLevel.MEMORY_AND_DISK)
+    hubs, n_hubs, light, heavy = None, 0, None, None
     if math.isinf(sigma):
-        return Placed(laid(edges, "src"), None, None, 0, directed)
-    if sigma == 0:
-        return Placed(None, laid(edges, "tgt"), None, 0, directed)
-    deg = degrees(edges) if deg is None else deg
-    hubs, n_hubs = saved(heavy_vertices(deg, sigma).select("v"), "hubs")
-    flagged = edges.join(small(hubs, n_hubs), F.col("src") == F.col("v"), "left")
-    return Placed(laid(flagged.filter("v IS NULL").select("src", "tgt"), "src"), laid(flagged.filter("v IS NOT NULL").select("src", "tgt"), "tgt"), hubs, n_hubs, directed)
-
-
-def expand(edges: DataFrame, frontier: DataFrame, rows: int) -> DataFrame:
-    """(run, v, parent) one step along ``edges``; a frontier of checked size is broadcast, so the edges stay where they are."""
-    front = frontier.select("run", F.col("v").alias("src"))
-    return edges.join(small(front, rows), "src").select("run", F.col("tgt").alias("v"), F.col("src").alias("parent"))
+        light = edges
+    elif sigma == 0:
+        heavy = edges
+    else:
+        deg = degrees(edges) if deg is None else deg
+        hubs, n_hubs = saved(heavy_vertices(deg, sigma).select("v"), "hubs")
+        hub = small(hubs.withColumnRenamed("v", "src"), n_hubs)
+        light, heavy = edges.join(hub, "src", "left_anti"), edges.join(hub, "src", "left_semi")
+    if heavy is not None:
+        heavy = heavy.select(target_part(F.col("tgt"), parts).alias("p"), "src", "tgt")
+    if layout:
+        save_layout(light, heavy, layout, parts)
+        light, heavy = load_layout(spark, layout, light is not None, heavy is not None)
+        return Placed(light, heavy, hubs, n_hubs, symmetric, parts)
+    keep = lambda x: x.sortWithinPartitions("src").persist(StorageLevel.MEMORY_AND_DISK)
+    light = None if light is None else keep(light.repartition(parts, "src"))
+    heavy = None if heavy is None else keep(heavy.repartitionById(parts, F.col("p")))
+    return Placed(light, heavy, hubs, n_hubs, symmetric, parts)
+
+
+def expand_light(light: DataFrame, front: DataFrame, rows: int) -> DataFrame:
+    """(run, v, parent) one step along edges that lie by source; a frontier too large to broadcast is shuffled to them."""
+    near = small(front.select("run", F.col("v").alias("src")), rows)
+    return light.join(near, "src").select("run", F.col("tgt").alias("v"), F.col("src").alias("parent"))
+
+
+def expand_heavy(heavy: DataFrame, front: DataFrame, rows: int, parts: int, best) -> DataFrame:
+    """(run, v, parent) one step along edges that lie by target, folded where they lie; beyond ``BROADCAST_ROWS`` every target
+    partition gets its copy of the frontier by shuffle."""
+    near = front.select("run", F.col("v").alias("src"))
+    if rows <= BROADCAST_ROWS:
+        met = heavy.join(F.broadcast(near), "src")
+    else:
+        copies = near.withColumn("p", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+        met = heavy.join(copies.repartitionById(parts, F.col("p")), ["p", "src"])
+    return met.groupBy("p", "run", F.col("tgt").alias("v")).agg(best("src").alias("parent")).select("run", "v", "parent")
 
 
 def search(placed: Placed, roots: DataFrame, max_level: int | None = None, parent_rule: str = "min") -> DataFrame:
     """Tree (run, v, parent, level) from roots (run, v); ends when no run has a frontier left."""
-    spark = roots.sparkSession
-    tree, rows = saved(roots.dropDuplicates(["run"]).select(F.col("run").cast("int").alias("run"), F.col("v").cast("bigint").alias("v"), F.col("v").cast("bigint").alias("parent"), F.lit(0).alias("level")), "level")
-    levels, level = [tree], 0
-    best = F.min("parent") if parent_rule == "min" else F.first("parent")
-    while rows and (max_level is None or level < max_level):
-        front, found = levels[-1], []
-        if placed.light is not None:
-            found.append(expand(placed.light, front, rows))
-        if placed.heavy is not None:
-            part = front if placed.hubs is None else front.join(small(placed.hubs, placed.n_hubs), "v", "left_semi")
-            found.append(expand(placed.heavy, part, rows if placed.hubs is None else min(rows, placed.n_hubs)))
+    best = {"min": F.min, "any": F.first}[parent_rule]
+    only_heavy = placed.light is None
+
+    def settle(rows: DataFrame) -> tuple[DataFrame, int, int]:
+        """Written rows with their kind, and how many there are of either: a heavy vertex has edges among the heavy ones only."""
+        if placed.hubs is None:
+            rows = rows.withColumn("heavy", F.lit(only_heavy))
+        else:
+            hub = small(placed.hubs.select(F.col("v").alias("__v")), placed.n_hubs)
+            rows = rows.join(hub, F.col("v") == F.col("__v"), "left").withColumn("heavy", F.col("__v").isNotNull()).drop("__v")
+        out, seen = saved_counts(rows, "level", light=F.count_if(~F.col("heavy")), heavy=F.count_if(F.col("heavy")))
+        return out, seen["light"], seen["heavy"]
+
+    first = roots.dropDuplicates(["run"]).select(F.col("run").cast("int").alias("run"), F.col("v").cast("bigint").alias("v"))
+    front, n_light, n_heavy = settle(first.select("run", "v", F.col("v").alias("parent"), F.lit(0).alias("level")))
+    levels, level = [front], 0
+    while n_light + n_heavy and (max_level is None or level < max_level):
+        found = []
+        if placed.light is not None and n_light:
+            found.append(expand_light(placed.light, front.filter("NOT heavy"), n_light))
+        if placed.heavy is not None and n_heavy:
+            found.append(expand_heavy(placed.heavy, front.filter("heavy"), n_heavy, placed.parts, best))
         step = found[0] if len(found) == 1 else found[0].unionByName(found[1])
-        step = step.groupBy("run", "v").agg(best.alias("parent"))
-        # undirected neighbours lie one level apart at most, so only two levels can hold a vertex that was found before
-        seen = levels if placed.directed else levels[-2:]
+        if len(found) > 1 or n_light:  # what heavy edges alone gave is folded already
+            step = step.groupBy("run", "v").agg(best("parent").alias("parent"))
+        seen = levels[-2:] if placed.symmetric else levels
         known = seen[0].select("run", "v")
         for x in seen[1:]:
             known = known.unionByName(x.select("run", "v"))
         level += 1
-        delta, rows = saved(step.join(known, ["run", "v"], "left_anti").select("run", "v", "parent", F.lit(level).alias("level")), "level")
-        if rows:
-            levels.append(delta)
+        fresh = step.join(known, ["run", "v"], "left_anti")
+        front, n_light, n_heavy = settle(fresh.select("run", "v", "parent", F.lit(level).alias("level")))
+        if n_light + n_heavy:
+            levels.append(front)
     out = levels[0]
     for x in levels[1:]:
         out = out.unionByName(x)
-    return out
+    return out.select(*TREE)
 
 
 def roots_of(spark: SparkSession, roots: list[int]) -> DataFrame:
@@ -103,10 +165,10 @@ def roots_of(spark: SparkSession, roots: list[int]) -> DataFrame:
     return rows.select(F.col("id").cast("int").alias("run"), F.element_at(F.array(*[F.lit(r).cast("bigint") for r in roots]), F.col("id").cast("int") + 1).alias("v"))
 
 
-def bfs(edges: DataFrame, root: int, method: str = "hybrid", n: int = 8, sigma: float = 64, directed: bool = False, max_level: int | None = None, parent_rule: str = "min") -> DataFrame:
+def bfs(edges: DataFrame, root: int, method: str = "hybrid", n: int = 8, sigma: float = 64, symmetric: bool | None = None, max_level: int | None = None, parent_rule: str = "min", layout: str | None = None) -> DataFrame:
     """Tree (v, parent, level) of the vertices reached from ``root``, which must be an endpoint of some edge."""
     spark = edges.sparkSession
-    placed = build(edges, method, n, sigma, directed)
+    placed = build(edges, method, n, sigma, symmetric, layout=layout)
     if not edges.filter((F.col("src") == root) | (F.col("tgt") == root)).take(1):
         raise ValueError(f"no edge has the root {root}")
     out = search(placed, roots_of(spark, [root]), max_level, parent_rule)
@@ -114,9 +176,9 @@ def bfs(edges: DataFrame, root: int, method: str = "hybrid", n: int = 8, sigma:
     return out.select("v", "parent", "level")
 
 
-def bfs_many(edges: DataFrame, roots: DataFrame, method: str = "hybrid", n: int = 8, sigma: float = 64) -> DataFrame:
+def bfs_many(edges: DataFrame, roots: DataFrame, method: str = "hybrid", n: int = 8, sigma: float = 64, symmetric: bool | None = None) -> DataFrame:
     """Trees of many roots (run, v); every level's pass over the edges serves all of them."""
-    placed = build(edges, method, n, sigma)
+    placed = build(edges, method, n, sigma, symmetric)
     out = search(placed, roots)
     placed.release()
     return out
@@ -161,4 +223,4 @@ def sql_small(edges: DataFrame, root: int, most: int = 2) -> DataFrame:
     return edges.sparkSession.sql(SQL_RECURSIVE.format(root=root, edges="hubwalk_small", most=most))
 
 
-__all__ = ["BROADCAST_ROWS", "METHODS", "TREE", "Placed", "bfs", "bfs_local", "bfs_many", "build", "expand", "flag_heavy", "k_hop", "roots_of", "search", "sql_small"]
+__all__ = ["BROADCAST_ROWS", "METHODS", "TREE", "Placed", "bfs", "bfs_local", "bfs_many", "build", "expand_heavy", "expand_light", "flag_heavy", "is_symmetric", "k_hop", "roots_of", "search", "sql_small"]

@@ -29,14 +29,17 @@ def read_edges(spark: SparkSession, path: str, fmt: str = "parquet") -> DataFram
     return spark.read.schema(EDGE).format(fmt).load(path)
 
 
-def save_layout(light: DataFrame, heavy: DataFrame, name: str, buckets: int) -> None:
-    """Both edge sets as bucketed tables: light edges by source, heavy ones by target, each sorted within its bucket."""
-    light.write.mode("overwrite").bucketBy(buckets, "src").sortBy("src").saveAsTable(f"{name}_light")
-    heavy.write.mode("overwrite").bucketBy(buckets, "tgt").sortBy("src").saveAsTable(f"{name}_heavy")
+def save_layout(light: DataFrame | None, heavy: DataFrame | None, name: str, buckets: int) -> None:
+    """Edge sets as bucketed tables, each sorted by source within its bucket: light edges (src, tgt) by source, heavy ones
+    (p, src, tgt) by the part their target belongs to and their source, so that a hub's edges lie in several buckets."""
+    if light is not None:
+        light.write.mode("overwrite").bucketBy(buckets, "src").sortBy("src").saveAsTable(f"{name}_light")
+    if heavy is not None:
+        heavy.write.mode("overwrite").bucketBy(buckets, "p", "src").sortBy("src").saveAsTable(f"{name}_heavy")
 
 
-def load_layout(spark: SparkSession, name: str) -> tuple[DataFrame, DataFrame]:
-    return spark.table(f"{name}_light"), spark.table(f"{name}_heavy")
+def load_layout(spark: SparkSession, name: str, light: bool = True, heavy: bool = True) -> tuple[DataFrame | None, DataFrame | None]:
+    return spark.table(f"{name}_light") if light else None, spark.table(f"{name}_heavy") if heavy else None
 
 
 def append_levels(tree: DataFrame, path: str) -> None:

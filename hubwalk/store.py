@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 LOCAL_SHARED = "/tmp/checkpoints/hubwalk"
@@ -13,9 +13,11 @@ BROADCAST_ROWS = 200_000
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` of the session; a folder of our own only where none is set, as in tests."""
+    """``spark.checkpoint.dir`` of the session; a folder of our own only in a local session that has none, as in tests."""
     said = spark.sparkContext.getConf().get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not said:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         spark.sparkContext.setCheckpointDir(LOCAL_SHARED)
         said = LOCAL_SHARED
     return said.rstrip("/")
@@ -25,12 +27,18 @@ def fresh_path(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark)}/hubwalk-{tag}-{uuid.uuid4().hex}"
 
 
-def saved(df: DataFrame, tag: str) -> tuple[DataFrame, int]:
-    """The frame as read back from the shared folder, and its number of rows, counted while it was written."""
+def saved_counts(df: DataFrame, tag: str, **counts: Column) -> tuple[DataFrame, dict[str, int]]:
+    """The frame as read back from the shared folder, and what was counted while it was written."""
     spark, seen = df.sparkSession, Observation()
     path = fresh_path(spark, tag)
-    df.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path), seen.get["n"]
+    df.observe(seen, *[c.alias(k) for k, c in counts.items()]).write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path), seen.get
+
+
+def saved(df: DataFrame, tag: str) -> tuple[DataFrame, int]:
+    """The frame as read back from the shared folder, and its number of rows."""
+    out, seen = saved_counts(df, tag, n=F.count(F.lit(1)))
+    return out, seen["n"]
 
 
 def small(df: DataFrame, rows: int) -> DataFrame:
