@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import owner
+from .ranks import place_in, running_sum
 
 EDGE_BYTES, LIMIT_BYTES, EAGER_BYTES = 16, 4096, 12288
 
@@ -40,12 +41,16 @@ def first_flush(edges: DataFrame, tree: DataFrame, n: int, limit: int = LIMIT_BY
     per = limit // EDGE_BYTES
     ends = tree.select(F.col("v").alias("src"), "level")
     steps = edges.join(ends, "src").select("level", "src", "tgt", owner(F.col("src"), n).alias("sender"), owner(F.col("tgt"), n).alias("receiver"))
-    steps = steps.withColumn("pos", F.row_number().over(Window.partitionBy("level", "sender").orderBy("src", "tgt")))
-    fresh = steps.filter("sender <> receiver").groupBy("level", "sender", "receiver", "tgt").agg(F.min("pos").alias("pos"))
-    nth = fresh.withColumn("k", F.row_number().over(Window.partitionBy("level", "sender", "receiver").orderBy("pos"))).filter(F.col("k") == per)
-    full = nth.groupBy("level", "sender").agg(F.min("pos").alias("full"))
-    scanned = steps.groupBy("level", "sender").agg(F.max("pos").cast("bigint").alias("scanned"))
-    return scanned.join(full, ["level", "sender"], "left").select("level", "sender", F.coalesce("full", "scanned").cast("bigint").alias("first_pos"), "scanned")
+    own = ["level", "sender"]
+    lists = running_sum(steps.groupBy(*own, "src").agg(F.count(F.lit(1)).alias("n")), own, "src", F.col("n"), "base")
+    steps = place_in(steps, [*own, "src"], "tgt", "k").join(lists.select(*own, "src", "base"), [*own, "src"])
+    steps = steps.withColumn("pos", F.col("base") + F.col("k") + 1)
+    pair = [*own, "receiver"]
+    fresh = steps.filter("sender <> receiver").groupBy(*pair, "tgt").agg(F.min("pos").alias("pos"))
+    nth = place_in(fresh, pair, "pos", "before").filter(F.col("before") == per - 1)
+    full = nth.groupBy(*own).agg(F.min("pos").alias("full"))
+    scanned = steps.groupBy(*own).agg(F.count(F.lit(1)).alias("scanned"))
+    return scanned.join(full, own, "left").select(*own, F.coalesce("full", "scanned").cast("bigint").alias("first_pos"), "scanned")
 
 
 def buffer_sweep(messages: DataFrame, limits: list[int]) -> DataFrame:

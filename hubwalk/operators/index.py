@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-CHUNK = 1024
+from .placement import place_degree
+from .ranks import place_in, running_sum
+
+CHUNK, BLOCK_EDGES = 1024, 1 << 16
 
 
 def heavy_bitmap(deg: DataFrame, sigma: float) -> DataFrame:
@@ -24,35 +27,49 @@ def bit_test(bitmap: DataFrame, vertices: DataFrame) -> DataFrame:
 
 
 def csr_offsets(placed: DataFrame) -> DataFrame:
-    """(cn, v, offset, degree): where each source's targets begin in its node's edge array.
-
-    Sources are numbered within blocks of a node, so that no task sorts a whole node: block sums first, then sums within."""
+    """(cn, v, offset, degree): where each source's targets begin in its node's edge array."""
     rows = placed.groupBy("cn", F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("degree"))
-    rows = rows.withColumn("block", F.shiftright("v", 16))
-    blocks = rows.groupBy("cn", "block").agg(F.sum("degree").alias("n"))
-    before = blocks.withColumn("base", F.sum("n").over(Window.partitionBy("cn").orderBy("block")) - F.col("n")).drop("n")
-    inside = F.sum("degree").over(Window.partitionBy("cn", "block").orderBy("v")) - F.col("degree")
-    return rows.withColumn("inside", inside).join(before, ["cn", "block"]).select("cn", "v", (F.col("base") + F.col("inside")).alias("offset"), "degree")
+    return running_sum(rows, ["cn"], "v", F.col("degree"), "offset").select("cn", "v", "offset", "degree")
 
 
 def csr_edges(placed: DataFrame) -> DataFrame:
-    """(cn, pos, src, tgt): the edge array, position by position."""
-    rank = F.row_number().over(Window.partitionBy("cn", "src").orderBy("tgt")) - 1
-    return placed.select("cn", "src", "tgt", rank.alias("k")).join(csr_offsets(placed).withColumnRenamed("v", "src"), ["cn", "src"]).select("cn", (F.col("offset") + F.col("k")).alias("pos"), "src", "tgt")
+    """(cn, pos, src, tgt): the edge array, position by position; a hub's list is ranked in ranges of its targets."""
+    ranked = place_in(placed.select("cn", "src", "tgt"), ["cn", "src"], "tgt", "k")
+    rows = ranked.join(csr_offsets(placed).withColumnRenamed("v", "src"), ["cn", "src"])
+    return rows.select("cn", (F.col("offset") + F.col("k")).alias("pos"), "src", "tgt")
 
 
 def build_adjacency(placed: DataFrame, max_chunk: int = CHUNK) -> DataFrame:
     """(cn, src, chunk, targets): row form; a source of many edges has several rows of at most ``max_chunk`` targets."""
-    at = F.row_number().over(Window.partitionBy("cn", "src").orderBy("tgt")) - 1
-    return placed.select("cn", "src", "tgt", F.floor(at / max_chunk).cast("int").alias("chunk")).groupBy("cn", "src", "chunk").agg(F.array_sort(F.collect_list("tgt")).alias("targets"))
+    ranked = place_in(placed.select("cn", "src", "tgt"), ["cn", "src"], "tgt", "k").withColumn("chunk", F.floor(F.col("k") / max_chunk).cast("int"))
+    return ranked.groupBy("cn", "src", "chunk").agg(F.array_sort(F.collect_list("tgt")).alias("targets"))
 
 
-def csr_blocks(placed: DataFrame, max_chunk: int = CHUNK) -> DataFrame:
-    """(cn, block, verts, offsets, targets): arrays for ranges of sources; within a block offsets start at 0."""
-    adj = build_adjacency(placed, max_chunk).withColumn("block", F.pmod(F.xxhash64("src", "chunk"), F.lit(64)).cast("int"))
+def csr_blocks(placed: DataFrame, max_chunk: int = CHUNK, block_edges: int = BLOCK_EDGES) -> DataFrame:
+    """(cn, block, verts, offsets, targets): arrays for sets of sources; within a block offsets start at 0.
+
+    A node has a block for every ``block_edges`` of its edges, so that blocks stay about that large whatever the graph."""
+    nodes = placed.groupBy("cn").agg(F.ceil(F.count(F.lit(1)) / block_edges).alias("blocks"))  # a row per node
+    adj = build_adjacency(placed, max_chunk).join(F.broadcast(nodes), "cn")
+    adj = adj.withColumn("block", F.pmod(F.xxhash64("src", "chunk"), F.col("blocks")).cast("int"))
     rows = adj.groupBy("cn", "block").agg(F.array_sort(F.collect_list(F.struct("src", "chunk", "targets"))).alias("rows"))
     ends = F.aggregate("rows", F.array(F.lit(0).cast("bigint")), lambda a, x: F.concat(a, F.array(F.element_at(a, -1) + F.size(x["targets"]))))
-    return rows.select("cn", "block", F.transform("rows", lambda x: x["src"]).alias("verts"), ends.alias("offsets"), F.flatten(F.transform("rows", lambda x: x["targets"])).alias("targets"))
+    verts, targets = F.transform("rows", lambda x: x["src"]), F.flatten(F.transform("rows", lambda x: x["targets"]))
+    return rows.select("cn", "block", verts.alias("verts"), ends.alias("offsets"), targets.alias("targets"))
+
+
+def place_and_index(edges: DataFrame, n: int, sigma: float, path: str, deg: DataFrame | None = None) -> None:
+    """Partition and index phase as one job: every edge goes straight to its node's task, which sorts by source and writes the node's file.
+
+    Sorting and writing of a node begin as its rows arrive; no table of placed edges is written in between."""
+    placed = place_degree(edges, n, sigma, deg)
+    own = placed.repartitionById(n, F.col("cn")).sortWithinPartitions("cn", "src", "tgt")
+    own.select("src", "tgt", "heavy", "cn").write.partitionBy("cn").parquet(path)
+
+
+def load_index(spark: SparkSession, path: str) -> DataFrame:
+    """(src, tgt, heavy, cn) of :func:`place_and_index`; a filter on ``cn`` reads that node's file only, one on ``src`` few row groups of it."""
+    return spark.read.schema("src bigint, tgt bigint, heavy boolean, cn int").parquet(path)
 
 
 def csr_expand(csr: DataFrame) -> DataFrame:

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..store import saved
+
 
 def reachable(tree: DataFrame, vertices: DataFrame) -> DataFrame:
     """(v, reachable) of the asked vertices."""
@@ -27,15 +29,17 @@ def path_to(tree: DataFrame, target: int) -> DataFrame:
 
 
 def paths_to(tree: DataFrame, targets: DataFrame) -> DataFrame:
-    """(target, length, path) for many targets at once: one join per level of the tree."""
+    """(target, length, path) for many targets at once, from the deepest level up: a join with one level's rows each, written out."""
     depth = tree.agg(F.max("level")).first()[0] or 0
     step = tree.select(F.col("v").alias("__v"), F.col("parent").alias("__p"), F.col("level").alias("__l"))
-    now = targets.select(F.col("v").alias("target")).join(step, F.col("target") == F.col("__v")).select("target", F.col("__l").alias("length"), F.col("__p").alias("head"), F.array("target").alias("path"))
-    for _ in range(depth):
-        nxt = step.select("__v", "__p")
-        now = now.join(nxt, F.col("head") == F.col("__v"), "left")
-        grown = F.when(F.size("path") <= F.col("length"), F.concat(F.array("head"), "path")).otherwise(F.col("path"))
-        now = now.select("target", "length", F.coalesce("__p", "head").alias("head"), grown.alias("path"))
+    asked = targets.select(F.col("v").alias("target")).join(step, F.col("target") == F.col("__v"))
+    now = asked.select("target", F.col("__l").alias("length"), F.col("target").alias("head"), F.array("target").alias("path"))
+    for level in range(depth, 0, -1):
+        # the head of a path that is long enough stands on this level now
+        above = step.filter(F.col("__l") == level).select("__v", "__p")
+        now = now.join(above, F.col("head") == F.col("__v"), "left")
+        grown = F.when(F.col("__p").isNotNull(), F.concat(F.array("__p"), "path")).otherwise(F.col("path"))
+        now, _ = saved(now.select("target", "length", F.coalesce("__p", "head").alias("head"), grown.alias("path")), "paths")
     return now.select("target", "length", "path")
 
 

@@ -31,11 +31,18 @@ def interval_edges(rows: DataFrame, periods: DataFrame, grain: int) -> DataFrame
     return rows.join(spread, near).select("label", "src", "tgt", "at")
 
 
-def two_hop(edges: DataFrame) -> DataFrame:
-    """Different pairs (v, w) two edges apart, v not w; parallel edges are folded before the join."""
+def two_hop(edges: DataFrame, heavy: int = 1000, split: int = 32) -> DataFrame:
+    """Different pairs (v, w) two edges apart, v not w; parallel edges are folded before the join.
+
+    The first edges of a middle with ``heavy`` or more are split over ``split`` keys, each of which meets all its second edges."""
     one = edges.select("src", "tgt").distinct()
-    far = one.select(F.col("tgt").alias("m"), F.col("src").alias("v")).join(one.select(F.col("src").alias("m"), F.col("tgt").alias("w")), "m")
-    return far.filter("v <> w").select("v", "w").distinct()
+    size = one.groupBy(F.col("src").alias("m")).agg(F.count(F.lit(1)).alias("n"))
+    out = one.select(F.col("src").alias("m"), F.col("tgt").alias("w")).join(size, "m")
+    keys = F.when(F.col("n") >= heavy, F.sequence(F.lit(0), F.lit(split - 1))).otherwise(F.array(F.lit(0)))
+    second = out.select("m", "w", F.explode(keys).alias("key"))
+    into = one.select(F.col("tgt").alias("m"), F.col("src").alias("v")).join(size, "m")
+    first = into.select("m", "v", F.when(F.col("n") >= heavy, F.pmod(F.hash("v"), F.lit(split))).otherwise(0).alias("key"))
+    return first.join(second, ["m", "key"]).filter("v <> w").select("v", "w").distinct()
 
 
 def load_groups(placed: DataFrame, how: str) -> DataFrame:

@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import hashlib
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
@@ -14,6 +15,7 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 INITIATOR = (5700, 1900, 1900, 500)  # of 10000: both bits 0; target's 1; source's 1; both 1
 #: Fixed values of the scrambling: multipliers and summands.
 SCRAMBLE = ((1597, 7), (2749, 3))
+PART_EDGES, BATCH_EDGES = 1 << 20, 1 << 13
 
 
 def _scrambled(x: Column, scale: int) -> Column:
@@ -64,15 +66,16 @@ class _Rows(InputPartition):
 class _KronReader(DataSourceReader):
     def __init__(self, options: dict):
         self.scale, self.ef, self.seed = (int(options.get(k, v)) for k, v in (("scale", 10), ("ef", 10), ("seed", 42)))
-        self.parts = int(options.get("partitions", 8))
+        self.parts = int(options.get("partitions", 0)) or max(8, (self.ef << self.scale) // PART_EDGES)
 
     def partitions(self):
         total = self.ef << self.scale
         return [_Rows(total * k // self.parts, total * (k + 1) // self.parts) for k in range(self.parts)]
 
     def read(self, partition):
-        for i in range(partition.low, partition.high):
-            yield edge_at(i, self.scale, self.seed)
+        for low in range(partition.low, partition.high, BATCH_EDGES):
+            ends = [edge_at(i, self.scale, self.seed) for i in range(low, min(low + BATCH_EDGES, partition.high))]
+            yield pa.RecordBatch.from_arrays([pa.array([e[k] for e in ends], pa.int64()) for k in (0, 1)], names=["src", "tgt"])
 
 
 class KronSource(DataSource):
