@@ -16,15 +16,41 @@ from ..model import vid
 from ..store import fresh_path, saved
 
 
-def event_stream(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
-    """The events table as a stream of its files."""
+BATCHES, LATE, REPEATED = 6, 10, 7
+
+
+def replay(spark: SparkSession, sf_dir: str, batches: int = BATCHES, late: bool = False, repeats: bool = False) -> str:
+    """The events table as files in a folder, one for each batch, in order of time.
+
+    ``late``: of the first batch's events every ``LATE``-th comes with the last batch instead, long after the watermark has passed it.
+    ``repeats``: every ``REPEATED``-th event comes a second time, with the batch after its own."""
+    events = spark.read.parquet(f"{sf_dir}/events.parquet")
+    at = F.unix_micros(F.col("ts").cast("timestamp"))
+    low, high = events.agg(F.min(at), F.max(at)).first()
+    own = F.floor((at - F.lit(low)) * batches / F.lit((high or 0) - (low or 0) + 1)).cast("int")
+    rows = events.withColumn("batch", own)
+    if repeats:
+        rows = rows.unionByName(rows.filter((F.col("event_id") % REPEATED == 0) & (F.col("batch") + 1 < batches)).withColumn("batch", F.col("batch") + 1))
+    if late:
+        moved = (F.col("batch") == 0) & (F.col("event_id") % LATE == 0)
+        rows = rows.withColumn("batch", F.when(moved, batches - 1).otherwise(F.col("batch")))
+    path = fresh_path(spark, "replay")
+    for k in range(batches):  # files are taken by the time they were written
+        rows.filter(F.col("batch") == k).drop("batch").coalesce(1).write.parquet(f"{path}/part{k}")
+    return path
+
+
+def event_stream(spark: SparkSession, sf_dir: str, files: int = 1, **how) -> DataFrame:
+    """The events table as a stream of several batches; see :func:`replay`."""
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).option("pathGlobFilter", "events.parquet").option("recursiveFileLookup", "true").parquet(sf_dir)
+    source = spark.readStream.schema(schema).option("maxFilesPerTrigger", files).option("recursiveFileLookup", "true")
+    return source.parquet(replay(spark, sf_dir, **how))
 
 
-def edge_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+def edge_stream(spark: SparkSession, sf_dir: str, **how) -> DataFrame:
     """(ts, src, tgt): user - hour of each arriving event."""
-    return event_stream(spark, sf_dir).select(F.col("ts").cast("timestamp").alias("ts"), vid("user", F.col("user_id")).alias("src"), vid("hour", F.floor(F.unix_timestamp("ts") / 3600)).alias("tgt"))
+    hour = F.floor(F.unix_timestamp("ts") / 3600)
+    return event_stream(spark, sf_dir, **how).select(F.col("ts").cast("timestamp").alias("ts"), vid("user", F.col("user_id")).alias("src"), vid("hour", hour).alias("tgt"))
 
 
 def drained(stream: DataFrame, mode: str, schema_of: DataFrame | None = None) -> DataFrame:
@@ -50,14 +76,16 @@ def stream_degree(edges: DataFrame) -> DataFrame:
 
 
 def stream_windows(edges: DataFrame, kind: str, delay: str = "10 minutes") -> DataFrame:
-    """(start, v, n): edges per user in tumbling (1 hour), sliding (2 hours every hour) or session (gap 30 minutes) windows."""
+    """(start, v, n): edges per user in tumbling (1 hour), sliding (2 hours every hour) or session (gap 30 minutes) windows.
+
+    A window is put out once, when the watermark has passed its end; rows that come later than that are dropped."""
     window = {"tumbling": F.window("ts", "1 hour"), "sliding": F.window("ts", "2 hours", "1 hour"), "session": F.session_window("ts", "30 minutes")}[kind]
     grouped = edges.withWatermark("ts", delay).groupBy(window.alias("w"), F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("n"))
-    return drained(grouped.select(F.col("w.start").alias("start"), "v", "n"), "complete")
+    return drained(grouped.select(F.col("w.start").alias("start"), "v", "n"), "append")
 
 
 def stream_late(edges: DataFrame, delay: str = "10 minutes") -> DataFrame:
-    """(src, tgt, n): arriving pairs without repeats within the watermark."""
+    """(src, tgt, n): arriving pairs without repeats within the watermark and without rows that it has passed."""
     once = edges.withWatermark("ts", delay).dropDuplicates(["src", "tgt", "ts"])
     return drained(once.select("src", "tgt", "ts"), "append").groupBy("src", "tgt").agg(F.count(F.lit(1)).alias("n"))
 
@@ -101,15 +129,19 @@ def repaired(tree: DataFrame, edges: DataFrame, fresh: DataFrame) -> DataFrame:
 def stream_bfs(edges: DataFrame, root: int, start: Callable[[], DataFrame] | None = None) -> DataFrame:
     """(v, level) from a stream of undirected edges, repaired batch by batch; insertions only."""
     spark = edges.sparkSession
-    held = {"tree": spark.range(1).select(F.lit(root).cast("bigint").alias("v"), F.lit(0).alias("level")), "edges": spark.createDataFrame([], "src bigint, tgt bigint")}
+    folder = fresh_path(spark, "arrived")  # the edges so far, a folder a batch; a batch that is run again writes its folder again
+    schema = "src bigint, tgt bigint"
     if start:
-        held["edges"] = start()
+        start().select("src", "tgt").write.parquet(f"{folder}/start")
+    held = {"tree": spark.range(1).select(F.lit(root).cast("bigint").alias("v"), F.lit(0).alias("level")), "folders": [f"{folder}/start"] if start else []}
 
     def step(batch: DataFrame, k: int) -> None:
-        fresh, rows = saved(batch.select("src", "tgt"), "edges")
-        if rows:
-            held["tree"] = repaired(held["tree"], held["edges"], fresh)
-            held["edges"] = held["edges"].unionByName(fresh)
+        own = f"{folder}/batch{k}"
+        batch.select("src", "tgt").write.mode("overwrite").parquet(own)
+        known = [f for f in held["folders"] if f != own]
+        edges = spark.read.schema(schema).parquet(*known) if known else spark.createDataFrame([], schema)
+        held["tree"] = repaired(held["tree"], edges, spark.read.schema(schema).parquet(own))
+        held["folders"] = [*known, own]
 
     path = fresh_path(spark, "stream")
     query = edges.writeStream.option("checkpointLocation", path).foreachBatch(step).trigger(availableNow=True).start()
