@@ -52,7 +52,7 @@ class Run:
         self.edges, _ = saved(edges_of(spark, d, graph, directed), "edges")
         self.deg, self.n_vertices = saved(degrees.degrees(self.edges), "degrees")
         self.root = degrees.hub_root(self.deg)
-        self.tree = search.bfs(self.edges, self.root, method, n, sigma, directed)
+        self.tree = search.bfs(self.edges, self.root, method, n, sigma, symmetric=not directed)
 
     def messages(self, n: int = N, sigma: float = SIGMA) -> DataFrame:
         return meter.meter_messages(self.edges, self.tree, self.deg, n, sigma)
@@ -154,8 +154,8 @@ def _special(s: SparkSession, d: str) -> DataFrame:
     run = Run(s, d, "supply")
     out = None
     for name, sigma, method in (("none_heavy", 1 << 40, "src"), ("all_heavy", 1, "tgt")):
-        a = search.bfs(run.edges, run.root, "hybrid", N, sigma)
-        b = search.bfs(run.edges, run.root, method, N)
+        a = search.bfs(run.edges, run.root, "hybrid", N, sigma, True)
+        b = search.bfs(run.edges, run.root, method, N, symmetric=True)
         same = a.exceptAll(b).union(b.exceptAll(a)).agg(F.count(F.lit(1)).alias("tree_diff"))
         m = meter.totals(run.messages(N, sigma))
         row = m.crossJoin(F.broadcast(same)).withColumn("case", F.lit(name))  # one row each
@@ -173,7 +173,7 @@ add("sample_roots", "run int, v bigint", lambda s, d: degrees.sample_roots(degre
 def _many(s: SparkSession, d: str, g: str = "supply", k: int = 16) -> tuple[DataFrame, DataFrame, DataFrame]:
     edges, _ = saved(edges_of(s, d, g), "edges")
     deg, _ = saved(degrees.degrees(edges), "degrees")
-    return edges, deg, search.bfs_many(edges, degrees.sample_roots(deg, k), n=N, sigma=SIGMA)
+    return edges, deg, search.bfs_many(edges, degrees.sample_roots(deg, k), n=N, sigma=SIGMA, symmetric=True)
 
 
 _many_sql = f"""{S.graph('supply')}, r AS MATERIALIZED ({_roots}),
@@ -194,10 +194,7 @@ def _path(s: SparkSession, d: str) -> DataFrame:
 
 
 add("shortest_path", "pos int, v bigint", _path, f"""{W} {S.tree('trade')}, w(v, level) AS (SELECT v, level FROM (SELECT v, level FROM t ORDER BY level DESC, v LIMIT 1) UNION ALL SELECT t.parent, w.level - 1 FROM w JOIN t USING (v) WHERE w.level > 0) SELECT level AS pos, v FROM w""")
-add("path_lengths", "target bigint, length int, path string", lambda s, d: (lambda r: paths.paths_to(r.tree, r.tree.filter("level >= 4").select("v")).withColumn("path", F.array_join("path", " ")))(Run(s, d, "commerce")),
-    f"""{W} {S.tree('commerce')}, w(target, v, level, path) AS (SELECT v, v, level, v::VARCHAR FROM t WHERE level >= 4 UNION ALL SELECT w.target, t.parent, w.level - 1, t.parent || ' ' || w.path FROM w JOIN t USING (v) WHERE w.level > 0)
-    SELECT w.target, t.level AS length, w.path FROM w JOIN t ON t.v = w.target WHERE w.level = 0""")
-add("path_lengths_all", "target bigint, length int, path string", lambda s, d: (lambda r: paths.paths_to(r.tree, r.tree.select("v")).withColumn("path", F.array_join("path", " ")))(Run(s, d, "commerce")),
+add("path_lengths", "target bigint, length int, path string", lambda s, d: (lambda r: paths.paths_to(r.tree, r.tree.select("v")).withColumn("path", F.array_join("path", " ")))(Run(s, d, "commerce")),
     f"""{W} {S.tree('commerce')}, w(target, v, level, path) AS (SELECT v, v, level, v::VARCHAR FROM t UNION ALL SELECT w.target, t.parent, w.level - 1, t.parent || ' ' || w.path FROM w JOIN t USING (v) WHERE w.level > 0)
     SELECT w.target, t.level AS length, w.path FROM w JOIN t ON t.v = w.target WHERE w.level = 0""")
 for _k in (1, 2, 3):
@@ -257,8 +254,8 @@ add("median_messages", "median_messages double", _median_messages, f"""{W} {_man
   g AS (SELECT run, count(*) * {N - 1} AS bc FROM l JOIN d USING (v) WHERE d >= {SIGMA} GROUP BY run) SELECT median(coalesce(fwd, 0) + coalesce(bc, 0)) AS median_messages FROM r LEFT JOIN f USING (run) LEFT JOIN g USING (run)""")
 
 # --- tuning ------------------------------------------------------------------------------------
-def _sweep_sql(g: str, n: int, sigmas: list[int]) -> str:
-    return f"""{W} {S.tree(g)}, {S.messages(n, 1 << 62)}, x AS (SELECT unnest({sigmas})::BIGINT AS sigma), a AS (SELECT sigma, count(*) AS fwd_raw, count(DISTINCT (level, sender, tgt)) AS fwd_dedup FROM st, x WHERE sender <> receiver AND d < sigma GROUP BY sigma),
+def _sweep_sql(g: str, n: int, sigmas: list[int], rows: str | None = None) -> str:
+    return f"""{W} {S.tree(g, rows=rows)}, {S.messages(n, 1 << 62)}, x AS (SELECT unnest({sigmas})::BIGINT AS sigma), a AS (SELECT sigma, count(*) AS fwd_raw, count(DISTINCT (level, sender, tgt)) AS fwd_dedup FROM st, x WHERE sender <> receiver AND d < sigma GROUP BY sigma),
     c AS (SELECT sigma, count(*) FILTER (d >= sigma) * {n - 1} AS bc, sum(CASE WHEN d >= sigma THEN {n} ELSE 1 END + d) AS work FROM t JOIN d USING (v), x GROUP BY sigma)
     SELECT sigma, coalesce(fwd_raw, 0)::BIGINT AS fwd_raw, coalesce(fwd_dedup, 0)::BIGINT AS fwd_dedup, bc::BIGINT AS bc, work::BIGINT AS work FROM c LEFT JOIN a USING (sigma)"""
 
@@ -270,12 +267,12 @@ for _g in ("supply", "commerce", "kron10"):
 _TUNE = "sigma bigint, messages bigint, work bigint, score double, tried boolean, chosen boolean"
 
 
-def _tune_sql(g: str, n: int, extra: str = "") -> str:
+def _tune_sql(g: str, n: int, extra: str = "", rows: str | None = None) -> str:
     return f"""SELECT sigma, messages, work, score, tried, sigma = first_value(sigma) OVER (ORDER BY NOT tried, score, sigma) AS chosen{extra} FROM (
       SELECT *, coalesce(max(CASE WHEN step - best_at >= {tune.PATIENCE} THEN 1 ELSE 0 END) OVER (ORDER BY sigma ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) = 0 AS tried FROM (
         SELECT *, max(CASE WHEN score = best THEN step END) OVER (ORDER BY sigma) AS best_at FROM (
           SELECT *, row_number() OVER (ORDER BY sigma) AS step, min(score) OVER (ORDER BY sigma) AS best FROM (
-            SELECT sigma, fwd_dedup + bc AS messages, work, round(fwd_dedup + bc + {tune.LAMBDA} * work, 4) AS score FROM ({_sweep_sql(g, n, tune.candidates(n))})))))"""
+            SELECT sigma, fwd_dedup + bc AS messages, work, round(fwd_dedup + bc + {tune.LAMBDA} * work, 4) AS score FROM ({_sweep_sql(g, n, tune.candidates(n), rows)})))))"""
 
 
 def _traced(s: SparkSession, d: str, g: str, ns: tuple[int, ...]) -> DataFrame:
@@ -355,7 +352,7 @@ def worked_example(spark: SparkSession) -> DataFrame:
 
 def _fig(s: SparkSession, sigma: float) -> DataFrame:
     e = worked_example(s)
-    return meter.trace(e, search.bfs(e, 0, "hybrid", 2, sigma, directed=True), degrees.degrees(e), 2, sigma)
+    return meter.trace(e, search.bfs(e, 0, "hybrid", 2, sigma, symmetric=False), degrees.degrees(e), 2, sigma)
 
 
 def _fig_sql(sigma: int) -> str:

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..functions import udfs
 from ..model import SPAN, swap, vid
 from ..operators import bfs as search
-from ..operators import degrees, index, placement
+from ..operators import degrees, index, placement, ranks
 from ..operators import relational as R
 from ..sources import files
 from ..sources.graphs import read_table
@@ -25,7 +25,7 @@ _deg = lambda s, d, g="commerce": degrees.degrees(edges_of(s, d, g))  # noqa: E7
 K = SPAN
 
 # --- sources, sinks, projections, filters ------------------------------------------------------
-add("scan_edges", _E, lambda s, d: listed(s, d, "supply"), _U)
+add("scan_edges", _E, lambda s, d: read_table(s, d, "lineitem").filter("l_quantity >= 25 AND l_returnflag <> 'R'").select(vid("part", F.col("l_partkey")).alias("src"), vid("supplier", F.col("l_suppkey")).alias("tgt")), f"SELECT {4 * K} + l_partkey AS src, {5 * K} + l_suppkey AS tgt FROM lineitem WHERE l_quantity >= 25 AND l_returnflag <> 'R'")
 
 
 def _round_trip(fmt: str):
@@ -43,9 +43,9 @@ for _f in files.FORMATS:
 
 def _layout(s: SparkSession, d: str) -> DataFrame:
     placed = placement.place_degree(edges_of(s, d, "supply"), N, SIGMA)
-    files.save_layout(placed.filter("NOT heavy").select("src", "tgt"), placed.filter("heavy").select("src", "tgt"), "hubwalk_layout", 4)
+    files.save_layout(placed.filter("NOT heavy").select("src", "tgt"), placed.filter("heavy").select(F.col("cn").alias("p"), "src", "tgt"), "hubwalk_layout", 4)
     light, heavy = files.load_layout(s, "hubwalk_layout")
-    return light.withColumn("heavy", F.lit(False)).unionByName(heavy.withColumn("heavy", F.lit(True))).groupBy("heavy").agg(F.count(F.lit(1)).alias("m"), F.min("src").alias("low"))
+    return light.withColumn("heavy", F.lit(False)).unionByName(heavy.select("src", "tgt").withColumn("heavy", F.lit(True))).groupBy("heavy").agg(F.count(F.lit(1)).alias("m"), F.min("src").alias("low"))
 
 
 add("layout_roundtrip", "heavy boolean, m bigint, low bigint", _layout, f"WITH {S.graph('supply')}, {S.placed(N, SIGMA)} SELECT heavy, count(*) AS m, min(src) AS low FROM p GROUP BY heavy")
@@ -95,20 +95,13 @@ add("range_degree_bucket", "label string, n bigint", lambda s, d: _deg(s, d).joi
 
 
 def _asof(s: SparkSession, d: str) -> DataFrame:
-    e = read_table(s, d, "events").select("user_id", "ts", "event_type", "value", "event_id")
-    asks = e.filter("event_id % 7 = 0").select("user_id", "ts")
-    return R.asof(asks, e.filter("event_id % 3 = 1").select("user_id", "ts", "value"), "ts", ["user_id"], "value").select("user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("micros"), "value")
-
-
-add("asof_event", "user_id bigint, micros bigint, value double", _asof, "SELECT a.user_id, epoch_us(a.ts) AS micros, b.value FROM (SELECT * FROM events WHERE event_id % 7 = 0) a ASOF LEFT JOIN (SELECT * FROM events WHERE event_id % 3 = 1) b ON a.user_id = b.user_id AND a.ts >= b.ts")
-
-
-def _asof_all(s: SparkSession, d: str) -> DataFrame:
+    """Every event with the value of the same user's event before it."""
     e = read_table(s, d, "events").select("user_id", "ts", "value")
-    return R.asof(e.select("user_id", "ts"), e, "ts", ["user_id"], "value", strict=True).select("user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("micros"), "value")
+    asked = R.asof(e.select("user_id", "ts"), e, "ts", ["user_id"], "value", strict=True)
+    return asked.select("user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("micros"), "value")
 
 
-add("asof_event_all", "user_id bigint, micros bigint, value double", _asof_all, "SELECT a.user_id, epoch_us(a.ts) AS micros, b.value FROM events a ASOF LEFT JOIN events b ON a.user_id = b.user_id AND a.ts > b.ts")
+add("asof_event", "user_id bigint, micros bigint, value double", _asof, "SELECT a.user_id, epoch_us(a.ts) AS micros, b.value FROM events a ASOF LEFT JOIN events b ON a.user_id = b.user_id AND a.ts > b.ts")
 
 
 def _interval(s: SparkSession, d: str) -> DataFrame:
@@ -124,7 +117,15 @@ add("two_hop", "v bigint, n bigint", lambda s, d: R.two_hop(edges_of(s, d, "usag
 # --- aggregation and windows -------------------------------------------------------------------
 add("array_adjacency", "src bigint, near string", lambda s, d: edges_of(s, d, "usage").groupBy("src").agg(F.array_join(F.array_sort(F.collect_set("tgt")), " ").alias("near")), f"WITH {S.graph('usage')} SELECT src, string_agg(tgt::VARCHAR, ' ' ORDER BY tgt) AS near FROM (SELECT DISTINCT src, tgt FROM e) GROUP BY src")
 add("distinct_neighbors", "src bigint, n bigint", lambda s, d: edges_of(s, d, "supply").groupBy("src").agg(F.count_distinct("tgt").alias("n")), f"WITH {S.graph('supply')} SELECT src, count(DISTINCT tgt) AS n FROM e GROUP BY src")
-add("approx_degree", "vertices bigint, p99 bigint", lambda s, d: _deg(s, d).agg(F.approx_count_distinct("v", 0.01).alias("vertices"), F.percentile_approx("d", 0.99, 10000).alias("p99")))
+
+
+def _approx(s: SparkSession, d: str) -> DataFrame:
+    """Whether the sketches keep their bounds: vertices within 5 %, the 99th percentile exact at this accuracy."""
+    own = _deg(s, d).agg(F.approx_count_distinct("v", 0.01).alias("a"), F.count(F.lit(1)).alias("vertices"), F.percentile_approx("d", 0.99, 10000).alias("p99"))
+    return own.select("vertices", (F.abs(F.col("a") - F.col("vertices")) <= 0.05 * F.col("vertices")).alias("within"), "p99")
+
+
+add("approx_degree", "vertices bigint, within boolean, p99 bigint", _approx, _G + "SELECT count(*) AS vertices, true AS within, quantile_disc(d, 0.99) AS p99 FROM d")
 add("percentile_degree", "p50 double, p99 double", lambda s, d: _deg(s, d).agg(F.percentile("d", F.lit(0.5)).alias("p50"), F.percentile("d", F.lit(0.99)).alias("p99")), _G + "SELECT quantile_cont(d, 0.5) AS p50, quantile_cont(d, 0.99) AS p99 FROM d")
 for _h, _sql in (("gsets", "GROUPING SETS ((cn), (heavy))"), ("cube", "CUBE (cn, heavy)"), ("rollup", "ROLLUP (cn, heavy)")):
     add(f"{_h}_load", "cn int, heavy boolean, m bigint", lambda s, d, h=_h: R.load_groups(placement.place_degree(edges_of(s, d, "supply"), N, SIGMA), h), f"WITH {S.graph('supply')}, {S.placed(N, SIGMA)} SELECT cn, heavy, count(*) AS m FROM p GROUP BY {_sql}")
@@ -133,16 +134,40 @@ add("pivot_exchange", "part int, n0 bigint, n1 bigint, n2 bigint, n3 bigint", la
     f"WITH {S.graph('supply')} SELECT ('0x' || substr(md5('7|' || src || '|' || tgt), 1, 8))::BIGINT % 4 AS part, " + ", ".join(f"count(*) FILTER (src % 4 = {k}) AS n{k}" for k in range(4)) + " FROM e GROUP BY 1")
 add("having_hubs", "src bigint, m bigint", lambda s, d: edges_of(s, d, "commerce").groupBy("src").agg(F.count(F.lit(1)).alias("m")).filter("m >= 600"), _G + "SELECT src, count(*) AS m FROM e GROUP BY src HAVING count(*) >= 600")
 _kind = f"(v // {K})"
-_byk = lambda: Window.partitionBy("kind").orderBy(F.col("d").desc(), "v")
 _kinded = lambda s, d: _deg(s, d).withColumn("kind", F.shiftright("v", 40).cast("int"))
-add("rank_degree", "v bigint, rk int, dense int, pr double", lambda s, d: (lambda x: x.select("v", F.rank().over(Window.partitionBy("kind").orderBy(F.col("d").desc())).alias("rk"), F.dense_rank().over(Window.partitionBy("kind").orderBy(F.col("d").desc())).alias("dense"), F.round(F.percent_rank().over(Window.partitionBy("kind").orderBy(F.col("d").desc())), 6).alias("pr")))(_kinded(s, d)),
-    _G + f"SELECT v, rank() OVER w AS rk, dense_rank() OVER w AS dense, round(percent_rank() OVER w, 6) AS pr FROM (SELECT *, {_kind} AS kind FROM d) WINDOW w AS (PARTITION BY kind ORDER BY d DESC)")
-add("ntile_degree", "v bigint, tile int", lambda s, d: _kinded(s, d).select("v", F.ntile(10).over(_byk()).alias("tile")), _G + f"SELECT v, ntile(10) OVER (PARTITION BY {_kind} ORDER BY d DESC, v) AS tile FROM d")
+add(
+    "rank_degree", "v bigint, rk int, dense int, pr double", lambda s, d: ranks.ranks(_kinded(s, d), "kind", "d").withColumn("pr", F.round("pr", 6)),
+    _G + f"SELECT v, rank() OVER w AS rk, dense_rank() OVER w AS dense, round(percent_rank() OVER w, 6) AS pr FROM (SELECT *, {_kind} AS kind FROM d) WINDOW w AS (PARTITION BY kind ORDER BY d DESC)",
+)
+add("ntile_degree", "v bigint, tile int", lambda s, d: ranks.tiles(_kinded(s, d), "kind", "d", "v", 10), _G + f"SELECT v, ntile(10) OVER (PARTITION BY {_kind} ORDER BY d DESC, v) AS tile FROM d")
 add("topk_hubs", "v bigint, d bigint", lambda s, d: degrees.top_hubs(_deg(s, d), 20), _G + "SELECT v, d FROM d ORDER BY d DESC, v LIMIT 20")
 add("topk_per_kind", "kind int, place int, v bigint, d bigint", lambda s, d: R.ranked(_deg(s, d), 3, F.shiftright("v", 40).cast("int")), _G + f"SELECT * FROM (SELECT {_kind} AS kind, row_number() OVER (PARTITION BY {_kind} ORDER BY d DESC, v) AS place, v, d FROM d) WHERE place <= 3")
-add("lead_succession", _E, lambda s, d: listed(s, d, "succession"), S.edge_list("succession"))
-add("lag_vecring", _E, lambda s, d: listed(s, d, "vecring"), S.edge_list("vecring"))
-add("running_offsets", "v bigint, upto bigint", lambda s, d: _kinded(s, d).select("v", F.sum("d").over(Window.partitionBy("kind").orderBy("v").rowsBetween(Window.unboundedPreceding, 0)).alias("upto")), _G + f"SELECT v, sum(d) OVER (PARTITION BY {_kind} ORDER BY v ROWS UNBOUNDED PRECEDING) AS upto FROM d")
+
+
+def _lead(s: SparkSession, d: str) -> DataFrame:
+    """Seconds from an event to the same user's next one."""
+    own = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    rows = read_table(s, d, "events").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("at"), "ts")
+    return rows.select("event_id", (F.lead("at").over(own) - F.col("at")).alias("micros"))
+
+
+def _lag(s: SparkSession, d: str) -> DataFrame:
+    """Vector, the one before it of its label, and their dot product."""
+    own = Window.partitionBy("label").orderBy("vec_id")
+    rows = read_table(s, d, "embeddings").select("vec_id", "embedding", F.lag("vec_id").over(own).alias("before"), F.lag("embedding").over(own).alias("other")).filter("before IS NOT NULL")
+    dot = F.aggregate(F.zip_with("embedding", "other", lambda a, b: a.cast("double") * b.cast("double")), F.lit(0.0), lambda a, x: a + x)
+    return rows.select("vec_id", "before", F.round(dot, 4).alias("dot"))
+
+
+add("lead_gap", "event_id bigint, micros bigint", _lead, "SELECT event_id, epoch_us(lead(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)) - epoch_us(ts) AS micros FROM events")
+add(
+    "lag_dot", "vec_id bigint, before bigint, dot double", _lag,
+    "SELECT vec_id, before, round(list_dot_product(embedding::DOUBLE[], other::DOUBLE[]), 4) AS dot FROM (SELECT vec_id, embedding, lag(vec_id) OVER w AS before, lag(embedding) OVER w AS other FROM embeddings WINDOW w AS (PARTITION BY label ORDER BY vec_id)) WHERE before IS NOT NULL",
+)
+add(
+    "running_offsets", "v bigint, upto bigint", lambda s, d: ranks.running_sum(_kinded(s, d), ["kind"], "v", F.col("d"), "before").select("v", (F.col("before") + F.col("d")).alias("upto")),
+    _G + f"SELECT v, sum(d) OVER (PARTITION BY {_kind} ORDER BY v ROWS UNBOUNDED PRECEDING) AS upto FROM d",
+)
 add("range_frame_events", "event_id bigint, n bigint", lambda s, d: read_table(s, d, "events").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(F.unix_timestamp("ts")).rangeBetween(-3600, 0)).alias("n")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch(date_trunc('second', ts))::BIGINT RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM events")
 add("sorted_edges", "src bigint, tgt bigint, place bigint", lambda s, d: listed(s, d, "usage").groupBy("src", "tgt").agg(F.count(F.lit(1)).alias("place")).orderBy("src", "tgt"), f"SELECT src, tgt, count(*) AS place FROM ({S.edge_list('usage')}) GROUP BY ALL ORDER BY src, tgt")
 
@@ -159,9 +184,9 @@ def _reach(s: SparkSession, d: str, how: str) -> DataFrame:
 add("intersect_reach", "v bigint", lambda s, d: _reach(s, d, "intersect"), f"{W} {_two_sql} SELECT v FROM t WHERE level <= 1 INTERSECT SELECT v FROM t2 WHERE level <= 1")
 add("except_reach", "v bigint", lambda s, d: _reach(s, d, "except"), f"{W} {_two_sql} SELECT v FROM t WHERE level <= 1 EXCEPT ALL SELECT v FROM t2 WHERE level <= 1")
 add("except_unreached", "v bigint", lambda s, d: (lambda r: r.deg.select("v").exceptAll(r.tree.select("v")))(Run(s, d, "threads")), f"{W} {S.tree('threads')} SELECT v FROM d EXCEPT ALL SELECT v FROM t")
-add("weblinks", _E, lambda s, d: listed(s, d, "weblinks"), S.edge_list("weblinks"))
+add("weblinks", "src bigint, links bigint, targets bigint", lambda s, d: listed(s, d, "weblinks").groupBy("src").agg(F.count(F.lit(1)).alias("links"), F.count_distinct("tgt").alias("targets")), f"SELECT src, count(*) AS links, count(DISTINCT tgt) AS targets FROM ({S.edge_list('weblinks')}) GROUP BY src")
 add("string_ids", "word string, id bigint", lambda s, d: R.string_ids(read_table(s, d, "documents"), "source"), "SELECT word, row_number() OVER (ORDER BY md5(word), word) - 1 AS id FROM (SELECT DISTINCT source AS word FROM documents WHERE source IS NOT NULL)")
-add("usage_edges", _E, lambda s, d: listed(s, d, "usage"), S.edge_list("usage"))
+add("usage_edges", "src bigint, tgt bigint, m bigint", lambda s, d: listed(s, d, "usage").groupBy("src", "tgt").agg(F.count(F.lit(1)).alias("m")), f"SELECT src, tgt, count(*) AS m FROM ({S.edge_list('usage')}) GROUP BY ALL")
 add("orders_per_month_edges", "src bigint, month string, m bigint, days bigint", lambda s, d: read_table(s, d, "orders").groupBy(vid("customer", F.col("o_custkey")).alias("src"), F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM").alias("month")).agg(F.count(F.lit(1)).alias("m"), F.datediff(F.max("o_orderdate"), F.min("o_orderdate")).alias("days")),
     f"SELECT {2 * K} + o_custkey AS src, strftime(date_trunc('month', o_orderdate), '%Y-%m') AS month, count(*) AS m, max(o_orderdate)::DATE - min(o_orderdate)::DATE AS days FROM orders GROUP BY ALL")
 add("degree_log_hist", "bucket int, n bigint", lambda s, d: R.log_hist(_deg(s, d)), _G + "SELECT floor(log2(d)) AS bucket, count(*) AS n FROM d GROUP BY 1")
@@ -188,15 +213,32 @@ def _udtf(s: SparkSession, d: str) -> DataFrame:
 
 add("udtf_csr_scan", "src bigint, m bigint", _udtf, f"WITH {S.graph('supply')} SELECT src, count(*) AS m FROM e GROUP BY src")
 
-# --- streams -----------------------------------------------------------------------------------
-_ue = "(SELECT ts, " + f"{6 * K} + user_id AS src, {7 * K} + epoch(date_trunc('second', ts))::BIGINT // 3600 AS tgt FROM events)"
+# --- streams: six batches in order of time, late rows and repeats where it says so ---------------
+_B, _LATE = streams.BATCHES, streams.LATE
+_ue = f"(SELECT ts, event_id, {6 * K} + user_id AS src, {7 * K} + epoch(date_trunc('second', ts))::BIGINT // 3600 AS tgt FROM events)"
+_span = "(SELECT min(epoch_us(ts)) AS low, max(epoch_us(ts)) - min(epoch_us(ts)) + 1 AS width, max(ts) AS latest FROM events)"
+# what is on time: all but the moved events of the first batch
+_on_time = f"(SELECT * FROM {_ue}, {_span} WHERE NOT ((epoch_us(ts) - low) * {_B} // width = 0 AND event_id % {_LATE} = 0))"
+_closed = lambda end: f"{end} <= epoch_us(latest) / 1e6 - 600"
 add("stream_degree", "v bigint, d bigint", lambda s, d: streams.stream_degree(streams.edge_stream(s, d)), f"WITH {S.graph('usage')} SELECT v, d FROM d")
 _at = lambda df: df.select(F.unix_timestamp("start").alias("start"), "v", "n")
-add("stream_tumbling", "start bigint, v bigint, n bigint", lambda s, d: _at(streams.stream_windows(streams.edge_stream(s, d), "tumbling")), f"SELECT epoch(ts)::BIGINT // 3600 * 3600 AS start, src AS v, count(*) AS n FROM (SELECT date_trunc('second', ts) AS ts, src FROM {_ue}) GROUP BY ALL")
-add("stream_sliding", "start bigint, v bigint, n bigint", lambda s, d: _at(streams.stream_windows(streams.edge_stream(s, d), "sliding")), f"SELECT epoch(ts)::BIGINT // 3600 * 3600 - 3600 * k AS start, src AS v, count(*) AS n FROM (SELECT date_trunc('second', ts) AS ts, src FROM {_ue}), range(2) r(k) GROUP BY ALL")
-add("stream_session", "start bigint, v bigint, n bigint", lambda s, d: _at(streams.stream_windows(streams.edge_stream(s, d), "session")),
-    f"SELECT epoch(date_trunc('second', min(ts)))::BIGINT AS start, src AS v, count(*) AS n FROM (SELECT src, ts, sum(fresh) OVER (PARTITION BY src ORDER BY ts) AS k FROM (SELECT src, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY src ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM {_ue})) GROUP BY src, k")
-add("stream_late", "src bigint, tgt bigint, n bigint", lambda s, d: streams.stream_late(streams.edge_stream(s, d)), f"SELECT src, tgt, count(DISTINCT ts) AS n FROM {_ue} GROUP BY ALL")
+_windowed = lambda kind: lambda s, d: _at(streams.stream_windows(streams.edge_stream(s, d, late=True), kind))
+_hour = "epoch(date_trunc('second', ts))::BIGINT // 3600 * 3600"
+add("stream_tumbling", "start bigint, v bigint, n bigint", _windowed("tumbling"), f"SELECT {_hour} AS start, src AS v, count(*) AS n FROM {_on_time} WHERE {_closed(f'{_hour} + 3600')} GROUP BY ALL")
+add(
+    "stream_sliding", "start bigint, v bigint, n bigint", _windowed("sliding"),
+    f"SELECT {_hour} - 3600 * k AS start, src AS v, count(*) AS n FROM {_on_time}, range(2) r(k) WHERE {_closed(f'{_hour} - 3600 * k + 7200')} GROUP BY ALL",
+)
+add(
+    "stream_session", "start bigint, v bigint, n bigint", _windowed("session"),
+    f"""SELECT epoch(date_trunc('second', min(ts)))::BIGINT AS start, src AS v, count(*) AS n FROM (SELECT src, ts, latest, sum(fresh) OVER (PARTITION BY src ORDER BY ts) AS k FROM (
+      SELECT src, ts, latest, CASE WHEN ts - lag(ts) OVER (PARTITION BY src ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM {_on_time}))
+      GROUP BY src, k HAVING {_closed('epoch_us(max(ts)) / 1e6 + 1800').replace('latest', 'any_value(latest)')}""",
+)
+add(
+    "stream_late", "src bigint, tgt bigint, n bigint", lambda s, d: streams.stream_late(streams.edge_stream(s, d, late=True, repeats=True)),
+    f"SELECT src, tgt, count(DISTINCT ts) AS n FROM {_on_time} GROUP BY ALL",
+)
 add("stream_heavy", "src bigint, heavy boolean, m bigint", lambda s, d: streams.stream_heavy(streams.edge_stream(s, d), degrees.heavy_vertices(_deg(s, d, "usage"), SIGMA)).groupBy("src", "heavy").agg(F.count(F.lit(1)).alias("m")), f"WITH {S.graph('usage')} SELECT u.src, d.d >= {SIGMA} AS heavy, count(*) AS m FROM u JOIN d ON d.v = u.src GROUP BY ALL")
 add("stream_promote", "v bigint", lambda s, d: streams.stream_promote(streams.edge_stream(s, d), SIGMA), f"WITH {S.graph('usage')} SELECT v FROM d WHERE d >= {SIGMA}")
 
@@ -259,27 +301,4 @@ def _sizes(s: SparkSession, d: str) -> DataFrame:
     return out
 
 
-def _timed(s: SparkSession, d: str) -> DataFrame:
-    """Construction and search times of the three methods on this machine."""
-    import time
-
-    edges, _ = saved(edges_of(s, d, "supply"), "edges")
-    root, out = degrees.hub_root(degrees.degrees(edges)), None
-    for method in search.METHODS:
-        t0 = time.perf_counter()
-        placed = search.build(edges, method, N, SIGMA)
-        for part in (placed.light, placed.heavy):
-            if part is not None:
-                part.count()
-        t1 = time.perf_counter()
-        reached = search.search(placed, search.roots_of(s, [root])).count()
-        t2 = time.perf_counter()
-        placed.release()
-        row = s.range(1).select(F.lit(method).alias("method"), F.lit(reached).alias("reached"), F.lit(t1 - t0).alias("build_s"), F.lit(t2 - t1).alias("search_s"))
-        out = row if out is None else out.unionByName(row)
-    m = edges.count() / 2
-    return out.withColumn("teps", F.lit(m) / F.col("search_s"))
-
-
-add("timed_methods", "method string, reached bigint, build_s double, search_s double, teps double", _timed)
 add("kron_head", _E, lambda s, d: kron_edges(s, 6), S.kron(6))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -38,7 +40,7 @@ def tune_trace(edges: DataFrame, n: int, root: int | None = None, weight: float
     tried until ``patience`` steps have passed without a better one."""
     deg = degrees(edges) if deg is None else deg
     if tree is None:
-        tree = bfs(edges, hub_root(deg) if root is None else root, "hybrid", n, 64)
+        tree = bfs(edges, hub_root(deg) if root is None else root, "hybrid", n, 64)  # counts whether edges have reverses: a sample may lack them
     rows = score(sweep_messages(edges, tree, deg, n, candidates(n)), weight)
     order = Window.orderBy("sigma")  # a dozen candidates
     rows = rows.withColumn("step", F.row_number().over(order)).withColumn("best", F.min("score").over(order))
@@ -49,6 +51,17 @@ def tune_trace(edges: DataFrame, n: int, root: int | None = None, weight: float
     return rows.select("sigma", "messages", "work", "score", "tried", (F.col("sigma") == least["sigma"]).alias("chosen"))
 
 
+def climb(steps: list[int], gain: Callable[[int], float], patience: int = PATIENCE) -> list[tuple[int, float, bool]]:
+    """(sigma, gain, chosen): tries one threshold after another and stops when ``patience`` of them brought nothing better."""
+    tried: list[tuple[int, float]] = []
+    for sigma in steps:
+        tried.append((sigma, gain(sigma)))
+        best = max(range(len(tried)), key=lambda i: (tried[i][1], -i))
+        if len(tried) - 1 - best >= patience:
+            break
+    return [(sigma, g, i == best) for i, (sigma, g) in enumerate(tried)]
+
+
 def sigma_comm(n: int) -> int:
     """The threshold of least messages if nothing but messages counts."""
     return n
