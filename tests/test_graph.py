@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from hubwalk.functions import cost, topology, udfs
 from hubwalk.model import check_args, checked, normalize
-from hubwalk.operators import bfs, buffers, degrees, index, meter, paths, placement, relational, validate
+from hubwalk.operators import bfs, buffers, degrees, index, meter, paths, placement, ranks, relational, validate
 from hubwalk.plans import catalog, tune
 from hubwalk.sources import files
 from hubwalk.sources.kron import edge_at, kron_edges
@@ -45,11 +45,124 @@ def test_root_must_exist(skewed):
 
 def test_directed_and_k_hop(spark):
     e = edges(spark, [(0, 1), (1, 2), (2, 0), (2, 3), (4, 0)])
-    assert tree_of(bfs.bfs(e, 0, directed=True)) == {0: (0, 0), 1: (0, 1), 2: (1, 2), 3: (2, 3)}
+    assert tree_of(bfs.bfs(e, 0)) == {0: (0, 0), 1: (0, 1), 2: (1, 2), 3: (2, 3)}
     path = normalize(edges(spark, [(k, k + 1) for k in range(5)]))
     assert {(r["v"], r["level"]) for r in bfs.k_hop(path, 0, 2).collect()} == {(0, 0), (1, 1), (2, 2)}
 
 
+@pytest.mark.parametrize("method", bfs.METHODS)
+def test_edges_without_their_reverse(spark, method):
+    ring = edges(spark, [(0, 1), (1, 2), (2, 0)])
+    assert not bfs.is_symmetric(ring) and tree_of(bfs.bfs(ring, 0, method, 4, 1)) == {0: (0, 0), 1: (0, 1), 2: (1, 2)}
+    whole = normalize(edges(spark, [(k, k * k % 41) for k in range(1, 120)] + [(k, k + 1) for k in range(60)]))
+    assert bfs.is_symmetric(whole) and bfs.is_symmetric(whole.limit(0))
+    sample = tune.tuning_graph(whole, 1, 2, "source").cache()
+    root = degrees.hub_root(degrees.degrees(sample))
+    assert not bfs.is_symmetric(sample) and tree_of(bfs.bfs(sample, root, method, 4, 3)) == bfs.bfs_local(sample, root)
+    assert not bfs.is_symmetric(edges(spark, [(1, 2), (1, 2), (2, 1), (3, 4), (4, 3), (4, 3)]))
+
+
+@pytest.mark.parametrize("method", bfs.METHODS)
+def test_frontiers_too_large_to_broadcast(skewed, spark, method, monkeypatch):
+    from hubwalk import store
+
+    monkeypatch.setattr(bfs, "BROADCAST_ROWS", 3)
+    monkeypatch.setattr(store, "BROADCAST_ROWS", 3)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        assert tree_of(bfs.bfs(skewed, 0, method, 4, 8)) == bfs.bfs_local(skewed, 0)
+        out = bfs.bfs_many(skewed, bfs.roots_of(spark, [0, 102, 30]), method, 4, 3).collect()
+        for run, root in enumerate((0, 102, 30)):
+            assert {r["v"]: (r["parent"], r["level"]) for r in out if r["run"] == run} == bfs.bfs_local(skewed, root)
+        placed = bfs.build(skewed, method, 4, 8)
+        front = spark.range(200).select(F.lit(0).alias("run"), F.col("id").alias("v"))
+        steps = [bfs.expand_light(placed.light, front, 200)] if placed.light is not None else []
+        steps += [bfs.expand_heavy(placed.heavy, front, 200, placed.parts, F.min)] if placed.heavy is not None else []
+        for step in steps:
+            step.collect()
+            plan = step._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[0]
+            scan = next(k for k, x in enumerate(plan.split("\n")) if "InMemoryTableScan" in x)
+            above = plan.split("\n")[:scan]
+            joins = [k for k, x in enumerate(above) if "Join" in x]
+            assert joins and not any("Exchange" in x for x in above[joins[-1] : scan])  # edges go into the join as they lie
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_edges_in_bucketed_tables(skewed):
+    for method in bfs.METHODS:
+        assert tree_of(bfs.bfs(skewed, 0, method, 4, 8, layout="hubwalk_test")) == bfs.bfs_local(skewed, 0)
+
+
+def test_one_job_of_placement_and_index(skewed, spark):
+    path = fresh_path(spark, "test")
+    index.place_and_index(skewed, 4, 8, path)
+    got = index.load_index(spark, path)
+    want = placement.place_degree(skewed, 4, 8).select("src", "tgt", "heavy", "cn")
+    assert got.exceptAll(want).count() == 0 and got.count() == want.count()
+    one = got.filter("cn = 2").select("src").collect()
+    assert [r["src"] for r in one] == sorted(r["src"] for r in one) and one
+    assert "PartitionFilters: [isnotnull(cn" in got.filter("cn = 2")._jdf.queryExecution().executedPlan().toString()
+
+
+def test_places_without_a_sort_of_the_group(spark):
+    rows = spark.createDataFrame([(k % 3, (k * 7919) % 500_000, k % 5) for k in range(400)], "g int, x bigint, w bigint").cache()
+    plain = sorted((r["g"], r["x"], r["w"]) for r in rows.collect())
+    got = {(r["g"], r["x"]): r["n"] for r in ranks.place_in(rows, ["g"], "x", "n").collect()}
+    upto = {(r["g"], r["x"]): r["n"] for r in ranks.running_sum(rows, ["g"], "x", F.col("w"), "n").collect()}
+    for g in range(3):
+        own = [(x, w) for a, x, w in plain if a == g]
+        assert [got[(g, x)] for x, _ in own] == list(range(len(own)))
+        assert [upto[(g, x)] for x, _ in own] == [sum(w for _, w in own[:k]) for k in range(len(own))]
+
+
+def test_blocks_follow_the_size(skewed):
+    placed = placement.place_degree(skewed, 4, 8)
+    assert index.csr_blocks(placed, 16).count() == 4
+    small = index.csr_blocks(placed, 4, 20)
+    assert small.count() > 8 and index.csr_expand(small).exceptAll(placed.select("cn", "src", "tgt")).count() == 0
+
+
+def test_two_hop_splits_hubs(skewed):
+    whole = {tuple(r) for r in relational.two_hop(skewed).collect()}
+    assert whole == {tuple(r) for r in relational.two_hop(skewed, heavy=3, split=4).collect()} and (1, 60) in whole
+
+
+def test_climb_stops_after_the_peak():
+    gains = {8: 1.0, 16: 3.0, 32: 2.0, 64: 2.5, 128: 9.0}
+    assert tune.climb(list(gains), gains.__getitem__) == [(8, 1.0, False), (16, 3.0, True), (32, 2.0, False), (64, 2.5, False)]
+
+
+def test_measured_rows(skewed, spark):
+    from hubwalk.plans import experiments
+
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    rows = experiments.measure(skewed, degrees.degrees(skewed), [0, 102], 3, 8)
+    assert spark.conf.get("spark.sql.shuffle.partitions") == before
+    assert len(rows) == 6 and {r[4] for r in rows} == {skewed.filter("src < 500").count() // 2}
+    out = {r["method"]: r for r in experiments.medians(spark, rows).collect()}
+    assert set(out) == set(bfs.METHODS) and out["hybrid"]["speedup"] == 1.0 and all(r["teps"] > 0 for r in out.values())
+
+
+def test_shared_folder_is_asked_for(spark, monkeypatch):
+    from hubwalk import store
+
+    class Context:
+        master = "spark://somewhere"
+
+        def getConf(self):
+            return {}
+
+        def getCheckpointDir(self):
+            return None
+
+    class Session:
+        sparkContext = Context()
+
+    with pytest.raises(RuntimeError, match="checkpoint"):
+        store.shared_dir(Session())
+
+
 def test_negative_ids_and_single_loop(spark):
     e = normalize(edges(spark, [(-3, -2), (-2, 5)]))
     assert tree_of(bfs.bfs(e, -3, "hybrid", 4, 1)) == {-3: (-3, 0), -2: (-3, 1), 5: (-2, 2)}
@@ -92,7 +205,7 @@ def test_validator_finds_each_fault(skewed):
 def test_worked_example(spark):
     e = catalog.worked_example(spark)
     deg = degrees.degrees(e)
-    tree = bfs.bfs(e, 0, "hybrid", 2, 2, directed=True).cache()
+    tree = bfs.bfs(e, 0, "hybrid", 2, 2).cache()
     assert tree_of(tree) == {0: (0, 0), 1: (0, 1), 2: (0, 1), 3: (0, 1)}
     total = lambda s: tuple(meter.totals(meter.meter_messages(e, tree, deg, 2, s)).first())
     assert total(math.inf) == (5, 4, 0) and total(0) == (0, 0, 4) and total(2) == (1, 1, 2)

@@ -1,9 +1,9 @@
 import pytest
 
 import __spark_entry__ as entry
-from hubwalk.plans import catalog, relational_catalog  # noqa: F401
+from hubwalk.plans import catalog, experiments, relational_catalog  # noqa: F401
 
-NAMES = "edges_commerce norm_loops_once graph_stats_commerce place_deg csr_edges bfs_hyb_commerce bfs_src_supply bfs_tgt_trade bfs_directed_succession bfs_many messages_hyb work_per_node_hyb cost_model_commerce tune_trace_supply buffers_flex first_flush_1024 messages_by_link fig_trace_hyb kron_source asof_event cube_load stream_session stream_bfs scaling_nodes_supply".split()
+NAMES = "edges_commerce norm_loops_once graph_stats_commerce place_deg csr_edges bfs_hyb_commerce bfs_src_supply bfs_tgt_trade bfs_directed_succession bfs_many messages_hyb work_per_node_hyb cost_model_commerce tune_trace_supply buffers_flex first_flush_1024 messages_by_link fig_trace_hyb kron_source asof_event path_lengths cube_load stream_late stream_tumbling rank_degree ntile_degree running_offsets place_and_index run_counts stream_session stream_bfs scaling_nodes_supply".split()
 
 
 @pytest.mark.parametrize("name", NAMES)
@@ -12,22 +12,16 @@ def test_query_says_what_sql_says(spark, data, duck, same, name):
     assert ours == theirs and ours
 
 
-@pytest.mark.parametrize("name", ["asof_event_all", "path_lengths_all"])
-def test_whole_query_says_what_sql_says(spark, data, duck, same, name):
-    ours, theirs = same(catalog.QUERIES[name](spark, data), duck, catalog.ORACLE_SQL[name])
-    assert ours == theirs and ours
-
-
 def test_asof_takes_every_event(spark, tmp_path):
     rows = [(k, k * 7 % 5, k * 37 % 101, float(k)) for k in range(90)]
     spark.createDataFrame(rows, "event_id bigint, user_id bigint, at bigint, value double").selectExpr("event_id", "user_id", "timestamp_seconds(at) AS ts", "value").write.parquet(f"{tmp_path}/events.parquet")
-    got = sorted(((r["user_id"], r["micros"], r["value"]) for r in catalog.QUERIES["asof_event_all"](spark, str(tmp_path)).collect()), key=str)
+    got = sorted(((r["user_id"], r["micros"], r["value"]) for r in catalog.QUERIES["asof_event"](spark, str(tmp_path)).collect()), key=str)
     before = lambda u, t: max(((at, v) for _, w, at, v in rows if w == u and at < t), default=(0, None))[1]
     assert got == sorted(((u, t * 1_000_000, before(u, t)) for _, u, t, _ in rows), key=str) and len(got) == 90
 
 
 def test_paths_take_every_reached_vertex(spark, data):
-    asked = {r["target"] for r in catalog.QUERIES["path_lengths_all"](spark, data).collect()}
+    asked = {r["target"] for r in catalog.QUERIES["path_lengths"](spark, data).collect()}
     assert asked == {r["v"] for r in catalog.QUERIES["bfs_hyb_commerce"](spark, data).collect()}
 
 
