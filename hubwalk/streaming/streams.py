@@ -29,11 +29,12 @@ def replay(spark: SparkSession, sf_dir: str, batches: int = BATCHES, late: bool
     low, high = events.agg(F.min(at), F.max(at)).first()
     own = F.floor((at - F.lit(low)) * batches / F.lit((high or 0) - (low or 0) + 1)).cast("int")
     rows = events.withColumn("batch", own)
-    if repeats:
-        rows = rows.unionByName(rows.filter((F.col("event_id") % REPEATED == 0) & (F.col("batch") + 1 < batches)).withColumn("batch", F.col("batch") + 1))
     if late:
         moved = (F.col("batch") == 0) & (F.col("event_id") % LATE == 0)
         rows = rows.withColumn("batch", F.when(moved, batches - 1).otherwise(F.col("batch")))
+    if repeats:
+        again = rows.filter((F.col("event_id") % REPEATED == 0) & (F.col("batch") + 1 < batches))
+        rows = rows.unionByName(again.withColumn("batch", F.col("batch") + 1))
     path = fresh_path(spark, "replay")
     for k in range(batches):  # files are taken by the time they were written
         rows.filter(F.col("batch") == k).drop("batch").coalesce(1).write.parquet(f"{path}/part{k}")
