@@ -12,7 +12,10 @@ the level before, so all methods, node counts and partitionings give the same tr
 
 If every edge has its reverse, neighbours lie one level apart at most and only the last two levels can hold a vertex that was found
 before.  Whether that holds is counted unless the caller says so; without it all levels are looked at, so that any list of
-edges ends with the right tree."""
+edges ends with the right tree.
+
+``indexed`` searches over the index instead of edge rows: a source's targets are lists of bounded length, so that a level's join
+meets a row for each source, and heavy vertices are told by a bitmap in blocks instead of their ids."""
 
 from __future__ import annotations
 
@@ -28,17 +31,20 @@ from ..model import check_args
 from ..sources.files import load_layout, save_layout
 from ..store import BROADCAST_ROWS, saved, saved_counts, small
 from .degrees import degrees, heavy_vertices
+from .index import CHUNK, bit_test, build_adjacency, heavy_bitmap
 from .placement import flag_heavy
 
 TREE = ("run", "v", "parent", "level")
 METHODS = ("src", "tgt", "hybrid")
+#: Blocks of a bitmap, four kilobytes each, that may be broadcast.
+BITMAP_BLOCKS = 4096
 
 
 @dataclass
 class Placed:
     """Edges ready to be searched: ``light`` (src, tgt) by source, ``heavy`` (p, src, tgt) by target, and the heavy vertices.
 
-    Without ``hubs`` all sources are of the one kind that there is."""
+    Without ``hubs`` all sources are of the one kind that there is.  An index has ``targets``, a list, in place of tgt, and ``bits``."""
 
     light: DataFrame | None
     heavy: DataFrame | None
@@ -46,6 +52,17 @@ class Placed:
     n_hubs: int
     symmetric: bool
     parts: int
+    bits: DataFrame | None = None
+    n_bits: int = 0
+
+    def with_kind(self, rows: DataFrame) -> DataFrame:
+        """Adds ``heavy`` to rows with a column v."""
+        if self.hubs is None:
+            return rows.withColumn("heavy", F.lit(self.light is None))
+        if self.bits is not None:
+            return bit_test(F.broadcast(self.bits) if self.n_bits <= BITMAP_BLOCKS else self.bits, rows)
+        hub = small(self.hubs.select(F.col("v").alias("__v")), self.n_hubs)
+        return rows.join(hub, F.col("v") == F.col("__v"), "left").withColumn("heavy", F.col("__v").isNotNull()).drop("__v")
 
     def release(self) -> None:
         for x in (self.light, self.heavy):
@@ -66,7 +83,7 @@ def target_part(tgt: Column, parts: int) -> Column:
     return F.pmod(F.hash(tgt), F.lit(parts)).cast("int")
 
 
-def build(edges: DataFrame, method: str = "hybrid", n: int = 8, sigma: float = 64, symmetric: bool | None = None, deg: DataFrame | None = None, layout: str | None = None) -> Placed:
+def build(edges: DataFrame, method: str = "hybrid", n: int = 8, sigma: float = 64, symmetric: bool | None = None, deg: DataFrame | None = None, layout: str | None = None, indexed: bool = False) -> Placed:
     """Partition and index phase: splits and distributes the edges once.
 
     They are kept in the executors' memory and disk or, with a ``layout`` name, in bucketed tables, which outlive executors."""
@@ -89,20 +106,37 @@ def build(edges: DataFrame, method: str = "hybrid", n: int = 8, sigma: float = 6
         light, heavy = edges.join(hub, "src", "left_anti"), edges.join(hub, "src", "left_semi")
     if heavy is not None:
         heavy = heavy.select(target_part(F.col("tgt"), parts).alias("p"), "src", "tgt")
+    bits, n_bits = None, 0
+    if indexed:
+        if light is not None:
+            light = lists(light.withColumn("p", target_part(F.col("src"), parts))).drop("p")
+        if heavy is not None:
+            heavy = lists(heavy)
+        if hubs is not None:
+            bits, n_bits = saved(heavy_bitmap(hubs.withColumn("d", F.lit(1)), 1), "bits")
     if layout:
         save_layout(light, heavy, layout, parts)
         light, heavy = load_layout(spark, layout, light is not None, heavy is not None)
-        return Placed(light, heavy, hubs, n_hubs, symmetric, parts)
+        return Placed(light, heavy, hubs, n_hubs, symmetric, parts, bits, n_bits)
     keep = lambda x: x.sortWithinPartitions("src").persist(StorageLevel.MEMORY_AND_DISK)
     light = None if light is None else keep(light.repartition(parts, "src"))
     heavy = None if heavy is None else keep(heavy.repartitionById(parts, F.col("p")))
-    return Placed(light, heavy, hubs, n_hubs, symmetric, parts)
+    return Placed(light, heavy, hubs, n_hubs, symmetric, parts, bits, n_bits)
+
+
+def lists(edges: DataFrame) -> DataFrame:
+    """(p, src, targets): each source's targets within a part, in lists of ``CHUNK`` at most."""
+    return build_adjacency(edges.withColumnRenamed("p", "cn"), CHUNK).select(F.col("cn").alias("p"), "src", "targets")
+
+
+def target_of(edges: DataFrame) -> Column:
+    return F.explode("targets") if "targets" in edges.columns else F.col("tgt")
 
 
 def expand_light(light: DataFrame, front: DataFrame, rows: int) -> DataFrame:
     """(run, v, parent) one step along edges that lie by source; a frontier too large to broadcast is shuffled to them."""
     near = small(front.select("run", F.col("v").alias("src")), rows)
-    return light.join(near, "src").select("run", F.col("tgt").alias("v"), F.col("src").alias("parent"))
+    return light.join(near, "src").select("run", target_of(light).alias("v"), F.col("src").alias("parent"))
 
 
 def expand_heavy(heavy: DataFrame, front: DataFrame, rows: int, parts: int, best) -> DataFrame:
@@ -114,22 +148,17 @@ def expand_heavy(heavy: DataFrame, front: DataFrame, rows: int, parts: int, best
     else:
         copies = near.withColumn("p", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
         met = heavy.join(copies.repartitionById(parts, F.col("p")), ["p", "src"])
-    return met.groupBy("p", "run", F.col("tgt").alias("v")).agg(best("src").alias("parent")).select("run", "v", "parent")
+    met = met.select("p", "run", target_of(heavy).alias("v"), "src")
+    return met.groupBy("p", "run", "v").agg(best("src").alias("parent")).select("run", "v", "parent")
 
 
 def search(placed: Placed, roots: DataFrame, max_level: int | None = None, parent_rule: str = "min") -> DataFrame:
     """Tree (run, v, parent, level) from roots (run, v); ends when no run has a frontier left."""
     best = {"min": F.min, "any": F.first}[parent_rule]
-    only_heavy = placed.light is None
 
     def settle(rows: DataFrame) -> tuple[DataFrame, int, int]:
         """Written rows with their kind, and how many there are of either: a heavy vertex has edges among the heavy ones only."""
-        if placed.hubs is None:
-            rows = rows.withColumn("heavy", F.lit(only_heavy))
-        else:
-            hub = small(placed.hubs.select(F.col("v").alias("__v")), placed.n_hubs)
-            rows = rows.join(hub, F.col("v") == F.col("__v"), "left").withColumn("heavy", F.col("__v").isNotNull()).drop("__v")
-        out, seen = saved_counts(rows, "level", light=F.count_if(~F.col("heavy")), heavy=F.count_if(F.col("heavy")))
+        out, seen = saved_counts(placed.with_kind(rows), "level", light=F.count_if(~F.col("heavy")), heavy=F.count_if(F.col("heavy")))
         return out, seen["light"], seen["heavy"]
 
     first = roots.dropDuplicates(["run"]).select(F.col("run").cast("int").alias("run"), F.col("v").cast("bigint").alias("v"))
@@ -165,10 +194,10 @@ def roots_of(spark: SparkSession, roots: list[int]) -> DataFrame:
     return rows.select(F.col("id").cast("int").alias("run"), F.element_at(F.array(*[F.lit(r).cast("bigint") for r in roots]), F.col("id").cast("int") + 1).alias("v"))
 
 
-def bfs(edges: DataFrame, root: int, method: str = "hybrid", n: int = 8, sigma: float = 64, symmetric: bool | None = None, max_level: int | None = None, parent_rule: str = "min", layout: str | None = None) -> DataFrame:
+def bfs(edges: DataFrame, root: int, method: str = "hybrid", n: int = 8, sigma: float = 64, symmetric: bool | None = None, max_level: int | None = None, parent_rule: str = "min", layout: str | None = None, indexed: bool = False) -> DataFrame:
     """Tree (v, parent, level) of the vertices reached from ``root``, which must be an endpoint of some edge."""
     spark = edges.sparkSession
-    placed = build(edges, method, n, sigma, symmetric, layout=layout)
+    placed = build(edges, method, n, sigma, symmetric, layout=layout, indexed=indexed)
     if not edges.filter((F.col("src") == root) | (F.col("tgt") == root)).take(1):
         raise ValueError(f"no edge has the root {root}")
     out = search(placed, roots_of(spark, [root]), max_level, parent_rule)

@@ -19,11 +19,12 @@ def heavy_bitmap(deg: DataFrame, sigma: float) -> DataFrame:
 
 
 def bit_test(bitmap: DataFrame, vertices: DataFrame) -> DataFrame:
-    """(v, heavy) by looking into the blocks."""
-    at = vertices.select("v").withColumn("bucket", F.bitmap_bucket_number(F.col("v") + 1)).withColumn("pos", F.bitmap_bit_position(F.col("v") + 1))
-    byte = F.conv(F.hex(F.expr("substring(bits, cast(pos div 8 as int) + 1, 1)")), 16, 10).cast("int")
-    on = F.expr("shiftright(b, cast(pos % 8 as int)) & 1") == 1
-    return at.join(bitmap.select("bucket", "bits"), "bucket", "left").withColumn("b", byte).select("v", F.coalesce(on, F.lit(False)).alias("heavy"))
+    """Adds ``heavy`` to rows with a column v, by looking into the blocks."""
+    at = vertices.withColumn("__bucket", F.bitmap_bucket_number(F.col("v") + 1)).withColumn("__pos", F.bitmap_bit_position(F.col("v") + 1))
+    byte = F.conv(F.hex(F.expr("substring(bits, cast(__pos div 8 as int) + 1, 1)")), 16, 10).cast("int")
+    on = F.expr("shiftright(__byte, cast(__pos % 8 as int)) & 1") == 1
+    met = at.join(bitmap.select(F.col("bucket").alias("__bucket"), "bits"), "__bucket", "left").withColumn("__byte", byte)
+    return met.withColumn("heavy", F.coalesce(on, F.lit(False))).select(*vertices.columns, "heavy")
 
 
 def csr_offsets(placed: DataFrame) -> DataFrame:

@@ -215,6 +215,13 @@ add(
     f"{W} {S.tree('commerce')} SELECT * FROM t",
 )
 
+for _m in search.METHODS:
+    add(
+        f"bfs_indexed_{_m}_commerce", "v bigint, parent bigint, level int",
+        lambda s, d, m=_m: (lambda e: search.bfs(e, degrees.hub_root(degrees.degrees(e)), m, N, SIGMA, True, indexed=True))(edges_of(s, d, "commerce")),
+        f"{W} {S.tree('commerce')} SELECT * FROM t",
+    )
+
 # --- sixteen roots -----------------------------------------------------------------------------
 
 

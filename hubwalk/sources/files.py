@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import EDGE
+from ..store import fresh_path
 
 FORMATS = ("csv", "json", "text", "parquet")
 
@@ -32,10 +33,10 @@ def read_edges(spark: SparkSession, path: str, fmt: str = "parquet") -> DataFram
 def save_layout(light: DataFrame | None, heavy: DataFrame | None, name: str, buckets: int) -> None:
     """Edge sets as bucketed tables, each sorted by source within its bucket: light edges (src, tgt) by source, heavy ones
     (p, src, tgt) by the part their target belongs to and their source, so that a hub's edges lie in several buckets."""
-    if light is not None:
-        light.write.mode("overwrite").bucketBy(buckets, "src").sortBy("src").saveAsTable(f"{name}_light")
-    if heavy is not None:
-        heavy.write.mode("overwrite").bucketBy(buckets, "p", "src").sortBy("src").saveAsTable(f"{name}_heavy")
+    for rows, kind, keys in ((light, "light", ["src"]), (heavy, "heavy", ["p", "src"])):
+        if rows is not None:  # each time in a folder of its own: one that an earlier session left would not be taken over
+            place = fresh_path(rows.sparkSession, f"layout-{kind}")
+            rows.write.mode("overwrite").option("path", place).bucketBy(buckets, *keys).sortBy("src").saveAsTable(f"{name}_{kind}")
 
 
 def load_layout(spark: SparkSession, name: str, light: bool = True, heavy: bool = True) -> tuple[DataFrame | None, DataFrame | None]:
