@@ -94,6 +94,19 @@ def test_edges_in_bucketed_tables(skewed):
         assert tree_of(bfs.bfs(skewed, 0, method, 4, 8, layout="hubwalk_test")) == bfs.bfs_local(skewed, 0)
 
 
+@pytest.mark.parametrize("method", bfs.METHODS)
+def test_search_over_the_index(skewed, method, monkeypatch):
+    monkeypatch.setattr(bfs, "CHUNK", 4)
+    want = bfs.bfs_local(skewed, 0)
+    assert tree_of(bfs.bfs(skewed, 0, method, 4, 8, indexed=True)) == want
+    monkeypatch.setattr(bfs, "BITMAP_BLOCKS", 0)
+    assert tree_of(bfs.bfs(skewed, 0, method, 4, 8, indexed=True)) == want
+    placed = bfs.build(skewed, method, 4, 8, indexed=True)
+    for part in (placed.light, placed.heavy):
+        assert part is None or part.agg(F.max(F.size("targets"))).first()[0] <= 4
+    assert (placed.bits is not None) == (method == "hybrid")
+
+
 def test_one_job_of_placement_and_index(skewed, spark):
     path = fresh_path(spark, "test")
     index.place_and_index(skewed, 4, 8, path)
@@ -238,7 +251,7 @@ def test_index_holds_the_edges(skewed):
     assert index.build_adjacency(placed, 16).filter(F.size("targets") > 16).count() == 0
     deg = degrees.degrees(skewed)
     bits = index.heavy_bitmap(deg, 8)
-    assert udfs.bit_test(bits, deg).exceptAll(index.bit_test(bits, deg)).count() == 0
+    assert udfs.bit_test(bits, deg).exceptAll(index.bit_test(bits, deg).select("v", "heavy")).count() == 0
 
 
 def test_paths(skewed):
