@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -38,6 +41,11 @@ def ascii_lower(text: Column) -> Column:
     return F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER)
 
 
+def let(value: Column, use: Callable[[Column], Column]) -> Column:
+    """``use(value)`` with the value evaluated once a row, also where a lambda function within ``use`` reads it for every element."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))
+
+
 def n_fields(text: Column) -> Column:
     """Blank-separated fields of a text: 0 for null and empty, else blanks + 1."""
     text = F.coalesce(text, F.lit(""))
@@ -53,7 +61,9 @@ _HELD: dict = {}
 
 
 def held(key, make):
-    """What ``make`` returns, made once in a worker process as long as the key stays the same."""
+    """What ``make`` returns, made once in a worker process.
+
+    A worker outlives its query, so whatever an earlier operator left in it is let go first: a process holds the state of one operator."""
     if key not in _HELD:
         _HELD.clear()
         _HELD[key] = make()
@@ -61,13 +71,25 @@ def held(key, make):
 
 
 class Memo:
-    """A mapping of bounded size: two generations of at most ``limit`` entries, the older of which is forgotten whole."""
+    """A mapping that takes about ``room`` bytes at most: two generations, the older of which is forgotten whole.
 
-    def __init__(self, limit: int):
-        self.limit, self.new, self.old = limit, {}, {}
+    Keys are strings, values strings or bytes; an entry is counted with what Python adds to it."""
+
+    ENTRY = 200
+
+    def __init__(self, room: int):
+        self.half, self.used, self.new, self.old = room // 2, 0, {}, {}
 
     def put(self, key, value):
-        if len(self.new) >= self.limit:
-            self.old, self.new = self.new, {}
+        self.used += self.ENTRY + 2 * (len(key) + len(value))
+        if self.used > self.half:
+            self.old, self.new, self.used = self.new, {}, 0
         self.new[key] = value
         return value
+
+
+def chunks(batch: pa.RecordBatch, rows: int = 512, most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+    """Slices of a batch of at most so many rows and about so many bytes; a row that is larger is a slice of its own."""
+    step = max(1, min(rows, batch.num_rows * most // max(1, batch.nbytes)))
+    for k in range(0, batch.num_rows, step):
+        yield batch.slice(k, step)

@@ -15,22 +15,28 @@ without rows to learn from gives ``und`` everywhere; rows are neither dropped no
 from __future__ import annotations
 
 import math
+import re
 import uuid
 from collections import Counter
 from collections.abc import Iterator
 
+import ahocorasick
 import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_mod, held, saved
+from .common import chunks, crc_mod, drop_saved, held, saved
 
-PER_LANG, ROUNDS, SMOOTH, MEMO_LIMIT, WORD_CHARS = 1200, 2, 0.1, 800_000, 64
-WORDS = regex.compile(r"[^\W\d_]+")
+PER_LANG, ROUNDS, SMOOTH, WORD_CHARS = 1200, 2, 0.1, 64
+#: Bytes that a worker may keep for scores of words met before; an entry is a row of the table and a key.
+MEMO_ROOM, KEY_BYTES = 64 << 20, 180
+CHUNK_WORDS, CHUNK_BYTES = 8192, 1 << 20
+WORDS = re.compile(r"[^\W\d_]+")
 LETTER = regex.compile(r"\p{L}")
 START = "▁"  # the vocabulary's mark of a word's beginning
+WIDE = 1 << 10  # a piece is shorter than that
 UNKNOWN = 1e-9  # of a character that no piece covers, in every language
 HELD_OUT = (4, 2)  # modulus and remainder of the rows never learned from
 
@@ -48,6 +54,10 @@ class Pieces:
             if START not in p[1:]:
                 self.number.setdefault(p.lower(), len(self.number))
         self.longest = max(map(len, self.number), default=1)
+        self.automaton = ahocorasick.Automaton()
+        for p, k in self.number.items():
+            self.automaton.add_word(p, k * WIDE + len(p))
+        self.automaton.make_automaton()
 
     def arcs(self, word: str) -> list[list[tuple[int, int]]]:
         """For each end in the marked word the (start, piece) pairs; piece -1 covers a character that none does."""
@@ -61,13 +71,8 @@ class Pieces:
         return out
 
 
-_PIECES: dict[str, Pieces] = {}
-
-
 def pieces(path: str) -> Pieces:
-    if path not in _PIECES:
-        _PIECES[path] = Pieces(path)
-    return _PIECES[path]
+    return held(("pieces", path), lambda: Pieces(path))
 
 
 def words_of(text: str) -> list[str]:
@@ -103,43 +108,92 @@ class Model:
         return self.path, self.langs, self.prior, self.probs
 
     def ready(self) -> Model:
-        self.own = pieces(self.path)
-        self.rows = [tuple(r) for r in self.probs.tolist()] + [(UNKNOWN,) * len(self.langs)]
+        self.own = Pieces(self.path)
+        self.rows = np.vstack([self.probs, np.full((1, len(self.langs)), UNKNOWN)])  # the last is of what no piece covers
+        self.room = max(CHUNK_WORDS, MEMO_ROOM // (8 * len(self.langs) + KEY_BYTES))
         self.row_of: dict[str, int] = {}  # of the words met so far, in the table
-        self.table = np.zeros((MEMO_LIMIT, len(self.langs)))
+        self.table = np.zeros((self.room, len(self.langs)))
         return self
 
-    def word(self, word: str) -> tuple[float, ...]:
-        """Log probability of a word in each language."""
-        rows, wide = self.rows, range(len(self.langs))
-        forward = [(1.0,) * len(self.langs)]
-        for here in self.own.arcs(word):
-            total = [0.0] * len(self.langs)
-            for s, k in here:
-                f, p = forward[s], rows[k]
-                for j in wide:
-                    total[j] += f[j] * p[j]
-            forward.append(tuple(total))
-        return tuple(math.log(x) if x > 0 else -700.0 for x in forward[-1])
-
-    def predict(self, text: str | None) -> tuple[str, float]:
-        if not text or not self.langs or not LETTER.search(text):
-            return "und", 0.0
-        score, words = self.prior.copy(), list(Counter(WORDS.findall(text.lower())).items())
-        for k in range(0, len(words), MEMO_LIMIT // 4):
-            part = words[k : k + MEMO_LIMIT // 4]
-            if len(self.row_of) + len(part) > MEMO_LIMIT:
+    def words(self, words: list[str]) -> np.ndarray:
+        """Log probability of each word (of ``WORD_CHARS`` characters at most) in each language: the forward pass of all of them, end by end."""
+        found, sizes, widths = [], [], []
+        for w in words:
+            here = list(self.own.automaton.iter(START + w))
+            found += here
+            sizes.append(len(here))
+            widths.append(len(w) + 1)
+        arcs = np.fromiter((x for pair in found for x in pair), np.int64, 2 * len(found)).reshape(-1, 2)
+        word, end = np.repeat(np.arange(len(words)), sizes), arcs[:, 0] + 1
+        piece, length = arcs[:, 1] // WIDE, arcs[:, 1] % WIDE
+        # a character without a piece of its own gets one
+        wide = np.array(widths)
+        lone = np.arange(wide.max() + 1)[None, :] <= wide[:, None]
+        lone[:, 0] = False
+        lone[word[length == 1], end[length == 1]] = False
+        more, at = np.nonzero(lone)
+        word, end = np.concatenate([word, more]), np.concatenate([end, at])
+        start = np.concatenate([end[: len(piece)] - length, at - 1])
+        piece = np.concatenate([piece, np.full(len(more), len(self.rows) - 1)])
+        order = np.lexsort((word, end))
+        word, start, piece = word[order], start[order], piece[order]
+        cuts = np.searchsorted(end[order], np.arange(wide.max() + 2))
+        forward = np.zeros((wide.max() + 1, len(words), len(self.langs)))
+        forward[0] = 1.0
+        for e in range(1, wide.max() + 1):
+            part = slice(cuts[e], cuts[e + 1])
+            w = word[part]
+            first = np.flatnonzero(np.diff(w, prepend=-1))
+            forward[e, w[first]] = np.add.reduceat(forward[start[part], w] * self.rows[piece[part]], first, axis=0)
+        return np.log(np.maximum(forward[wide, np.arange(len(words))], 1e-304))
+
+    def learn_words(self, words: list[str]) -> None:
+        """Puts words that are not in the table yet into it; a longer word is scored in pieces of ``WORD_CHARS``."""
+        for k in range(0, len(words), CHUNK_WORDS):
+            part = words[k : k + CHUNK_WORDS]
+            cut = [w[i : i + WORD_CHARS] for w in part for i in range(0, len(w), WORD_CHARS)]
+            own = np.repeat(np.arange(len(part)), [-(-len(w) // WORD_CHARS) for w in part])
+            low = len(self.row_of)
+            self.row_of.update((w, low + i) for i, w in enumerate(part))
+            self.table[low : low + len(part)] = 0
+            for i in range(0, len(cut), CHUNK_WORDS):
+                np.add.at(self.table, low + own[i : i + CHUNK_WORDS], self.words(cut[i : i + CHUNK_WORDS]))
+
+    def predict(self, texts: list[str | None]) -> list[tuple[str, float]]:
+        """Language and score of each text; the texts should hold some megabytes at most."""
+        out, asked = [("und", 0.0)] * len(texts), {}
+        for i, text in enumerate(texts):
+            if text and self.langs and LETTER.search(text):
+                asked[i] = Counter(WORDS.findall(text.lower()))
+        for group in self._groups(asked):
+            new = {w: None for _, part in group for w in part if w not in self.row_of}
+            if len(self.row_of) + len(new) > self.room:
                 self.row_of.clear()
-            row_of = self.row_of
-            at = [row_of[w] if w in row_of else self._add(w) for w, _ in part]
-            score += np.array([n for _, n in part], float) @ self.table[at]
-        best = int(np.argmax(score))
-        return self.langs[best], float(1 / np.exp(np.maximum(score - score[best], -700)).sum())
+                new = {w: None for _, part in group for w in part}
+            self.learn_words(list(new))
+            for i, part in group:
+                at = [self.row_of[w] for w in part]
+                asked[i] = (asked[i] if isinstance(asked[i], np.ndarray) else self.prior) + np.array(list(part.values()), float) @ self.table[at]
+        for i, score in asked.items():
+            score = score if isinstance(score, np.ndarray) else self.prior
+            best = int(np.argmax(score))
+            out[i] = self.langs[best], float(1 / np.exp(np.maximum(score - score[best], -700)).sum())
+        return out
 
-    def _add(self, word: str) -> int:
-        k = self.row_of[word] = len(self.row_of)
-        self.table[k] = sum(np.array(self.word(word[i : i + WORD_CHARS])) for i in range(0, len(word), WORD_CHARS))
-        return k
+    def _groups(self, asked: dict[int, Counter]) -> Iterator[list[tuple[int, dict[str, int]]]]:
+        """The words of texts, in groups that fit into the table."""
+        group, held_words = [], 0
+        for i, counted in list(asked.items()):
+            rows = list(counted.items())
+            for k in range(0, len(rows), self.room):
+                part = dict(rows[k : k + self.room])
+                if group and held_words + len(part) > self.room:
+                    yield group
+                    group, held_words = [], 0
+                group.append((i, part))
+                held_words += len(part)
+        if group:
+            yield group
 
 
 def learn(docs: DataFrame, path: str, per_lang: int = PER_LANG, rounds: int = ROUNDS, text: str = "text", lang: str = "lang") -> Model:
@@ -169,7 +223,7 @@ def learn(docs: DataFrame, path: str, per_lang: int = PER_LANG, rounds: int = RO
         given = spark.sparkContext.broadcast(probs)  # pieces x languages: a fixed vocabulary
 
         def step(batches: Iterator[pa.RecordBatch], given=given) -> Iterator[pa.RecordBatch]:
-            own, table = pieces(path), {}
+            own, table = pieces(path), {}  # one row of probabilities a language
             for batch in batches:
                 for k, w, n in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                     if k not in table:
@@ -183,6 +237,7 @@ def learn(docs: DataFrame, path: str, per_lang: int = PER_LANG, rounds: int = RO
         counts = np.full((len(own.number), len(langs)), SMOOTH)
         np.add.at(counts, (uses["piece"].to_numpy(int), uses["lang"].map(langs.index).to_numpy(int)), uses["n"].to_numpy(float))
         probs = counts / counts.sum(axis=0)
+    drop_saved(words)
     total = sum(sizes.values())
     return Model(path, langs, np.log(np.array([sizes[k] / total for k in langs])), probs)
 
@@ -197,8 +252,10 @@ def identify(docs: DataFrame, model: Model, text: str = "text", keep: tuple[str,
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = held(key, lambda: Model(*given.value).ready())
         for batch in batches:
-            found = [own.predict(x.as_py()) for x in batch.column(batch.num_columns - 1)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array([x for x, _ in found], pa.string()), pa.array([x for _, x in found], pa.float64())], names=[*names, "lang_pred", "score"])
+            for part in chunks(batch, batch.num_rows, CHUNK_BYTES):
+                found = own.predict(part.column(part.num_columns - 1).to_pylist())
+                made = [pa.array([x for x, _ in found], pa.string()), pa.array([x for _, x in found], pa.float64())]
+                yield pa.RecordBatch.from_arrays([*part.columns[:-1], *made], names=[*names, "lang_pred", "score"])
 
     return rows.mapInArrow(run, f"{schema}, lang_pred string, score double")
 
