@@ -19,15 +19,31 @@ def test_image_is_lossless(raw):
         media.from_png(png[:-20] + b"\0" * 20)
 
 
+def described(text):
+    """All columns of one row, from a plain reading of the format."""
+    import numpy as np
+
+    raw = (text or "").encode()
+    payload = raw + bytes((64 - len(raw) % 64) % 64 if raw else 64)
+    lines = b"".join(b"\0" + payload[k : k + 64] for k in range(0, len(payload), 64))
+    chunk = lambda kind, body: struct.pack(">I", len(body)) + kind + body + struct.pack(">I", zlib.crc32(kind + body))
+    head = struct.pack(">IIBBBBB", 64, len(payload) // 64, 8, 0, 0, 0, 0)
+    png = b"\x89PNG\r\n\x1a\n" + chunk(b"IHDR", head) + chunk(b"IDAT", zlib.compress(lines, 1)) + chunk(b"IEND", b"")
+    x = np.frombuffer(payload, np.uint8).astype(float)
+    share = np.array([c / len(x) for c in np.bincount(x.astype(int)) if c])
+    entropy = -(share * np.log2(share)).sum() + 0.0
+    feature = f"rows={len(x) // 64};mean={x.mean():.4f};std={x.std():.4f};entropy={entropy:.4f};step={np.abs(np.diff(x)).mean():.4f}"
+    digest = lambda y: hashlib.sha256(y).hexdigest()
+    return len(raw), len(payload), digest(payload), zlib.crc32(payload[-64:]), len(png), digest(png), feature
+
+
 def test_archives(spark, odd_rows, no_rows):
-    out = media.store_and_describe(odd_rows).collect()
-    assert len(out) == odd_rows.count()
-    want = sorted((r["doc_id"] is None, r["doc_id"], hashlib.sha256(media.padded((r["text"] or "").encode())).hexdigest()) for r in odd_rows.filter("doc_id IS NOT NULL").collect())
-    assert sorted((r["doc_id"] is None, r["doc_id"], r["payload_sha256"]) for r in out if r["doc_id"] is not None) == want
-    by_text = {}
-    for r in out:
-        assert by_text.setdefault(r["payload_sha256"], (r["media_sha256"], r["feature"])) == (r["media_sha256"], r["feature"])
-        assert r["payload_bytes"] % 64 == 0 and 0 < r["payload_bytes"] - r["n_bytes"] <= 64 or r["payload_bytes"] == r["n_bytes"]
+    out = media.store_and_describe(odd_rows)
+    assert out.columns == ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
+    want = sorted(((r["doc_id"], *described(r["text"])) for r in odd_rows.collect()), key=str)
+    got = sorted((tuple(r) for r in out.collect()), key=str)
+    assert [g[:7] for g in got] == [w[:7] for w in want]
+    assert [g[7].replace("-0.0000", "0.0000") for g in got] == [w[7].replace("-0.0000", "0.0000") for w in want]
     assert media.store_and_describe(no_rows).count() == 0
 
 
@@ -92,10 +108,53 @@ def test_escape_is_reversible():
 
 @pytest.mark.parametrize("role", ["user", "assistant", "system", "tool", "", "[/ROLE]"])
 def test_turn_reads_back(vocab, role):
+    h = lambda t: hashlib.sha256(t.encode()).hexdigest()
     for text in CASES:
         ids, low, high = chat.turn_ids(vocab, role, text)
-        assert chat.read_turn(vocab, ids)[:2] == (role, text)
-        assert chat.unescape(chat.codec(vocab).decode(ids[low:high])) == (text if role == "assistant" else "")
+        reader, loss = chat.Reader(vocab), text if role == "assistant" else ""
+        reader.feed(ids, 0, low, high)
+        assert reader.result()[:4] == (1, h(f"{role}\n{text}\n"), len(loss), h(loss))
+
+
+def test_reader_refuses_damage(vocab):
+    ids, low, high = chat.turn_ids(vocab, "assistant", "some text")
+    with pytest.raises(ValueError, match="begins at"):
+        chat.Reader(vocab).feed(ids, 5, low + 5, high + 5)
+    cut = chat.Reader(vocab)
+    cut.feed(ids[:-1], 0, low, high)
+    with pytest.raises(ValueError, match="no end"):
+        cut.result()
+    with pytest.raises(ValueError, match="outside"):
+        chat.Reader(vocab).feed(ids[1:], 0, 0, 0)
+
+
+def test_mask_of_many_turns_comes_from_the_sequence(spark, vocab):
+    """The whole sequence of each conversation, put together by hand from its segments, says what is under the mask."""
+    import random
+
+    import numpy as np
+
+    r, own = random.Random(8), chat.codec(vocab)
+    rows = [(f"c{c}", k, r.choice(["user", "assistant", "system", "tool", None]), r.choice([*CASES, None])) for c in range(6) for k in range(c * 7)]
+    talk = spark.createDataFrame(rows, "conv_id string, turn int, role string, text string").repartition(4)
+    made = chat.assemble(talk, vocab)
+    assert "token_from" in made.columns and dict(made.dtypes)["ids"] == "array<int>"
+    found: dict = {}
+    for s in made.orderBy("conv_id", "token_from").collect():
+        whole, mask = found.setdefault(s["conv_id"], ([], []))
+        assert s["token_from"] == len(whole) and s["token_to"] == len(whole) + len(s["ids"])
+        whole += s["ids"]
+        mask += [s["loss_from"] <= k < s["loss_to"] for k in range(s["token_from"], s["token_to"])]
+    got = {x["conv_id"]: x for x in chat.read_back(made, vocab).collect()}
+    for c in range(1, 6):
+        turns = [(x[2] or "", x[3] or "") for x in rows if x[0] == f"c{c}"]
+        whole, mask = (np.array(x) for x in found[f"c{c}"])
+        said = chat.unescape(own.decode(whole[mask].astype(np.uint32)))
+        want = "".join(t for role, t in turns if role == "assistant")
+        assert said == want and got[f"c{c}"]["loss_sha256"] == hashlib.sha256(want.encode()).hexdigest()
+        assert got[f"c{c}"]["turns_sha256"] == hashlib.sha256("".join(f"{a}\n{b}\n" for a, b in turns).encode()).hexdigest()
+        shown = "".join(own.decode(np.array([i], np.uint32)) if i < own.size else chat.CONTROLS[i - own.size] for i in whole.tolist() if i >= own.size)
+        assert whole[0] == own.size and got[f"c{c}"]["formatted_chars"] >= len(shown)
 
 
 def test_conversations(spark, vocab):
