@@ -1,16 +1,18 @@
 """Mixing sources to target weights by a tree of budgets.
 
 The budget in tokens goes down the tree root - domain - language - source in proportion to the weights of siblings.  A node
-can take no more than its documents hold, times ``max_epochs``.  What a node cannot take goes to its siblings by their
-weights; only when all of them are full is their parent short, and its own siblings get the rest.  Each leaf then takes whole
+can take no more than its leaves of positive weight hold, times ``max_epochs``.  What a node cannot take goes to its siblings by
+their weights; only when all of them are full is their parent short, and its own siblings get the rest.  Each leaf then takes whole
 epochs of its documents and of one further epoch a prefix, in an order that is seeded by the epoch, up to its budget.
 
-All sums are integers.  The prefix of a leaf is found in two steps, so that no task gathers a leaf: tokens are summed for
-4096 ranges of the order, and only the range in which the budget ends is looked at by document.
+A token is a field between blanks; the end of a line parts no fields.  All sums are integers.  Shares are rounded down, and what
+that leaves over goes, one token each, to the first children by name that are not full: no part of the budget is lost while
+a leaf can take it.  The prefix of a leaf is found in steps, so that no task gathers a leaf: tokens are summed for 256 ranges of the
+order, then for as many ranges within the one in which the budget ends, and only the last such range is looked at by document.
 
 Defined results: null language, source or domain are the value ``none``; null and empty texts have 0 tokens; an unknown name
-has weight 1, weight 0 takes nothing; repeated rows stand at the same place of the order and are taken together or not at
-all; shares are rounded down, so a parent may keep back fewer tokens than it has children.  An empty table gives no rows.
+has weight 1; a node of weight 0 takes nothing and counts for nothing above it; repeated rows stand at the same place of the
+order and are taken together or not at all.  An empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -25,7 +27,8 @@ LEVELS = ("mix_domain", "mix_lang", "mix_source")
 DOMAIN_WEIGHTS = {"d0": 4, "d1": 3, "d2": 2, "d3": 1}
 LANG_WEIGHTS = {"en": 6, "de": 3, "fr": 3, "es": 2}
 SHARE, MAX_EPOCHS, SEED = (9, 10), 2, 17
-RANGES_HEX = 3  # 16 ** 3 ranges of the order
+#: Hexadecimal digits of a document's place in the order that a step looks at, and the steps before documents are looked at.
+DIGITS, STEPS = 2, 2
 BROADCAST_LEAVES = 100_000  # beyond so many leaves their budgets are joined by shuffle
 
 
@@ -50,13 +53,20 @@ def _share_out(nodes: DataFrame, parent: list[str], name: str) -> DataFrame:
     nodes = nodes.filter("weight > 0").withColumn("cap_before", F.sum("cap").over(upto) - F.col("cap")).withColumn("weight_from", F.sum("weight").over(by) - F.sum("weight").over(upto) + F.col("weight"))
     nodes = nodes.withColumn("full", F.expr("cap * weight_from <= (budget - cap_before) * weight"))
     nodes = nodes.withColumn("rest", F.col("budget") - F.sum(F.when(F.col("full"), F.col("cap")).otherwise(0)).over(by)).withColumn("rest_weight", F.sum(F.when(~F.col("full"), F.col("weight")).otherwise(0)).over(by))
-    return nodes.withColumn("budget", F.expr("CASE WHEN full THEN cap ELSE (rest * weight) div rest_weight END")).drop("cap_before", "weight_from", "full", "rest", "rest_weight", "cap", "weight")
+    nodes = nodes.withColumn("share", F.expr("CASE WHEN full THEN cap ELSE (rest * weight) div rest_weight END"))
+    open_, turn = (~F.col("full")).cast("long"), by.orderBy("full", name).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    nodes = nodes.withColumn("over", F.col("rest") - F.sum(F.col("share") * open_).over(by)).withColumn("turn", F.sum(open_).over(turn))
+    share = F.col("share") + F.when(~F.col("full") & (F.col("turn") <= F.col("over")), 1).otherwise(0)
+    return nodes.withColumn("budget", share.cast("long")).select(*parent, name, "budget")
 
 
 def leaf_budgets(measured: DataFrame, weights: tuple[dict[str, int], ...], share: tuple[int, int], max_epochs: int, total: int | None = None) -> DataFrame:
     """Per leaf: tokens it holds, its budget, whole epochs and the tokens of the partial one."""
     leaves = measured.groupBy(*LEVELS).agg(F.sum("tokens").cast("long").alias("leaf_tokens"))
-    leaves = leaves.withColumn("cap", F.col("leaf_tokens") * max_epochs)
+    takes = F.lit(True)
+    for name, given in zip(LEVELS, weights, strict=True):
+        takes = takes & (_weight(name, given) > 0)
+    leaves = leaves.withColumn("cap", F.when(takes, F.col("leaf_tokens") * max_epochs).otherwise(0))
     budget = F.lit(total).cast("long") if total is not None else F.expr(f"leaf_sum * {share[0]} div {share[1]}")
     above = leaves.agg(F.coalesce(F.sum("leaf_tokens"), F.lit(0)).alias("leaf_sum")).select(budget.alias("budget"))
     nodes = None
@@ -78,17 +88,26 @@ def select(docs: DataFrame, domain: Column | None = None, weights: tuple[dict[st
     few = leaves.count() <= BROADCAST_LEAVES
     near = F.broadcast if few else (lambda x: x)
     order = F.md5(F.concat_ws("|", F.lit(str(seed)), F.col("epochs").cast("string"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
-    rows = measured.join(near(leaves), list(LEVELS)).withColumn("place", order).withColumn("range", F.substring("place", 1, RANGES_HEX))
-    upto = Window.partitionBy(*LEVELS).orderBy("range").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    sums = rows.groupBy(*LEVELS, "part", "range").agg(F.sum("tokens").alias("n")).withColumn("end", F.sum("n").over(upto))
-    # per leaf the first range that does not fit whole, and what stands before it
-    cut = sums.filter("end > part").groupBy(*LEVELS).agg(F.min_by("range", "range").alias("cut"), F.min_by(F.col("end") - F.col("n"), "range").alias("before"))
-    rows = rows.join(near(cut), list(LEVELS), "left")
-    inside = rows.filter("range = cut").withColumn("end", F.sum("tokens").over(Window.partitionBy(*LEVELS).orderBy("place").rangeBetween(Window.unboundedPreceding, Window.currentRow)) + F.col("before"))
-    out = ("doc_id", *LEVELS, "tokens")
-    taken = F.when(F.col("budget") == 0, F.lit(0)).when(F.col("cut").isNull() | (F.col("range") < F.col("cut")), F.col("epochs") + (F.col("part") > 0).cast("long")).otherwise(F.col("epochs"))
-    outside = rows.filter("cut IS NULL OR range <> cut").select(*out, taken.cast("long").alias("copies"))
-    return outside.unionByName(inside.select(*out, (F.col("epochs") + ((F.col("end") <= F.col("part")) & (F.col("part") > 0)).cast("long")).cast("long").alias("copies")))
+    rows = measured.join(near(leaves), list(LEVELS)).withColumn("place", order).withColumn("before", F.lit(0).cast("long"))
+    out, parts = ("doc_id", *LEVELS, "tokens"), []
+    prefix = F.when(F.col("part") > 0, 1).otherwise(0)
+    copies = lambda taken: (F.col("epochs") + taken).cast("long").alias("copies")
+    for step in range(STEPS):
+        # sums of the ranges of this step; per leaf the first range that does not fit whole, and what stands before it
+        rows = rows.withColumn("range", F.substring("place", step * DIGITS + 1, DIGITS))
+        upto = Window.partitionBy(*LEVELS).orderBy("range").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+        sums = rows.groupBy(*LEVELS, "part", "before", "range").agg(F.sum("tokens").alias("n")).withColumn("end", F.sum("n").over(upto) + F.col("before"))
+        cut = sums.filter("end > part").groupBy(*LEVELS).agg(F.min_by("range", "range").alias("cut"), F.min_by(F.col("end") - F.col("n"), "range").alias("upto"))
+        rows = rows.join(near(saved(cut, "mixcut")), list(LEVELS), "left")
+        taken = F.when(F.col("budget") == 0, F.lit(0)).when(F.col("cut").isNull() | (F.col("range") < F.col("cut")), prefix).otherwise(F.lit(0))
+        parts.append(rows.filter("cut IS NULL OR range <> cut").select(*out, copies(taken)))
+        rows = rows.filter("range = cut").withColumn("before", F.col("upto")).drop("cut", "upto", "range")
+    upto = Window.partitionBy(*LEVELS).orderBy("place").rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    last = rows.withColumn("end", F.sum("tokens").over(upto) + F.col("before"))
+    done = last.select(*out, copies(F.when(F.col("end") <= F.col("part"), prefix).otherwise(0)))
+    for part in parts:
+        done = done.unionByName(part)
+    return done
 
 
 def mixed(docs: DataFrame, **how) -> DataFrame:
@@ -103,24 +122,29 @@ def _sql_weight(name: str, weights: dict[str, int]) -> str:
 
 
 def _sql_level(parent: list[str], name: str, above: str, weights: dict[str, int]) -> str:
-    by, keys = ("PARTITION BY " + ", ".join(parent)) if parent else "", ", ".join([*parent, name])
+    """Each child against its siblings, two by two: a child is full if filling all siblings up to its own level costs no more than the budget."""
+    keys = ", ".join([*parent, name])
     join = f"JOIN {above} p USING ({', '.join(parent)})" if parent else f"CROSS JOIN {above} p"
-    return f"""(WITH c AS (SELECT {keys}, sum(cap)::BIGINT AS cap, {_sql_weight(name, weights)}::BIGINT AS w FROM leaves GROUP BY {keys}),
-      a AS (SELECT c.*, p.budget, sum(cap) OVER o - cap AS before, sum(w) OVER ({by}) - sum(w) OVER o + w AS wfrom FROM c {join} WHERE w > 0
-            WINDOW o AS ({by} ORDER BY cap / w, {name} ROWS UNBOUNDED PRECEDING)),
-      b AS (SELECT *, cap * wfrom <= (budget - before) * w AS full_ FROM a),
-      d AS (SELECT *, budget - sum(CASE WHEN full_ THEN cap ELSE 0 END) OVER ({by}) AS rest, sum(CASE WHEN full_ THEN 0 ELSE w END) OVER ({by}) AS rw FROM b)
-      SELECT {keys}, (CASE WHEN full_ THEN cap ELSE (rest * w) // rw END)::BIGINT AS budget FROM d)"""
+    same = " AND ".join(f"x.{k} = y.{k}" for k in parent) or "true"
+    by = f"PARTITION BY {', '.join(parent)}" if parent else ""
+    return f"""(WITH c AS (SELECT * FROM (SELECT {keys}, sum(cap)::HUGEINT AS cap, max({_sql_weight(name, weights)})::HUGEINT AS w FROM leaves GROUP BY {keys}) {join} WHERE w > 0),
+      f AS (SELECT {", ".join(f"x.{k}" for k in [*parent, name])}, any_value(x.cap) AS cap, any_value(x.w) AS w, any_value(x.budget) AS budget,
+              sum(least(y.cap * x.w, x.cap * y.w)) <= any_value(x.budget) * any_value(x.w) AS is_full FROM c x JOIN c y ON {same} GROUP BY ALL),
+      g AS (SELECT *, budget - coalesce(sum(cap) FILTER (is_full) OVER ({by}), 0) AS rest, sum(w) FILTER (NOT is_full) OVER ({by}) AS rw FROM f),
+      h AS (SELECT *, CASE WHEN is_full THEN cap ELSE rest * w // rw END AS share FROM g),
+      i AS (SELECT *, rest - coalesce(sum(share) FILTER (NOT is_full) OVER ({by}), 0) AS spare, count(*) FILTER (NOT is_full) OVER ({by} ORDER BY {name}) AS turn FROM h)
+      SELECT {keys}, (share + CASE WHEN NOT is_full AND turn <= spare THEN 1 ELSE 0 END)::BIGINT AS budget FROM i)"""
 
 
 def oracle() -> str:
-    """The production query with plain windows over whole leaves."""
+    """The production query: budgets by comparing siblings two by two, prefixes by plain windows over whole leaves."""
     a, b, c = LEVELS
+    positive = " AND ".join(f"{_sql_weight(n, w)} > 0" for n, w in ((a, DOMAIN_WEIGHTS), (b, LANG_WEIGHTS), (c, {})))
     return f"""
     WITH m AS (SELECT doc_id, CASE WHEN regexp_extract(coalesce(source, ''), '([0-9]{{1,9}})$', 1) = '' THEN 'none'
                    ELSE 'd' || (regexp_extract(source, '([0-9]{{1,9}})$', 1)::BIGINT % 4) END AS {a}, coalesce(lang, 'none') AS {b}, coalesce(source, 'none') AS {c},
                  CASE WHEN coalesce(text, '') = '' THEN 0 ELSE length(text) - length(replace(text, ' ', '')) + 1 END::BIGINT AS tokens FROM documents),
-    leaves AS (SELECT {a}, {b}, {c}, sum(tokens)::BIGINT AS leaf_tokens, (sum(tokens) * {MAX_EPOCHS})::BIGINT AS cap FROM m GROUP BY ALL),
+    leaves AS (SELECT {a}, {b}, {c}, sum(tokens)::BIGINT AS leaf_tokens, (sum(CASE WHEN {positive} THEN tokens ELSE 0 END) * {MAX_EPOCHS})::BIGINT AS cap FROM m GROUP BY ALL),
     root AS (SELECT (sum(leaf_tokens) * {SHARE[0]} // {SHARE[1]})::BIGINT AS budget FROM leaves),
     l1 AS {_sql_level([], a, "root", DOMAIN_WEIGHTS)},
     l2 AS {_sql_level([a], b, "l1", LANG_WEIGHTS)},

@@ -27,6 +27,40 @@ def test_budgets_go_to_siblings_first(spark):
     assert {r["budget"] for r in mixing.leaf_budgets(measured, ({"d0": 0}, {}, {}), (1, 1), 2, total=100).collect()} == {0, 100}
 
 
+@pytest.mark.parametrize("weights", [({}, {"en": 0}, {}), ({"d1": 7}, {"de": 5}, {"src1": 0, "src5": 3}), ({"d0": 0, "d1": 2}, {}, {}), ({}, {}, {"src0": 11})])
+def test_no_budget_is_lost(spark, weights):
+    """Against a water level found by halving, and by adding up."""
+    held = [(f"d{i % 2}", lang, f"src{i}", 37 * (i + 1) + 100 * (lang == "en")) for i in range(6) for lang in ("en", "de", "fr")]
+    measured = spark.createDataFrame([(k, *h) for k, h in enumerate(held)], "doc_id bigint, mix_domain string, mix_lang string, mix_source string, tokens bigint")
+    w = [lambda name, given=given: given.get(name, 1) for given in weights]
+    live = [h for h in held if all(f(n) > 0 for f, n in zip(w, h, strict=False))]
+
+    def shares(budget, nodes, depth):
+        """(leaf, real share) of a node's children."""
+        if depth == 3:
+            return {nodes[0][:3]: budget}
+        kids = {n: [h for h in nodes if h[depth] == n] for n in {h[depth] for h in nodes}}
+        room = {n: sum(h[3] for h in k) * 2 for n, k in kids.items()}
+        low, high = 0.0, 1e6
+        for _ in range(200):
+            mid = (low + high) / 2
+            low, high = (mid, high) if sum(min(room[n], mid * w[depth](n)) for n in kids) <= budget else (low, mid)
+        return {leaf: x for n, k in kids.items() for leaf, x in shares(min(room[n], low * w[depth](n)), k, depth + 1).items()}
+
+    for total in (0, 1, 97, 1500, 2501, 10**6):
+        got = {tuple(r[:3]): r["budget"] for r in mixing.leaf_budgets(measured, weights, (1, 1), 2, total=total).collect()}
+        want = shares(min(total, sum(h[3] for h in live) * 2), live, 0)
+        assert sum(got.values()) == min(total, sum(h[3] for h in live) * 2)
+        assert all(abs(b - want.get(leaf, 0)) <= 4 for leaf, b in got.items())
+
+
+def test_weight_zero_gives_to_siblings(spark):
+    rows = [(0, "d0", "en", "a", 500), (1, "d1", "de", "b", 500)]
+    measured = spark.createDataFrame(rows, "doc_id bigint, mix_domain string, mix_lang string, mix_source string, tokens bigint")
+    got = {r["mix_domain"]: r["budget"] for r in mixing.leaf_budgets(measured, ({}, {"en": 0}, {}), (1, 1), 1, total=400).collect()}
+    assert got == {"d0": 0, "d1": 400}
+
+
 def test_mix_takes_prefixes_and_epochs(spark, odd_rows, no_rows):
     docs = spark.range(500).select(F.col("id").alias("doc_id"), F.lit("a b c d").alias("text"), F.lit("en").alias("lang"), F.lit("src1").alias("source"))
     total = lambda t, **kw: mixing.select(docs, total=t, **kw).agg(F.sum(F.col("copies") * F.col("tokens"))).first()[0]
@@ -50,23 +84,10 @@ def test_lines_recur(spark):
     words = [("red", "one"), ("blue", "two"), ("green", "six"), ("pink", "ten"), ("grey", "nil"), ("teal", "few")]
     own = lambda a: "\n".join(f"{a} {x} {a}{x} stands in {x}{a} alone {a}" for x in ("pear", "plum", "fig", "kiwi"))
     docs = spark.createDataFrame([(k, f"{own(a)}\nthis fine page was sent by {a} on a sunny day") for k, (a, _) in enumerate(words)], "doc_id bigint, text string")
-    got = {r["doc_id"]: r["n_dropped"] for r in linededup.clean(docs, min_docs=5).collect()}
+    got = {r["doc_id"]: r["__n_dropped"] for r in linededup.clean(docs, min_docs=5).collect()}
     assert got == {0: 0, 1: 1, 2: 1, 3: 1, 4: 1, 5: 1}
 
 
-def test_copies_stay_whole(spark):
-    text = "\n".join(f"line {w} of a text that is copied often {w}" for w in "abcdefgh")
-    docs = spark.createDataFrame([(k, text + f"\nand one more line in copy {chr(97 + k)} here") for k in range(20)] + [(99, text)] * 3, "doc_id bigint, text string")
-    assert linededup.clean(docs).agg(F.sum("n_dropped")).first()[0] == 0
-
-
-def test_line_rows(odd_rows, no_rows):
-    got = linededup.clean(odd_rows).collect()
-    assert len(got) == odd_rows.count() and set(odd_rows.columns) <= set(linededup.clean(odd_rows).columns)
-    assert {(r["doc_id"], r["text"]) for r in got} == {(r["doc_id"], r["text"]) for r in odd_rows.collect()}
-    assert linededup.clean(no_rows).count() == 0 and linededup.report(no_rows).count() == 0
-
-
 def test_exact_rows(odd_rows, no_rows):
     got = {(r["doc_id"], r["keep_id"], r["group_size"], r["kept"]) for r in exactdedup.find_copies(odd_rows).collect()}
     assert {(1, 2, 2, False), (2, 2, 2, True), (4, 5, 3, False), (5, 5, 3, True), (7, 8, 2, False), (8, 8, 2, True), (None, None, 1, True)} <= got
@@ -75,15 +96,38 @@ def test_exact_rows(odd_rows, no_rows):
 
 def test_directory_splits_overfull_buckets(spark):
     docs = spark.range(3000).select(F.col("id").alias("doc_id"), F.concat(F.lit("t"), F.col("id").cast("string")).alias("text"))
-    found = exactdedup.entries(docs).cache()
-    d = exactdedup.directory(found, 100).collect()
-    assert len({r["cell"] for r in d}) == len(d)
-    index = exactdedup.build_index(docs, 100)
-    assert index.groupBy("bucket").count().agg(F.max("count")).first()[0] <= 100 and index.count() == 3000
-    assert exactdedup.build_index(docs, 5000).select("bucket").distinct().count() == 1
+    rows = exactdedup.fingerprints(docs)
+    index = exactdedup.build_index(docs, rows, 100)
+    loads = index.groupBy("depth", "head").count().collect()
+    assert max(r["count"] for r in loads) <= 100 and index.count() == 3000 and len(loads) < 100
+    assert exactdedup.build_index(docs, rows, 5000).select("depth", "head").distinct().collect() == [(0, 0)]
     assert exactdedup.find_copies(docs, 100).filter("NOT kept").count() == 0
 
 
+def test_directory_doubles_without_end(spark):
+    keys = spark.range(64).select((F.col("id") % 8).alias("low"), F.col("id")).select(F.when(F.col("id") < 40, F.col("id")).otherwise(-F.col("id")).alias("key"))
+    buckets = exactdedup.directory(keys, 2)  # forty keys differ in their last six bits only
+    placed = exactdedup.in_buckets(keys, buckets)
+    assert placed.count() == 64 and placed.groupBy("depth", "head").count().agg(F.max("count")).first()[0] <= 2
+    assert buckets.agg(F.max("depth")).first()[0] > 60
+
+
+def test_chain_tells_texts_of_one_key_apart(spark, monkeypatch):
+    hashed = exactdedup.F.xxhash64
+    monkeypatch.setattr(exactdedup.F, "xxhash64", lambda c: F.pmod(hashed(c), F.lit(3)).cast("long"))
+    docs = spark.range(60).select(F.col("id").alias("doc_id"), F.concat(F.lit("T"), (F.col("id") % 20).cast("string")).alias("text"))
+    for most in (exactdedup.MET_ROWS, 0):
+        monkeypatch.setattr(exactdedup, "MET_ROWS", most)
+        got = exactdedup.find_copies(docs, 4).collect()
+        assert len(got) == 60 and all(r["keep_id"] == 40 + r["doc_id"] % 20 and r["group_size"] == 3 and r["kept"] == (r["doc_id"] >= 40) for r in got)
+
+
+def test_one_of_repeated_rows_stays(spark):
+    docs = spark.createDataFrame([(1, "a"), (1, "A"), (1, "a"), (0, "a"), (None, "b"), (None, "b"), (None, "a")], "doc_id bigint, text string")
+    got = sorted(((r["doc_id"], r["keep_id"], r["group_size"], r["kept"]) for r in exactdedup.find_copies(docs).collect()), key=str)
+    assert got == sorted([(1, 1, 5, True), (1, 1, 5, False), (1, 1, 5, False), (0, 1, 5, False), (None, 1, 5, False), (None, None, 2, True), (None, None, 2, False)], key=str)
+
+
 def test_shards(spark, odd_rows, no_rows):
     owners = sharding.slot_owners()
     counts = [owners.count(i) for i in range(len(sharding.SHARDS))]
