@@ -7,7 +7,9 @@ length of the text, and turned into a probability.
 
 Learning uses a bounded sample of labelled rows (``per_class`` of either label, by a hash of the id).  A term, a word's
 skeleton or its beginning, enters the lexicon if rows of label 1 prevail among the rows that have it in both halves of the
-sample; its weight is the smoothed log ratio of its frequencies.  The last step is a logistic curve over the normalised sum.
+sample; its weight is the smoothed log ratio of its frequencies.  Exception phrases are learned beside it: a term with the word
+before or after it, where rows of label 0 prevail; a short table of common phrases is always there.  The last step is a
+logistic curve over the normalised sum.
 
 Defined results: null and empty texts score like a text without any term, which is always under 0.5; without both labels in
 the sample, or without a term that qualifies, nothing is learned and every score is 0; rows are neither dropped nor merged; several labels of one id are used as they are; other
@@ -29,10 +31,14 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Memo, crc_mod, held
+from .common import Memo, crc_mod, drop_saved, held, saved
 
-PER_CLASS, MAX_TERMS, MIN_EACH, MIN_RATIO, MIN_CHARS, MEMO_LIMIT = (6000, 12000), 5000, 2, 10.0, 4, 300_000
+PER_CLASS, MAX_TERMS, MIN_EACH, MIN_RATIO, MIN_CHARS = (6000, 12000), 5000, 2, 10.0, 3
+#: Bytes that a worker may keep for skeletons of words met before.
+MEMO_ROOM = 32 << 20
 PREVAIL, CHANCE, WIDER = 0.8, 1e-6, 1.2
+#: A phrase is an exception if so many rows of label 0 have it and no more than a tenth of its rows are of label 1.
+EXCEPTION_ROWS, EXCEPTION_SHARE = 3, 0.1
 STEMS = (5, 6, 7)
 HELD_OUT = (5, 0)
 #: Letters that look alike, digits and signs read as letters.  ``l`` and ``i`` share a skeleton, as 1 is either.
@@ -51,21 +57,19 @@ def fold_word(word: str) -> str:
     return word.lower().translate(_TABLE)
 
 
-_FOLDED = Memo(MEMO_LIMIT)
-
-
-def fold(text: str) -> str:
+def fold(text: str, memo: Memo | None = None) -> str:
     """The skeletons of a text's words with single blanks between and around."""
-    new, out = _FOLDED.new, [""]
+    memo = memo or Memo(MEMO_ROOM)
+    new, old, out = memo.new, memo.old, [""]
     for w in WORDS.findall(text):
         x = new.get(w)
         if x is None:
-            x = _FOLDED.old.get(w)
+            x = old.get(w)
             if x is None:
                 x = fold_word(w)
             if len(w) <= 48:
-                _FOLDED.put(w, x)
-                new = _FOLDED.new
+                memo.put(w, x)
+                new, old = memo.new, memo.old
         out.append(x)
     return " ".join([*out, ""])
 
@@ -80,34 +84,45 @@ class Lexicon:
         return self.terms, self.exceptions, self.slope, self.shift
 
     def ready(self) -> Lexicon:
-        self.automaton = ahocorasick.Automaton()
+        self.memo, self.automaton = Memo(MEMO_ROOM), ahocorasick.Automaton()
         found: dict[str, list] = {}
         for t, w in self.terms.items():
             found.setdefault(f" {t[:-1]}" if t.endswith("*") else f" {t} ", []).append(w)
         for e in self.exceptions:
-            found.setdefault(fold(e), []).append(None)
+            found.setdefault(fold(e, self.memo), []).append(None)
         for k, ws in found.items():
             self.automaton.add_word(k, (len(k.rstrip()), k.endswith(" "), ws))
         if found:
             self.automaton.make_automaton()
         return self
 
-    def load(self, text: str | None) -> tuple[float, int]:
-        """Sum of weights (of one word the largest) and number of words."""
-        folded = fold(text or "")
-        if not len(self.automaton):
-            return 0.0, folded.count(" ") - 1
+    def matches(self, folded: str) -> dict[int, float]:
+        """Largest weight by place of the blank before the word, without words inside an exception phrase."""
         best: dict[int, float] = {}
         safe: list[tuple[int, int]] = []
-        for end, (size, whole, weights) in self.automaton.iter(folded):
-            start = end - whole - size + 1  # of the blank before the term
-            for w in weights:
-                if w is None:
-                    safe.append((start, start + size))
-                elif w > best.get(start, 0.0):
-                    best[start] = w
-        total = sum(w for s, w in best.items() if not any(a <= s < b for a, b in safe)) if best else 0.0
-        return total, folded.count(" ") - 1
+        if len(self.automaton):
+            for end, (size, whole, weights) in self.automaton.iter(folded):
+                start = end - whole - size + 1  # of the blank before the term
+                for w in weights:
+                    if w is None:
+                        safe.append((start, start + size))
+                    elif w > best.get(start, 0.0):
+                        best[start] = w
+        return {s: w for s, w in best.items() if not any(a <= s < b for a, b in safe)} if safe else best
+
+    def load(self, text: str | None) -> tuple[float, int]:
+        """Sum of weights (of one word the largest) and number of words."""
+        folded = fold(text or "", self.memo)
+        return sum(self.matches(folded).values()), folded.count(" ") - 1
+
+    def phrases(self, text: str | None) -> set[str]:
+        """Every counted word with the word before it and with the word after it."""
+        folded = fold(text or "", self.memo)
+        out: set[str] = set()
+        for start in self.matches(folded):
+            end = folded.index(" ", start + 1)
+            out |= {folded[folded.rfind(" ", 0, start) + 1 : end], folded[start + 1 : folded.find(" ", end + 1)]}
+        return {p for p in out if " " in p.strip()}
 
     def measure(self, text: str | None) -> float:
         total, n = self.load(text)
@@ -130,10 +145,11 @@ def learn(labelled: DataFrame, text: str = "text", label: str = "toxic") -> Lexi
     sample = labelled.filter(F.col(label).isin(0, 1)).select(F.col(label).cast("int").alias("label"), F.col(text).alias("text"), F.pmod(F.xxhash64(text), F.lit(2)).cast("int").alias("half"))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total: Counter = Counter()
+        total: Counter = Counter()  # of a bounded sample
+        memo = Memo(MEMO_ROOM)
         for batch in batches:
             for y, t, h in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                total.update((c, y, h) for c in candidates(fold(t or "")))
+                total.update((c, y, h) for c in candidates(fold(t or "", memo)))
                 total[("", y, h)] += 1
         keys = list(total)
         yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] for k in keys], pa.int32()), pa.array([k[2] for k in keys], pa.int32()), pa.array([total[k] for k in keys], pa.int64())], names=["term", "label", "half", "n"])
@@ -160,6 +176,7 @@ def learn(labelled: DataFrame, text: str = "text", label: str = "toxic") -> Lexi
     if not terms:
         return Lexicon({})
     own = Lexicon(terms)
+    own.exceptions += learned_exceptions(sample, own)
     given, key = spark.sparkContext.broadcast(own.parts()), uuid.uuid4().hex  # MAX_TERMS terms at most
 
     def measured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -173,6 +190,22 @@ def learn(labelled: DataFrame, text: str = "text", label: str = "toxic") -> Lexi
     return own
 
 
+def learned_exceptions(sample: DataFrame, lexicon: Lexicon) -> tuple[str, ...]:
+    """Phrases around the lexicon's terms in which a term does not speak for label 1; ``MAX_TERMS`` at most."""
+    given, key = sample.sparkSession.sparkContext.broadcast(lexicon.parts()), uuid.uuid4().hex  # MAX_TERMS terms at most
+
+    def around(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        use = held(key, lambda: Lexicon(*given.value).ready())
+        for batch in batches:
+            pairs = [(p, y) for y, t in zip(batch.column(0).to_pylist(), batch.column(1), strict=True) for p in sorted(use.phrases(t.as_py()))]
+            yield pa.RecordBatch.from_arrays([pa.array([p for p, _ in pairs], pa.string()), pa.array([y for _, y in pairs], pa.int32())], names=["phrase", "label"])
+
+    one = F.sum("label")
+    counts = sample.select("label", "text").mapInArrow(around, "phrase string, label int").groupBy("phrase").agg(F.count(F.lit(1)).alias("n"), one.alias("n1"))
+    safe = counts.filter((F.col("n") - F.col("n1") >= EXCEPTION_ROWS) & (F.col("n1") <= EXCEPTION_SHARE * F.col("n")))
+    return tuple(r["phrase"] for r in safe.orderBy(F.col("n").desc(), "phrase").limit(MAX_TERMS).collect())
+
+
 def logistic(x: np.ndarray, y: np.ndarray, n: np.ndarray, ridge: float = 0.01) -> tuple[float, float]:
     """Slope and shift by Newton steps, classes of equal total weight, a small penalty on the slope."""
     n = n / np.where(y == 1, n[y == 1].sum(), n[y == 0].sum())
@@ -214,11 +247,18 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, per_class: tuple[int, in
     return docs.select("doc_id", "text").join(F.broadcast(drawn), F.col("doc_id") == F.col("__id")).select("doc_id", "text", "toxic")
 
 
+def learned(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = PER_CLASS) -> Lexicon:
+    """The lexicon of the labelled sample, which is written once and read for each step of learning."""
+    sample = saved(labelled_sample(docs, labels, per_class), "toxsample")
+    lexicon = learn(sample)
+    drop_saved(sample)
+    return lexicon
+
+
 def held_out_report(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """Learns from the labelled rows that are not held out and scores every row."""
-    lexicon = learn(labelled_sample(docs, labels))
     rows = docs.select("doc_id", "text", (crc_mod(F.col("doc_id"), HELD_OUT[0]) == HELD_OUT[1]).alias("held_out"))
-    return rate(rows, lexicon, keep=("doc_id", "held_out"))
+    return rate(rows, learned(docs, labels), keep=("doc_id", "held_out"))
 
 
 def accepted(docs: DataFrame, lexicon: Lexicon) -> DataFrame:

@@ -1,4 +1,5 @@
 import math
+import random
 
 import numpy as np
 import pytest
@@ -22,12 +23,26 @@ def test_forward_pass_sums_all_cuts(pieces_file):
             return 1.0
         return sum((probs[k, j] if (k := own.number.get(text[:i])) is not None else langid.UNKNOWN if i == 1 else 0.0) * total(text[i:], j) for i in range(1, len(text) + 1))
 
-    for word in ("the", "nation", "übung", "q日x"):
-        got = model.word(word)
+    words = ["the", "nation", "übung", "q日x", "a"]
+    for word, got in zip(words, model.words(words), strict=True):
         for j in range(2):
             assert got[j] == pytest.approx(math.log(total(langid.START + word, j)), rel=1e-6)
 
 
+def test_small_table_gives_the_same(pieces_file):
+    own = langid.pieces(pieces_file)
+    probs = np.random.default_rng(2).random((len(own.number), 3))
+    model = langid.Model(pieces_file, ["x", "y", "z"], np.log([0.2, 0.3, 0.5]), probs / probs.sum(axis=0)).ready()
+    texts = [None, "", "12 _", *(" ".join(f"w{chr(97 + k % 26)}{chr(97 + k * j % 26)}nd" for k in range(40)) for j in range(1, 9)), "x" * 500]
+    want = [(model.langs[int(np.argmax(s))], s) for s in (model.prior + sum(model.words([w[i : i + 64]])[0] for w in langid.WORDS.findall(t or "") for i in range(0, len(w), 64)) for t in texts)]
+    for room in (model.room, 7):
+        model.room, model.row_of = room, {}
+        got = model.predict(texts)
+        assert [g[0] for g in got[:3]] == ["und"] * 3
+        for (lang, score), (best, logs) in zip(got[3:], want[3:], strict=True):
+            assert lang == best and score == pytest.approx(float(1 / np.exp(logs - logs.max()).sum()), rel=1e-6)
+
+
 def test_expected_counts_fill_the_word(pieces_file):
     own = langid.pieces(pieces_file)
     counts = np.zeros(len(own.number))
@@ -60,6 +75,33 @@ def test_matches_and_exceptions():
     assert lex.measure("trash " + "a " * 4000) < lex.measure("trash a")
 
 
+def test_automaton_finds_what_a_plain_scan_finds():
+    r = random.Random(4)
+    words = ["".join(r.choice("abco") for _ in range(r.randrange(1, 5))) for _ in range(60)]
+    for _ in range(40):
+        terms = {w + r.choice(["", "*"]): r.random() + 0.1 for w in r.sample(words, 12)}
+        exceptions = tuple(" ".join(r.sample(words, 2)) for _ in range(6))
+        lex = toxicity.Lexicon(terms, exceptions).ready()
+        text = " ".join(r.choice(words) for _ in range(80))
+        said, safe, total = text.split(), set(), 0.0
+        for e in exceptions:
+            e = e.split()
+            safe |= {i + j for i in range(len(said)) if said[i : i + len(e)] == e for j in range(len(e))}
+        for i, w in enumerate(said):
+            fits = [x for t, x in terms.items() if (w.startswith(t[:-1]) if t.endswith("*") else w == t)]
+            total += max(fits, default=0.0) * (i not in safe)
+        got, n = lex.load(text)
+        assert got == pytest.approx(total) and n == 80
+
+
+def test_learns_exception_phrases(spark):
+    rows = [(k, f"you are a rotter number{k % 9} and more", 1) for k in range(200)] + [(k, f"the brave rotter of thing{k % 9} here", 0) for k in range(500, 520)]
+    rows += [(k, f"plain words about thing{k % 9} here", 0) for k in range(1000, 1800)]
+    lex = toxicity.learn(spark.createDataFrame(rows, "doc_id bigint, text string, toxic int")).ready()
+    assert toxicity.fold("brave rotter").strip() in lex.exceptions and toxicity.fold("a rotter").strip() not in lex.exceptions
+    assert lex.score("the brave rotter of old") < 0.5 < lex.score("you are a rotter")
+
+
 def test_learns_words_of_either_label(spark):
     rows = [(k, f"some words about thing{k % 7} and {'nasty word' if k % 3 == 0 else 'nice word'} number {k}", int(k % 3 == 0)) for k in range(600)]
     lex = toxicity.learn(spark.createDataFrame(rows, "doc_id bigint, text string, toxic int"))
