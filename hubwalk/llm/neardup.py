@@ -5,14 +5,13 @@ small collections of ``bands`` bands are computed; a table's key is the pair of
 ``bands`` squared tables cost ``2 * bands * rows`` minhashes.  Two documents of similarity s meet in some table with probability
 (1 - (1 - s^rows)^bands)^2: 0.99998 at s = 0.8 with 16 bands of 3 rows.
 
-1. Sketch: set size, digest of the whole set, bands and one byte of each minhash.  Equal sets form a class; only its smallest
+1. Sketch: set size, digest of the whole set and bands.  Equal sets form a class; only its smallest
    id goes on.
 2. Bands that only one class has are left out before pairs of bands are formed, which loses no pair of documents.
 3. In every table row each class is compared with two members of it, the smallest and the largest by a hash (stars).  Links
    are confirmed on whole sets.  After components are known, what shares a table but not a component is joined again on
    the rarest shingles of its whole sets, so that every link the stars missed is found without pairing all with all.
-   Pairs whose sizes rule out the similarity are never compared, nor those whose minhashes agree in fewer places than a
-   pair at the threshold does but once in 10^6 (``EST_MIN``).
+   Every pair is compared on whole sets unless the sizes alone rule the similarity out.
 4. Components over all links; the smallest id of a component stays.
 
 Defined results: null and empty texts have no shingle and are linked with nothing; a text of fewer words is one shingle;
@@ -24,6 +23,7 @@ nothing; an empty table gives an empty result; other columns are not looked at.
 from __future__ import annotations
 
 import hashlib
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -31,11 +31,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import drop_saved, saved
+from .common import chunks, drop_saved, saved
 from .components import components
 
 BANDS, ROWS, THRESHOLD = 16, 3, 80
-EST_MIN = 0.55  # of 96 minhashes: over six standard deviations under 0.8
 _MASK = (1 << 64) - 1
 _BASE = 0x9E3779B97F4A7C15 | 1  # odd: has an inverse modulo 2^64
 _SPAN = 1 << 16
@@ -118,14 +117,13 @@ def minhashes(shingles: np.ndarray, n: int, step: int = 4096) -> np.ndarray:
 
 
 def sketches(docs: DataFrame, words: int, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """Per row with an id: doc_id, n (set size), digest of the set, band keys and signature."""
-    fields = "doc_id long, n long, digest binary, bands array<long>, sign binary"
+    """Per row with an id: doc_id, n (set size), digest of the set and band keys."""
+    fields = "doc_id long, n long, digest binary, bands array<long>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for k in range(0, batch.num_rows, 1024):
-                part = batch.slice(k, 1024)
-                n, digests, keys, signs = [], [], [], []
+            for part in chunks(batch, 1024):
+                n, digests, keys = [], [], []
                 for x in part.column(1):
                     s = shingle_set(x.as_py(), words)
                     n.append(len(s))
@@ -136,13 +134,11 @@ def sketches(docs: DataFrame, words: int, bands: int = BANDS, rows: int = ROWS)
                         for r, col in enumerate(m.reshape(2 * bands, rows).T):
                             own += (col.astype(np.uint64) + np.uint64(1)) * _STEP[r + 9]
                         keys.append(_mix(_mix(own) + np.arange(2 * bands, dtype=np.uint64) * np.uint64(_BASE)).view(np.int64))
-                        signs.append((m * np.uint32(0x9E3779B1) >> np.uint32(24)).astype(np.uint8).tobytes())
                     else:
                         keys.append([])
-                        signs.append(b"")
                 ends = np.concatenate([[0], np.cumsum([len(x) for x in keys])]).astype(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([*map(np.asarray, keys), np.empty(0, np.int64)]).astype(np.int64)))
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(digests, pa.binary()), lists, pa.array(signs, pa.binary())], names=["doc_id", "n", "digest", "bands", "sign"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(digests, pa.binary()), lists], names=["doc_id", "n", "digest", "bands"])
 
     return docs.filter("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, fields)
 
@@ -152,8 +148,7 @@ def whole_sets(docs: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for k in range(0, batch.num_rows, 512):
-                part = batch.slice(k, 512)
+            for part in chunks(batch):
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([shingle_set(x.as_py(), words).tobytes() for x in part.column(1)], pa.binary())], names=["doc_id", "packed"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted.select(F.col("doc_id").alias("__id")), F.col("doc_id") == F.col("__id"), "left_semi")
@@ -185,20 +180,6 @@ def confirmed(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
     return rows.mapInArrow(run, "a long, b long")
 
 
-def promising(pairs: DataFrame, signs: DataFrame, least: float = EST_MIN) -> DataFrame:
-    """Pairs (a, b) whose minhashes agree often enough."""
-    left, right = signs.select(F.col("doc_id").alias("a"), F.col("sign").alias("sa")), signs.select(F.col("doc_id").alias("b"), F.col("sign").alias("sb"))
-    rows = pairs.select("a", "b").join(left, "a").join(right, "b").select("a", "b", "sa", "sb")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if batch.num_rows:
-                x, y = (np.frombuffer(b"".join(batch.column(k).to_pylist()), np.uint8).reshape(batch.num_rows, -1) for k in (2, 3))
-                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array((x == y).mean(axis=1) >= least))
-
-    return rows.mapInArrow(run, "a long, b long")
-
-
 def across(sets: DataFrame, own: DataFrame, threshold: int) -> DataFrame:
     """Pairs (a, b) of different components that could be similar, for the ids of ``own`` (doc_id, component).
 
@@ -221,15 +202,21 @@ def across(sets: DataFrame, own: DataFrame, threshold: int) -> DataFrame:
     place = F.col("n") - F.count(F.lit(1)).over(whole) + F.row_number().over(whole.orderBy("m", "s"))
     first = shared.withColumn("place", place).filter(f"place <= n - (n * {threshold} + 99) div 100 + 1").select("s", "doc_id", "component", "n", "place")
     first = saved(first, "prefix")
-    lists = first.groupBy("s", "component").agg(F.count(F.lit(1)).alias("m")).groupBy("s").agg(F.max_by("component", F.struct("m", "component")).alias("main"), F.count(F.lit(1)).alias("k")).filter("k > 1").select("s", "main")
-    x = first.join(lists, "s").filter("component <> main").select("s", F.col("doc_id").alias("x"), F.col("n").alias("nx"), F.col("component").alias("cx"), F.col("place").alias("px"))
-    y = first.select("s", F.col("doc_id").alias("y"), F.col("n").alias("ny"), F.col("component").alias("cy"), F.col("place").alias("py"))
+    # each join reads its sides from files, so that both are dealt out anew and a shingle with very many sets is split
+    lists = first.groupBy("s", "component").agg(F.count(F.lit(1)).alias("m")).groupBy("s").agg(F.max_by("component", F.struct("m", "component")).alias("main"), F.count(F.lit(1)).alias("k"))
+    lists = saved(lists.filter("k > 1").select("s", "main"), "lists")
+    # sets as similar as that are of the same class of sizes or of neighbouring ones
+    kind = lambda n: F.floor(F.log(n.cast("double")) / math.log(100.0 / threshold * 1.001)).cast("int")
+    side = lambda k: (F.col("doc_id").alias(k), F.col("n").alias(f"n{k}"), F.col("component").alias(f"c{k}"), F.col("place").alias(f"p{k}"))
+    near_kinds = F.explode(F.sequence(kind(F.col("n")) - 1, kind(F.col("n")) + 1)).alias("kind")
+    x = saved(first.join(lists, "s").filter("component <> main").select("s", near_kinds, *side("x")), "prefixes")
+    y = first.select("s", kind(F.col("n")).alias("kind"), *side("y"))
     # the common shingles that a pair of these sizes needs; the first of them stands no later than this leaves room for
     need = f"((nx + ny) * {threshold} + {99 + threshold}) div {100 + threshold}"
     near = f"px + {need} <= nx + 1 AND py + {need} <= ny + 1 AND least(px, py) + least(nx - px, ny - py) >= {need}"
-    pairs = x.join(y, "s").filter(f"cx <> cy AND {near}").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    pairs = x.join(y, ["s", "kind"]).filter(f"cx <> cy AND {near}").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     out = saved(pairs, "across")
-    for t in (every, first):
+    for t in (every, first, lists, x):
         drop_saved(t)
     return out
 
@@ -238,7 +225,8 @@ def link(docs: DataFrame, words: int = 5, threshold: int = THRESHOLD, bands: int
     """(sketch table, links between class representatives and from a class's members to it as (node, component))."""
     base = saved(sketches(docs, words, bands, rows), "sketch")
     full = base.filter("n > 0")
-    classes = saved(full.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min_by("n", "doc_id").alias("n"), F.min_by("bands", "doc_id").alias("bands"), F.min_by("sign", "doc_id").alias("sign")).select(F.col("rep").alias("doc_id"), "digest", "n", "bands", "sign"), "classes")
+    least = [F.min_by(c, "doc_id").alias(c) for c in ("n", "bands")]
+    classes = saved(full.groupBy("digest").agg(F.min("doc_id").alias("rep"), *least).select(F.col("rep").alias("doc_id"), "digest", "n", "bands"), "classes")
     single = classes.select("doc_id", "n", F.posexplode("bands").alias("at", "band"))
     common = single.groupBy("at", "band").agg(F.count(F.lit(1)).alias("m")).filter("m > 1").select("at", "band")
     met = single.join(common, ["at", "band"]).groupBy("doc_id", "n").agg(F.collect_list(F.when(F.col("at") < bands, F.col("band"))).alias("left"), F.collect_list(F.when(F.col("at") >= bands, F.col("band"))).alias("right"))
@@ -247,8 +235,7 @@ def link(docs: DataFrame, words: int = 5, threshold: int = THRESHOLD, bands: int
     tables = saved(keyed.join(heads, "key"), "tables")
     star = tables.filter(f"doc_id <> first AND {possible('n', 'first_n', threshold)}").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
     star = star.union(tables.filter(f"doc_id <> other AND {possible('n', 'other_n', threshold)}").select(F.least("other", "doc_id").alias("a"), F.greatest("other", "doc_id").alias("b")))
-    signs = classes.select("doc_id", "sign")
-    tried = saved(promising(star.distinct(), signs), "tried")
+    tried = saved(star.distinct(), "tried")
     sets = saved(whole_sets(docs, tables.select("doc_id").distinct(), words), "sets")
     links = saved(confirmed(tried, sets, threshold), "links")
     known = saved(components(links), "known")
@@ -256,7 +243,7 @@ def link(docs: DataFrame, words: int = 5, threshold: int = THRESHOLD, bands: int
     own = tables.select("key", "doc_id").join(known.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     torn = own.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).filter("x <> y").select("key")
     own = saved(own.join(torn, "key", "left_semi").select("doc_id", "component").distinct(), "torn")
-    more = saved(confirmed(promising(across(sets, own, threshold).join(tried, ["a", "b"], "left_anti"), signs), sets, threshold), "links")
+    more = saved(confirmed(across(sets, own, threshold).join(tried, ["a", "b"], "left_anti"), sets, threshold), "links")
     members = full.select("digest", F.col("doc_id").alias("b")).join(classes.select("digest", F.col("doc_id").alias("a")), "digest").filter("a <> b").select("a", "b")
     done = saved(components(known.select(F.col("component").alias("a"), F.col("node").alias("b")).union(more).union(members)), "members")
     for t in (classes, tables, tried, sets, links, known, own, more):
@@ -274,10 +261,16 @@ def find_groups(docs: DataFrame, words: int = 5, threshold: int = THRESHOLD) ->
 
 
 def representatives(docs: DataFrame, words: int = 5, threshold: int = THRESHOLD) -> DataFrame:
-    """``docs`` with one document of each group; of repeated ids one row."""
+    """``docs`` with one document of each group; of rows that repeat an id one row, the least by hashes of text and row."""
     gone = find_groups(docs, words, threshold).filter("NOT kept").select(F.col("doc_id").alias("__id"))
     rows = docs.join(gone, F.col("doc_id") == F.col("__id"), "left_anti")
-    return rows
+    repeated = saved(docs.filter("doc_id IS NOT NULL").groupBy(F.col("doc_id").alias("__id")).agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("__id"), "repeated")
+    if not repeated.take(1):
+        return rows
+    plain = [c for c, kind in docs.dtypes if "map<" not in kind]
+    best = F.min_by(F.struct(*docs.columns), F.struct(F.xxhash64("text"), F.xxhash64(*plain))).alias("row")
+    again = rows.join(repeated, F.col("doc_id") == F.col("__id"), "left_semi").groupBy("doc_id").agg(best).select("row.*")
+    return rows.join(repeated, F.col("doc_id") == F.col("__id"), "left_anti").unionByName(again)
 
 
 ORACLE = """

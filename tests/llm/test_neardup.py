@@ -58,6 +58,32 @@ def test_hot_group_far_from_its_stars(spark):
     assert got == brute(rows, 5)
 
 
+def test_links_just_over_the_threshold(spark):
+    """Planted pairs at 0.80 to 0.82 are found, pairs at 0.76 to 0.79 are not linked, and none is lost to an estimate."""
+    r, rows, want = random.Random(11), [], {}
+    word = lambda a: "".join(r.choice(a) for _ in range(6))
+    for k in range(150):
+        base = [word("abcdefgh") for _ in range(400)]
+        own = list(base)
+        while True:  # more words are changed until the similarity of 5-word sets is just over or just under 0.8
+            a, b = ({tuple(x[i : i + 5]) for i in range(396)} for x in (base, own))
+            near = len(a & b) / len(a | b)
+            if near <= (0.82 if k % 3 else 0.79):
+                break
+            own[r.randrange(400)] = word("mnopq")
+        rows += [(2 * k, " ".join(base)), (2 * k + 1, " ".join(own))]
+        want[2 * k + 1] = 2 * k if 100 * len(a & b) >= 80 * len(a | b) else 2 * k + 1
+    got = {r["doc_id"]: r["component_id"] for r in neardup.find_groups(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert sum(v % 2 == 0 for v in want.values()) >= 80 and {k: got[k] for k in want} == want
+
+
+def test_one_row_of_a_repeated_id(spark):
+    rows = [(1, "some words that are here"), (1, "some words that are here"), (1, "quite another text"), (2, None), (2, None), (None, "x"), (None, "x")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    left = neardup.representatives(docs).collect()
+    assert sorted((r["doc_id"] or 0) for r in left) == [0, 0, 1, 2]
+
+
 def test_defined_results(spark, odd_rows, no_rows):
     got = {r["doc_id"]: r for r in neardup.find_groups(odd_rows).collect()}
     assert len(got) == 9 and got[None]["kept"] and got[None]["component_id"] is None
