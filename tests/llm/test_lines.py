@@ -1,4 +1,6 @@
-from hubwalk.llm import passages
+from pyspark.sql import functions as F
+
+from hubwalk.llm import linededup
 
 
 def own(k, n=4):
@@ -8,7 +10,7 @@ def own(k, n=4):
 
 def dropped(spark, texts, **kw):
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
-    return {r["doc_id"]: (r["n_dropped"], r["text"]) for r in passages.clean(docs, **kw).collect()}
+    return {r["doc_id"]: (r["__n_dropped"], r["text"]) for r in linededup.clean(docs, **kw).collect()}
 
 
 def test_short_lines_recur(spark):
@@ -24,11 +26,11 @@ def test_fields_by_any_white_space(spark):
 
 
 def test_rows(odd_rows, no_rows):
-    got = passages.clean(odd_rows).collect()
-    assert len(got) == odd_rows.count() and set(odd_rows.columns) <= set(passages.clean(odd_rows).columns)
+    got = linededup.clean(odd_rows).collect()
+    assert len(got) == odd_rows.count() and set(odd_rows.columns) <= set(linededup.clean(odd_rows).columns)
     assert {(r["doc_id"], r["text"]) for r in got} == {(r["doc_id"], r["text"]) for r in odd_rows.collect()}
-    assert passages.clean(no_rows).count() == 0 and passages.report(no_rows).count() == 0
-    plan = passages.clean(odd_rows)._jdf.queryExecution().toString()
+    assert linededup.clean(no_rows).count() == 0 and linededup.report(no_rows).count() == 0
+    plan = linededup.clean(odd_rows)._jdf.queryExecution().toString()
     assert not any(x in plan for x in ("Python", "Pandas", "Arrow"))
 
 
@@ -44,13 +46,34 @@ def test_long_lines_recur_at_two_texts(spark):
     assert [got[k][0] for k in range(4)] == [0, 1, 0, 0] and long not in got[1][1] and short in got[1][1]
 
 
-def test_only_copies_are_spared(spark):
-    parts = [" ".join(f"{w}{x}" for x in ("one", "two", "six", "ten", "few", "odd")) for w in ("pear", "plum", "fig")]
-    hosts = [f"{own(3 * i + k)}\n{part}" for i, part in enumerate(parts) for k in range(3)]
+def test_hosts_of_shared_lines_lose_them(spark):
+    shared = [f"the {w} notice of this place stands everywhere {w}" for w in ("first", "second", "third")]
+    got = dropped(spark, ["\n".join([*shared, f"own words {chr(97 + k)} only"]) for k in range(5)])
+    assert [got[k][0] for k in range(5)] == [0, 3, 3, 3, 3]
+
+
+def test_copies_count_once(spark):
     text = "\n".join(f"line {w} of a text that is copied often {w}{w}" for w in "abcdefgh")
-    got = dropped(spark, [*hosts, "\n".join(parts) + "\nown end", text, text + "\nb end", text + "\nc end"])
-    assert got[9] == (3, "own end")
-    assert [got[k][0] for k in (10, 11, 12)] == [0, 0, 0]
+    assert not any(n for n, _ in dropped(spark, [text] * 20).values())
+    got = dropped(spark, [text, *[f"{text}\nend {w}" for w in "bcd"]])  # four texts share eight lines
+    assert [got[k] for k in range(4)] == [(0, text), (8, "end b"), (8, "end c"), (8, "end d")]
+
+
+def test_rows_without_ids(spark):
+    docs = spark.createDataFrame([(None, f"{own(k)}\nsent by user {k * 7} from a place far away", 9) for k in range(6)], "doc_id bigint, text string, n_lines int")
+    out = linededup.clean(docs)
+    assert sorted(r["__n_dropped"] for r in out.collect()) == [0, 1, 1, 1, 1, 1]
+    assert set(docs.columns) <= set(out.columns) and {r["n_lines"] for r in out.collect()} == {9}
+    both = linededup.clean(docs.union(docs))
+    assert sorted(r["__n_dropped"] for r in both.collect()) == [0, 0] + [1] * 10
+    kept = linededup.clean(docs.unionByName(docs.limit(1).withColumn("doc_id", F.lit(3).cast("bigint"))))
+    assert {r["doc_id"] for r in kept.filter("__n_dropped = 0").collect()} == {3}
+
+
+def test_repeats_within_a_document(spark):
+    line = "a notice that stands in every one of these"
+    got = dropped(spark, [f"{line}\n{own(k)}\n{line}\n" for k in range(3)])
+    assert [got[k][0] for k in range(3)] == [0, 2, 2] and got[1][1] == f"{own(1)}\n"
 
 
 def test_variable_at_every_size(spark):
