@@ -10,21 +10,21 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hubwalk.llm import bpe, mixing, neardup, passages, toxicity
+from hubwalk.llm import bpe, linededup, mixing, neardup, toxicity
 from hubwalk.llm.common import saved, table
 from hubwalk.llm.queries import vocabulary
 
 
 def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the learned lexicon does not call toxic."""
-    return toxicity.accepted(docs, toxicity.learn(toxicity.labelled_sample(docs, table(spark, sf_dir, "labels"))))
+    return toxicity.accepted(docs, toxicity.learned(docs, table(spark, sf_dir, "labels")))
 
 
 def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, without the lines of recurring templates; ``n_chars`` follows the text."""
-    out = passages.clean(docs)
+    out = linededup.clean(docs)
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("n_dropped") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
+        out = out.withColumn("n_chars", F.when(F.col("__n_dropped") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
     return out.select(*docs.columns)
 
 
