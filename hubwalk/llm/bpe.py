@@ -23,11 +23,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import Memo
+from .common import Memo, chunks, held
 
 #: The published split pattern of this family of byte-level vocabularies.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-MEMO_LIMIT, MEMO_CHARS = 400_000, 48
+#: What a worker may keep: bytes for the ids of words met before, and pairs whose border is known.
+MEMO_ROOM, MEMO_CHARS, PAIRS = 64 << 20, 48, 250_000
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -40,7 +41,7 @@ def byte_alphabet() -> dict[str, int]:
 class Codec:
     """One vocabulary file (byte-level, ``tokenizers`` JSON), loaded."""
 
-    def __init__(self, path: str, memo_limit: int = MEMO_LIMIT):
+    def __init__(self, path: str, memo_room: int = MEMO_ROOM):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         back, vocab = byte_alphabet(), spec["model"]["vocab"]
@@ -72,16 +73,17 @@ class Codec:
         self.automaton.make_automaton()
         self.split = regex.compile(SPLIT).findall
         self.around = regex.compile("|".join(map(regex.escape, sorted(self.added, key=len, reverse=True)))) if self.added else None
-        self.pairs: dict[tuple[int, int], bool] = {}
-        self.memo = Memo(memo_limit)
+        self.pairs: dict[int, bool] = {}
+        self.memo = Memo(memo_room)
 
     def compatible(self, left: int, right: int) -> bool:
         """Whether merging the joined bytes of two tokens would keep the border between them."""
-        known = self.pairs.get((left, right))
+        pair = left * self.size + right
+        known = self.pairs.get(pair)
         if known is None:
-            if len(self.pairs) > 2_000_000:
+            if len(self.pairs) >= PAIRS:
                 self.pairs.clear()
-            known = self.pairs[(left, right)] = self._border_holds(left, right)
+            known = self.pairs[pair] = self._border_holds(left, right)
         return known
 
     def _border_holds(self, left: int, right: int) -> bool:
@@ -177,25 +179,19 @@ class Codec:
         return self.decode_bytes(ids).decode("utf-8", "replace")
 
 
-_CODECS: dict[str, Codec] = {}
-
-
 def codec(path: str) -> Codec:
     """One codec per worker process and file."""
-    if path not in _CODECS:
-        _CODECS[path] = Codec(path)
-    return _CODECS[path]
+    return held(("codec", path), lambda: Codec(path))
 
 
-def _with(df: DataFrame, column: str, kind: T.DataType, make, chunk_rows: int = 256) -> DataFrame:
+def _with(df: DataFrame, column: str, kind: T.DataType, make) -> DataFrame:
     """``df`` and one more column (or one in place of it), computed over slices of an Arrow batch."""
     names = [c for c in df.columns if c != column]
     schema = T.StructType([f for f in df.schema if f.name != column] + [T.StructField(column, kind)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for k in range(0, batch.num_rows, chunk_rows):
-                part = batch.slice(k, chunk_rows)
+            for part in chunks(batch):
                 yield pa.RecordBatch.from_arrays([part.column(part.schema.get_field_index(c)) for c in names] + [make(part)], names=[*names, column])
 
     return df.mapInArrow(run, schema)
@@ -232,8 +228,8 @@ def round_trip(docs: DataFrame, path: str, keep: tuple[str, ...] = ("doc_id",),
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(path)
         for batch in batches:
-            for k in range(0, batch.num_rows, 512):
-                part, found = batch.slice(k, 512), {c: [] for c in kinds}
+            for part in chunks(batch):
+                found = {c: [] for c in kinds}
                 for x in part.column(part.num_columns - 1):
                     packed = own.encode_packed(x.as_py())
                     ids = np.frombuffer(packed, "<u4")

@@ -6,7 +6,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from hubwalk.llm import bpe
+from hubwalk.llm import bpe, common
 
 
 @pytest.fixture(scope="module")
@@ -51,11 +51,27 @@ def test_border_table_agrees_with_merging(vocab, library):
 
 
 def test_memory_stays_bounded(vocab):
-    own = bpe.Codec(vocab, memo_limit=50)
+    own = bpe.Codec(vocab, memo_room=20_000)
     text = " ".join(f"w{k}x" for k in range(500))
     assert own.decode(own.encode(text)) == text and len(own.memo.new) <= 50 and len(own.memo.old) <= 50
 
 
+def test_a_worker_holds_one_operator_only(vocab):
+    own = bpe.codec(vocab)
+    assert bpe.codec(vocab) is own
+    common.held("another", dict)
+    assert bpe.codec(vocab) is not own and len(common._HELD) == 1
+
+
+def test_chunks_are_bounded_by_bytes():
+    import pyarrow as pa
+
+    batch = pa.RecordBatch.from_pydict({"t": ["x" * 1000] * 300})
+    parts = list(common.chunks(batch, 512, 10_000))
+    assert sum(p.num_rows for p in parts) == 300 and max(p.num_rows for p in parts) <= 10
+    assert list(common.chunks(batch.slice(0, 0))) == []
+
+
 def test_rows(odd_rows, no_rows, vocab, library):
     out = bpe.round_trip(odd_rows, vocab).collect()
     assert len(out) == odd_rows.count()
