@@ -165,9 +165,7 @@ def recurring(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
 
 def clean(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
     """``docs`` with recurring lines removed from ``text``, and beside it ``__n_lines`` and ``__n_dropped``."""
-    lines = recurring(docs, min_docs)
-    gone = lines.groupBy(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key")).agg(F.collect_set("line_key").alias("__gone"))
-    gone = F.broadcast(gone) if lines.count() <= NEAR_ROWS else gone
+    gone = recurring(docs, min_docs).groupBy(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key")).agg(F.collect_set("line_key").alias("__gone"))
     rows = docs.withColumn("__row_id", F.coalesce(F.col("doc_id"), F.lit(LAST_ID))).withColumn("__row_key", F.xxhash64("text"))
     rows = rows.join(gone, (F.col("__row_id") == F.col("__id")) & (F.col("__row_key") == F.col("__key")), "left")
     lines = F.split("text", "\n")
