@@ -333,3 +333,12 @@ def test_empty_edge_list(spark):
     assert degrees.degrees(none).count() == 0 and placement.place_degree(none, 4, 8).count() == 0
     with pytest.raises(ValueError):
         bfs.bfs(none, 0)
+
+
+@pytest.mark.parametrize("n", [0, 1, 2, 99, 100, 101, 30000])
+def test_percentile_degrees_are_those_of_the_sorted_list(spark, n):
+    deg = spark.range(n).selectExpr("id AS v", "1 + id * 7919 % 30011 AS d")
+    own, got = sorted(1 + k * 7919 % 30011 for k in range(n)), degrees.percentile_degrees(deg, 99, 10000).first()
+    place, off = -(-99 * n // 100), -(-n // 10000)
+    at = lambda k: own[min(max(k, 1), n) - 1] if n else None
+    assert tuple(got) == (at(place - off), at(place), at(place + off))

@@ -1,3 +1,4 @@
+import duckdb
 import pytest
 
 import __spark_entry__ as entry
@@ -20,6 +21,14 @@ def test_asof_takes_every_event(spark, tmp_path):
     assert got == sorted(((u, t * 1_000_000, before(u, t)) for _, u, t, _ in rows), key=str) and len(got) == 90
 
 
+def test_percentile_is_counted_where_the_sketch_is_not_exact(spark, same):
+    data, con = "/root/testdata/sf0.01", duckdb.connect()  # 18630 vertices, where the sketch gives 79
+    for t in "region nation customer supplier part orders lineitem".split():
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{data}/{t}.parquet')")
+    ours, theirs = same(catalog.QUERIES["approx_degree"](spark, data), con, catalog.ORACLE_SQL["approx_degree"])
+    assert ours == theirs == [(80, 18630, True)]
+
+
 def test_paths_take_every_reached_vertex(spark, data):
     asked = {r["target"] for r in catalog.QUERIES["path_lengths"](spark, data).collect()}
     assert asked == {r["v"] for r in catalog.QUERIES["bfs_hyb_commerce"](spark, data).collect()}
