@@ -342,3 +342,45 @@ def test_percentile_degrees_are_those_of_the_sorted_list(spark, n):
     place, off = -(-99 * n // 100), -(-n // 10000)
     at = lambda k: own[min(max(k, 1), n) - 1] if n else None
     assert tuple(got) == (at(place - off), at(place), at(place + off))
+
+
+@pytest.fixture(scope="module")
+def deep(spark):
+    """A path with a cycle, two ladders' rungs, leaves and a shortcut on it, loops and parallel edges, a circle apart, and ids out of order."""
+    pairs = [(k, k + 1) for k in range(90)] + [(30, 200), (40, 240)] + [(200 + k, 201 + k) for k in range(40)] + [(20, 25), (60, 300), (60, 301), (70, 400), (71, 401), (72, 402)]
+    pairs += [(400, 401), (401, 402), (402, 403), (403, 404), (5, 5), (45, 45), (50, 51), (90, 500)] + [(600 + k, 600 + (k + 1) % 30) for k in range(30)]
+    mixed = lambda v: v * 389 % 1009
+    return [(mixed(s), mixed(t)) for s, t in pairs]
+
+
+def test_paths_take_few_levels(spark, monkeypatch):
+    written = []
+    monkeypatch.setattr(bfs, "saved_counts", lambda df, tag, f=bfs.saved_counts, **kw: written.append(tag) or f(df, tag, **kw))
+    path = normalize(edges(spark, [(k * 389 % 1009, (k + 1) * 389 % 1009) for k in range(150)])).cache()
+    assert tree_of(bfs.bfs(path, 0, "hybrid", 4, 64)) == bfs.bfs_local(path, 0)
+    assert written.count("level") <= bfs.DEEP + 2
+
+
+@pytest.mark.parametrize("method", bfs.METHODS)
+def test_chains_give_the_sequential_tree(deep, spark, method, monkeypatch):
+    monkeypatch.setattr(bfs, "DEEP", 2)
+    e = normalize(edges(spark, deep)).cache()
+    want = bfs.bfs_local(e, 0)
+    assert max(x for _, x in want.values()) > 50 and tree_of(bfs.bfs(e, 0, method, 4, 3, indexed=method == "hybrid")) == want
+    if method != "src":
+        return
+    assert tree_of(bfs.bfs(e, 0, method, 4, 3, max_level=40)) == {v: x for v, x in want.items() if x[1] <= 40}
+    one_way = edges(spark, deep + [(t, s) for s, t in deep[20:60]]).cache()
+    assert tree_of(bfs.bfs(one_way, 0, method, 4, 3)) == bfs.bfs_local(one_way, 0)
+
+
+def test_chains_of_many_roots(deep, spark, monkeypatch):
+    from hubwalk import store
+
+    monkeypatch.setattr(bfs, "DEEP", 1)
+    monkeypatch.setattr(store, "BROADCAST_ROWS", 3)
+    e = normalize(edges(spark, deep)).cache()
+    roots = [k * 389 % 1009 for k in (0, 35, 220, 90, 0, 605)]
+    out = bfs.bfs_many(e, bfs.roots_of(spark, roots), n=4, sigma=3).collect()
+    for run, root in enumerate(roots):
+        assert {r["v"]: (r["parent"], r["level"]) for r in out if r["run"] == run} == bfs.bfs_local(e, root)
