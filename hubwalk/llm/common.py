@@ -39,7 +39,7 @@ def let(value: Column, use: Callable[[Column], Column]) -> Column:
 def n_fields(text: Column) -> Column:
     """Blank-separated fields of a text: 0 for null and empty, else blanks + 1."""
     text = F.coalesce(text, F.lit(""))
-    return F.when(text == "", F.lit(0).cast("long")).otherwise((F.length(text) - F.length(F.replace(text, F.lit(" "), F.lit(""))) + 1).cast("long"))
+    return F.when(text == "", F.lit(0).cast("long")).otherwise((F.octet_length(text) - F.octet_length(F.replace(text, F.lit(" "), F.lit(""))) + 1).cast("long"))
 
 
 def crc_mod(doc_id: Column, k: int) -> Column:

@@ -27,7 +27,7 @@ Left out: a line of more than ``GAPS`` fields whose word varies within the leadi
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import drop_saved, let, n_fields, saved
@@ -41,15 +41,15 @@ VARIABLE = "<*>"
 LAST_ID = 9223372036854775807
 #: White space that is neither a blank nor the end of a line, for Java's expressions and for the SQL's.
 OTHER = r"[\t\x0B\f\r\x1C-\x1F\x85\xA0\u1680\u2000-\u200A\u2028\u2029\u202F\u205F\u3000]"
-#: Any character outside these wide ranges may be one of them: a test that most texts fail fast.
-MAYBE_OTHER = r"[^\n -~\u00A1-\u167F\u3001-\x{10FFFF}]"
+#: Characters of these wide ranges are none of them: one greedy run over a text says that it needs no replacement.
+PLAIN = r"\A[\n -~\u00A1-\u167F\u3001-\x{10FFFF}]*\z"
 OTHER_SQL = r"[\t\x0B\f\r\x1C-\x1F\x{85}\x{A0}\x{1680}\x{2000}-\x{200A}\x{2028}\x{2029}\x{202F}\x{205F}\x{3000}]"
 
 
 def lines_in(text: Column) -> Column:
     """The lines of a text, with each run of white space made one blank and none at their ends."""
     plain = F.regexp_replace(F.regexp_replace(text, OTHER, " "), " {2,}", " ")
-    single = F.when(F.contains(text, F.lit("  ")) | text.rlike(MAYBE_OTHER), plain).otherwise(text)
+    single = F.when(F.contains(text, F.lit("  ")) | ~text.rlike(PLAIN), plain).otherwise(text)
     return F.transform(F.split(single, "\n"), lambda x: F.trim(x))
 
 
@@ -118,21 +118,23 @@ def general(kinds: DataFrame) -> DataFrame:
     """Per masked line whose leaf makes fields variable: its template's key and number of fixed fields."""
     mask = F.col("mask")
     leaf = F.xxhash64(n_fields(mask).cast("int"), F.substring_index(mask, " ", LEADING))
+    lead = _fixed(F.slice("words", 1, LEADING)).alias("lead")
     masks = kinds.select("mask").distinct().filter(n_fields(mask) > FEW).select(F.xxhash64("mask").alias("mask_key"), leaf.alias("leaf"), F.split("mask", " ").alias("words"))
-    masks = saved(masks, "linemasks")
-    fields = masks.select("leaf", "mask_key", F.posexplode("words").alias("at", "word")).filter((F.col("at") >= LEADING) & (F.col("word") != VARIABLE))
-    fields = fields.select("leaf", "mask_key", "at", F.xxhash64("word").alias("word"))
-    shared = saved(fields.groupBy("leaf", "at", "word").agg(F.count(F.lit(1)).alias("m")).filter("m > 1"), "linefields")
-    left = fields.join(shared, ["leaf", "at", "word"]).groupBy("mask_key").agg(F.sort_array(F.collect_list(F.struct("at", "word", "m"))).alias("kept"))
-    lead = _fixed(F.slice("words", 1, LEADING))
-    whole = masks.select("mask_key", "leaf", lead.alias("lead"), _fixed(F.col("words")).alias("all")).join(left, "mask_key")
+    masks = saved(masks.select("*", lead, _fixed(F.col("words")).alias("all")), "linemasks")
+    own = ("mask_key", "leaf", "lead", "all")
+    fields = masks.select(*own, F.posexplode("words").alias("at", "word")).filter((F.col("at") >= LEADING) & (F.col("word") != VARIABLE))
+    fields = fields.select(*own, F.xxhash64("leaf", "at", "word").alias("field"))  # one number, which sorts without looking at rows
+    shared = saved(fields.groupBy("field").agg(F.count(F.lit(1)).alias("m")).filter("m > 1"), "linefields")
+    line = Window.partitionBy("mask_key")  # the fields of one line
     rank = F.greatest(F.ceil(F.col("all") / 2).cast("int") - F.col("lead"), F.lit(1))
-    middle = F.coalesce(F.get(F.sort_array(F.transform("kept", lambda x: x["m"]), False), rank - 1), F.lit(0))
-    common = let(middle * F.lit(RARE), lambda least: F.filter("kept", lambda x: x["m"] > least))
-    own = F.struct(F.transform("kept", lambda x: x["at"]).alias("at"), F.transform("kept", lambda x: x["word"]).alias("word"))
-    whole = whole.withColumn("kept", common).select("mask_key", "leaf", "all", (F.size("kept") + F.col("lead")).alias("stays"), own.alias("own"))
+    ranked = fields.join(shared, "field").withColumn("place", F.row_number().over(line.orderBy(F.col("m").desc())))
+    middle = F.coalesce(F.max(F.when(F.col("place") == rank, F.col("m"))).over(line), F.lit(0))
+    kept = ranked.withColumn("middle", middle).filter(F.col("m") > F.col("middle") * F.lit(RARE))
+    # which fields stay is told by two sums without order, as a line has each place once
+    sums = [F.bit_xor(F.xxhash64(F.lit(k), "field")).alias(f"own{k}") for k in range(2)]
+    whole = kept.groupBy(*own).agg(F.count(F.lit(1)).cast("int").alias("n"), *sums).withColumn("stays", F.col("n") + F.col("lead"))
     enough = (F.col("stays") >= FEW) & (F.col("stays") >= F.ceil(F.col("all") * F.lit(WORDS)))
-    return whole.filter(enough).select("mask_key", F.xxhash64(F.lit("leaf"), "leaf", "own").alias("template"), F.col("stays").alias("fixed"))
+    return whole.filter(enough).select("mask_key", F.xxhash64(F.lit("leaf"), "leaf", "n", "own0", "own1").alias("template"), F.col("stays").alias("fixed"))
 
 
 def leaf_ways(kinds: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
@@ -150,15 +152,18 @@ def recurring(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
     kinds = leaf_lines(docs, keys)
     ways = leaf_ways(kinds, min_docs)
     row = ("doc_id", "text_key", "line_key")
-    none = F.array().cast("array<struct<template:bigint,need:int>>")
-    literal = F.array(_way(F.xxhash64(F.lit("line"), "line_key"), _need(F.col("n"), min_docs)))
-    own = keys.select(*row, F.explode(F.concat(literal, F.coalesce("gaps", none))).alias("x")).select(*row, "x.template", "x.need")
+    literal = _way(F.xxhash64(F.lit("line"), "line_key"), _need(F.col("n"), min_docs))
+    own = keys.select(*row, literal.alias("x")).unionByName(keys.filter("gaps IS NOT NULL").select(*row, F.explode("gaps").alias("x"))).select(*row, "x.template", "x.need")
     found = own.unionByName(keys.select(*row).join(ways, "line_key").select(*row, "template", "need"))
+    # most templates stand in one text: only those of several are counted, so that neither the counts nor the last join sort all lines
+    several = found.groupBy("template").agg(F.min("text_key").alias("low"), F.max("text_key").alias("high")).filter(F.lit(min_docs < 2) | (F.col("low") != F.col("high")))
+    several = saved(several.select("template"), "several")
+    found = saved(found.join(several, "template", "left_semi"), "found")
     first = F.min(F.struct("doc_id", "text_key")).alias("first")
     often = found.groupBy("template").agg(F.count_distinct("text_key").alias("n"), first, F.max("need").alias("need")).filter("n >= need")
     often = saved(often.select("template", "first"), "templates")  # read again, both sides of the next join are dealt out anew and hot keys split
     out = saved(found.join(often, "template").filter(F.struct("doc_id", "text_key") != F.col("first")).select(*row), "gonelines")
-    for t in (keys, kinds, ways, often):
+    for t in (keys, kinds, ways, several, found, often):
         drop_saved(t)
     return out
 
@@ -169,9 +174,10 @@ def clean(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
     rows = docs.withColumn("__row_id", F.coalesce(F.col("doc_id"), F.lit(LAST_ID))).withColumn("__row_key", F.xxhash64("text"))
     rows = rows.join(gone, (F.col("__row_id") == F.col("__id")) & (F.col("__row_key") == F.col("__key")), "left")
     lines = F.split("text", "\n")
+    ends = F.octet_length("text") - F.octet_length(F.replace(F.col("text"), F.lit("\n"), F.lit("")))
     pairs = F.zip_with(lines, lines_in(F.col("text")), lambda x, y: F.struct(x.alias("line"), F.xxhash64(y).alias("key")))
     kept = F.transform(F.filter(pairs, lambda x: ~F.array_contains("__gone", x["key"])), lambda x: x["line"])
-    rows = rows.withColumn("__lines", F.when(F.col("__gone").isNotNull(), kept)).withColumn("__n_lines", F.coalesce(F.size(lines), F.lit(0)).cast("long"))
+    rows = rows.withColumn("__lines", F.when(F.col("__gone").isNotNull(), kept)).withColumn("__n_lines", F.coalesce(ends + 1, F.lit(0)).cast("long"))
     rows = rows.withColumn("__n_dropped", F.coalesce(F.col("__n_lines") - F.size("__lines"), F.lit(0)).cast("long"))
     return rows.withColumn("text", F.coalesce(F.array_join("__lines", "\n"), "text")).drop("__row_id", "__row_key", "__id", "__key", "__gone", "__lines")
 

@@ -96,3 +96,25 @@ def test_prose_and_numbers_stay(spark):
     prose = lambda k: "it is the " + " ".join(words[(k * j + j) % 10] + chr(97 + (k + j) % 26) for j in range(1, 8))
     got = dropped(spark, [f"{own(k)}\n{prose(k)}\n{k} {k * 3} x {k + 5} {k * k} {k * 7}" for k in range(12)])
     assert not any(n for n, _ in got.values())
+
+
+def test_only_templates_of_several_texts_are_counted(spark, monkeypatch):
+    rows, plans = {}, {}
+
+    def saved(df, tag, f=linededup.saved):
+        out = f(df, tag)
+        rows[tag], plans[tag] = out.count(), df._jdf.queryExecution().executedPlan().toString()
+        return out
+
+    monkeypatch.setattr(linededup, "saved", saved)
+    got = dropped(spark, [f"{own(k)}\na line of nine fields that stands in four" if k < 4 else own(k) for k in range(30)])
+    assert [got[k][0] for k in range(5)] == [0, 1, 1, 1, 0]
+    assert rows["linekeys"] == 30 * 4 + 4 and rows["found"] == 4 and rows["templates"] == 1
+    assert "SortAggregate" not in plans["several"] and "ObjectHashAggregate" not in plans["lineways"]
+
+
+def test_white_space_beside_characters_of_any_plane(spark):
+    words = "one notice with a \U0001f600 that stands here".split()
+    gaps = [" ", "　", "\u0085", " ", "\x1f", "\n"]
+    got = dropped(spark, [f"{own(k)}\n" + gaps[k].join(words) for k in range(6)])
+    assert [got[k][0] for k in range(6)] == [0, 1, 1, 1, 1, 0]
